@@ -6,7 +6,7 @@ from upkeep import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from upkeep.llm import bpe_codec, host_quality, mixing, token_counts
+from upkeep.llm import bpe_codec, host_quality, mixing, setsketch, token_counts
 from upkeep.llm.common import table
 
 
@@ -24,9 +24,13 @@ def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return plan.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
 
 
+def op7_setsketch_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return setsketch.near_duplicates(table(spark, sf_dir, "documents"), words=4, percent=80)
+
+
 def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
-QUERIES = {f.__name__: f for f in (op1_bpe_codec, op2_host_quality, op3_source_mix, op10_token_counts)}
+QUERIES = {f.__name__: f for f in (op1_bpe_codec, op2_host_quality, op3_source_mix, op7_setsketch_near_dedup, op10_token_counts)}
 ORACLE_SQL: dict[str, str] = {}
