@@ -31,11 +31,15 @@ def scratch_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Write df as Parquet into the shared folder and read it back: computed once, and lost executors lose nothing."""
+def cut(df: DataFrame, free: bool = False) -> DataFrame:
+    """Write df as Parquet into the shared folder and read it back: computed once, and lost executors lose nothing.
+
+    free: let the driver's JVM collect its garbage, upon which Spark removes the shuffle files that led to df."""
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/cut-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    if free:
+        spark.sparkContext._jvm.System.gc()
     return spark.read.schema(df.schema).parquet(path)
 
 
