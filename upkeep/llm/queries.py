@@ -6,7 +6,7 @@ from upkeep import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from upkeep.llm import bpe_codec, host_quality, mixing, passages, setsketch, token_counts
+from upkeep.llm import bpe_codec, host_quality, mixing, passages, setsketch, token_counts, toxicity
 from upkeep.llm.common import table
 
 
@@ -28,6 +28,13 @@ def op7_setsketch_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return setsketch.near_duplicates(table(spark, sf_dir, "documents"), words=4, percent=80)
 
 
+def op8_toxicity_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
+    model = toxicity.learn(docs, labels.filter(~held_out))
+    return toxicity.score(docs, model).select("doc_id", held_out.alias("held_out"), "score", "predicted")
+
+
 def op9_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
     done = passages.without_repeats(table(spark, sf_dir, "documents"))
     return done.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
@@ -37,5 +44,5 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
-QUERIES = {f.__name__: f for f in (op1_bpe_codec, op2_host_quality, op3_source_mix, op7_setsketch_near_dedup, op9_repeated_passages, op10_token_counts)}
+QUERIES = {f.__name__: f for f in (op1_bpe_codec, op2_host_quality, op3_source_mix, op7_setsketch_near_dedup, op8_toxicity_grammar, op9_repeated_passages, op10_token_counts)}
 ORACLE_SQL: dict[str, str] = {}
