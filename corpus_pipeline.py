@@ -1,11 +1,16 @@
-"""A text corpus from raw documents to token identifiers, in stages that each call one operator of ``upkeep.llm``."""
+"""A text corpus from raw documents to token identifiers, in stages that each call one operator of ``upkeep.llm``.
+
+Quality rules drop what they reject; line dedup drops repeated lines (and documents of nothing else); near-dedup keeps the
+document with the smallest id of each group; mixing repeats or leaves out documents so that sources come near their target
+words; encoding returns identifiers and the decoded text. All but the last return the columns of documents.
+"""
 
 from __future__ import annotations
 
 from upkeep import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from upkeep.llm import bpe_codec, host_quality, mixing
+from upkeep.llm import bpe_codec, host_quality, line_dedup, mixing, setsketch
 from upkeep.llm.common import cut, table
 
 
@@ -13,6 +18,14 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return host_quality.keep_good(docs)
 
 
+def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return line_dedup.drop_lines(docs)
+
+
+def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return setsketch.drop_near_duplicates(docs, words=5, percent=80)
+
+
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return mixing.take_mix(docs)
 
@@ -21,8 +34,9 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return bpe_codec.encode(docs, _tokenizer_assets.path("word_bpe_49k.json"), keep=("doc_id", "lang", "source"))
 
 
-STAGES = [("quality rules", quality), ("mixing sources", mix), ("encoding", encode)]
+STAGES = [("quality rules", quality), ("line dedup", lines), ("MinHash near-dedup", near), ("mixing sources to target weights", mix), ("BPE encoding and decoding", encode)]
 
+#: Neither the sketches nor the merges can be written in SQL; tests hold each stage against a brute-force version.
 ORACLE_SQL = None
 
 

@@ -6,7 +6,7 @@ from upkeep import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from upkeep.llm import bpe_codec, host_quality, line_dedup, mixing, passages, setsketch, token_counts, toxicity
+from upkeep.llm import bpe_codec, host_quality, line_dedup, lm_scoring, mixing, passages, pivot_index, setsketch, token_counts, toxicity
 from upkeep.llm.common import table
 
 
@@ -24,11 +24,21 @@ def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return plan.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
 
 
+def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    models = lm_scoring.matched_models(docs, labels.filter("quality = 1"))
+    return lm_scoring.score(docs, models)
+
+
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = line_dedup.report(table(spark, sf_dir, "documents"))
     return found.withColumn("gone", F.array_join(F.col("gone").cast("array<string>"), ","))
 
 
+def op6_pivot_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pivot_index.near_vectors(table(spark, sf_dir, "embeddings"), 0.95)
+
+
 def op7_setsketch_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return setsketch.near_duplicates(table(spark, sf_dir, "documents"), words=4, percent=80)
 
@@ -49,5 +59,5 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
-QUERIES = {f.__name__: f for f in (op1_bpe_codec, op2_host_quality, op3_source_mix, op5_line_dedup, op7_setsketch_near_dedup, op8_toxicity_grammar, op9_repeated_passages, op10_token_counts)}
+QUERIES = {f.__name__: f for f in (op1_bpe_codec, op2_host_quality, op3_source_mix, op4_lm_scoring, op5_line_dedup, op6_pivot_near_dedup, op7_setsketch_near_dedup, op8_toxicity_grammar, op9_repeated_passages, op10_token_counts)}
 ORACLE_SQL: dict[str, str] = {}
