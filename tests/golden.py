@@ -1,0 +1,22 @@
+"""The two worked examples, rebuilt: items A to E, baskets 1 to 6."""
+
+from upkeep.sources.delta import Delta
+
+NAMES = "ABCDE"
+BASKETS = {1: "ABE", 2: "ABC", 3: "AD", 4: "BD", 5: "CD", 6: "CD"}
+
+
+def rows(spark, *tids):
+    return spark.createDataFrame([(t, [NAMES.index(c) for c in BASKETS[t]]) for t in tids], "tid long, items array<int>")
+
+
+def items(spark):
+    return spark.createDataFrame([(i, c) for i, c in enumerate(NAMES)], "code int, item string")
+
+
+def delta(spark, kind):
+    return Delta.of(rows(spark, 1), rows(spark, 2, 3, 4, 5), rows(spark, *([6] if kind == "general" else [])))
+
+
+def found(state):
+    return {"".join(NAMES[i] for i in r["items"]): r["sup"] for r in state.itemsets.collect()}
