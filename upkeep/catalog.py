@@ -109,6 +109,7 @@ QUERIES = {
     "maintain_facets_s2": w.maintained(FACETS, "2/100", 5, 5),
     "maintain_facets_s3": w.maintained(FACETS, "3/100", 5, 5),
     "maintain_hashed_s1": w.maintained(FACETS, "1/100", 5, 5, pair_buckets=4096),
+    "maintain_hashed_s2": w.maintained(FACETS, "2/100", 5, 5, pair_buckets=4096),
     "maintain_drift": w.maintain_drift,
     "maintain_time": w.maintain_time,
     "maintain_strong_reserve": w.maintained(BRANDS, "2/100", 20, 5),
@@ -197,6 +198,7 @@ SQL = {
     "maintain_facets_s2": o.itemsets(FACETS, 2, 100, 6, o.in_updated(5, 5)),
     "maintain_facets_s3": o.itemsets(FACETS, 3, 100, 5, o.in_updated(5, 5)),
     "maintain_hashed_s1": o.itemsets(FACETS, 1, 100, 7, o.in_updated(5, 5)),
+    "maintain_hashed_s2": o.itemsets(FACETS, 2, 100, 6, o.in_updated(5, 5)),
     "maintain_drift": f"WITH has AS (SELECT DISTINCT tid AS t FROM ({o.FACTS[FACETS]}) WHERE item = 'T:ECONOMY'), "
     + o.mined(FACETS, 1, 100, 7, "((tid % 120 < 100 AND NOT (tid % 120 < 20 AND tid IN (SELECT t FROM has))) OR (tid % 120 >= 100 AND tid NOT IN (SELECT t FROM has)))")
     + "\nSELECT k, itemset, sup FROM m_all",

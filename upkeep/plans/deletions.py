@@ -8,12 +8,12 @@ from pyspark.sql import functions as F
 
 from upkeep.operators import pruning as pr
 from upkeep.operators.candidates import extend_candidates, first_candidates, split_by_history
-from upkeep.plans.general import counted, tally
+from upkeep.plans.general import counted, kept_and_told
 from upkeep.plans.ledger import Ledger
 from upkeep.plans.scratch import may_extend
 from upkeep.plans.state import State
 from upkeep.sources.delta import Delta
-from upkeep.sources.tables import ITEMSETS, keep
+from upkeep.sources.tables import ITEMSETS, keep, keep_counted
 
 
 def maintain_deletions(state: State, delta: Delta, screen: bool = True, how: str = "auto", k_max: int | None = None) -> tuple[State, Ledger]:
@@ -39,8 +39,7 @@ def maintain_deletions(state: State, delta: Delta, screen: bool = True, how: str
             cands = split_by_history(cands, state.level(k)).select("*", zero.alias("d_minus"), zero.alias("d_plus"), zero.alias("kept"), F.lit(None).cast("string").alias("gone"))
             if screen and k > 1:
                 cands = pr.screen_by_small_items(cands, small)
-            cands = keep(cands)
-            left, _ = tally(cands)
+            cands, left, _ = kept_and_told(cands)
             if not sum(left.values()):
                 break
             began = time.perf_counter()
@@ -52,9 +51,8 @@ def maintain_deletions(state: State, delta: Delta, screen: bool = True, how: str
                 cands = keep(cands)
                 small = keep(cands.filter(F.col("d_minus") < cuts.large_in_minus).select(F.col("items")[0].alias("code")))
                 ledger.memory["small_items"] = 4 * small.count()
-            cands = keep(pr.prune_deleted_large(pr.apply_change(cands), cuts))
+            cands, left, gone = kept_and_told(pr.prune_deleted_large(pr.apply_change(cands), cuts))
             ledger.record(k, "deleted", n, delta.n_minus, time.perf_counter() - began)
-            left, gone = tally(cands)
             ledger.removed(k, gone)
             began = time.perf_counter()
             n = left["Q"] + left["R"]
@@ -62,8 +60,8 @@ def maintain_deletions(state: State, delta: Delta, screen: bool = True, how: str
                 cands = counted(cands, delta.kept, k, "kept", "QR", how, n)
             total = F.when(F.col("part") == "P", F.col("sup")).otherwise(F.col("kept"))
             level = cands.filter("gone is null").withColumn("sup", total).filter(F.col("sup") >= cuts.large)
-            level = keep(level.select("items", "sup", "d_plus", "d_minus"))
-            size = level.count()
+            level, told = keep_counted(level.select("items", "sup", "d_plus", "d_minus"), size=F.count(F.lit(1)))
+            size = told["size"]
             ledger.record(k, "unchanged", n, n_kept, time.perf_counter() - began)
             if size:
                 levels.append(level.select(F.lit(k).alias("k"), "items", "sup"))

@@ -22,7 +22,7 @@ from upkeep.plans.ledger import Ledger
 from upkeep.plans.scratch import may_extend
 from upkeep.plans.state import State
 from upkeep.sources.delta import Delta
-from upkeep.sources.tables import ITEMSETS, keep
+from upkeep.sources.tables import ITEMSETS, keep, keep_counted
 
 
 def counted(cands: DataFrame, baskets: DataFrame | None, k: int, column: str, parts: str, how: str, n: int) -> DataFrame:
@@ -33,15 +33,15 @@ def counted(cands: DataFrame, baskets: DataFrame | None, k: int, column: str, pa
     return joined.withColumn(column, F.when(wanted, F.coalesce("cnt", F.lit(0))).otherwise(F.col(column))).drop("__items", "cnt")
 
 
-def tally(cands: DataFrame) -> tuple[dict[str, int], dict[str, int]]:
-    """(candidates left by part, candidates gone by reason): a row per part and reason goes to the driver."""
-    left, gone = {"P": 0, "Q": 0, "R": 0}, {}
-    for r in cands.groupBy("part", "gone").agg(F.count("*").alias("n")).collect():
-        if r["gone"] is None:
-            left[r["part"]] += r["n"]
-        else:
-            gone[r["gone"]] = gone.get(r["gone"], 0) + r["n"]
-    return left, gone
+STEPS = ("bound_large", "bound_small", "minus_large", "minus_small", "slack", "change", "reserved", "deleted_large")
+
+
+def kept_and_told(cands: DataFrame) -> tuple[DataFrame, dict[str, int], dict[str, int]]:
+    """(cands written, candidates left by part, candidates gone by step)."""
+    left = {p: F.count_if(F.col("gone").isNull() & (F.col("part") == p)) for p in "PQR"}
+    gone = {s: F.count_if(F.coalesce(F.col("gone") == s, F.lit(False))) for s in STEPS}
+    cands, found = keep_counted(cands, **left, **gone)
+    return cands, {p: found[p] for p in "PQR"}, {s: found[s] for s in STEPS if found[s]}
 
 
 def maintain(state: State, delta: Delta, reserve: str = "auto", bounds: bool = True, pair_buckets: int = 0, bucket_source: str = "state", how: str = "auto", k_max: int | None = None, candidates_from_plus: bool = False, method: str | None = None) -> tuple[State, Ledger]:
@@ -90,8 +90,7 @@ def _maintain(state, delta, reserve, bounds, pair_buckets, bucket_source, how, k
         cands = cands.select("*", zero.alias("d_minus"), zero.alias("d_plus"), F.lit(True).alias("d_minus_exact"), zero.alias("kept"), none.alias("gone"))
         if bounds:
             cands = pr.reserve(pr.prune_before_minus(cands, cuts), cuts, reserve)
-        cands = keep(cands)
-        left, gone = tally(cands)
+        cands, left, gone = kept_and_told(cands)
         if not sum(left.values()) and not gone:
             break
         # Deleted baskets.
@@ -100,17 +99,16 @@ def _maintain(state, delta, reserve, bounds, pair_buckets, bucket_source, how, k
         if n and n_minus:
             cands = counted(cands, delta.minus, k, "d_minus", "PQ", how, n)
         cands = pr.prune_after_minus(cands, cuts) if bounds else pr.prune_slack(cands, cuts)
-        cands = keep(cands)
+        if n_minus:
+            cands, left, gone = kept_and_told(cands)
         ledger.record(k, "deleted", n if n_minus else 0, n_minus, time.perf_counter() - began)
-        left, gone = tally(cands)
         # Inserted baskets.
         began = time.perf_counter()
         n = sum(left.values())
         if n and n_plus:
             cands = counted(cands, delta.plus, k, "d_plus", "PQR", how, n)
-        cands = keep(pr.prune_reserved(pr.prune_by_change(pr.apply_change(cands), cuts), cuts))
+        cands, left, gone = kept_and_told(pr.prune_reserved(pr.prune_by_change(pr.apply_change(cands), cuts), cuts))
         ledger.record(k, "inserted", n if n_plus else 0, n_plus, time.perf_counter() - began)
-        left, gone = tally(cands)
         ledger.removed(k, gone | ({"to_reserve": left["R"] + gone.get("reserved", 0)} if left["R"] or gone.get("reserved") else {}))
         # The unchanged part, for what is left of Q and R.
         began = time.perf_counter()
@@ -119,8 +117,8 @@ def _maintain(state, delta, reserve, bounds, pair_buckets, bucket_source, how, k
             cands = counted(cands, delta.kept, k, "kept", "QR", how, n)
         total = F.when(F.col("part") == "P", F.col("sup")).otherwise(F.col("kept") + F.col("d_plus"))
         level = cands.filter("gone is null").withColumn("sup", total).filter(F.col("sup") >= cuts.large)
-        level = keep(level.select("items", "sup", "d_plus", "d_minus", "d_minus_exact"))
-        size = level.count()
+        level, told = keep_counted(level.select("items", "sup", "d_plus", "d_minus", "d_minus_exact"), size=F.count(F.lit(1)))
+        size = told["size"]
         ledger.record(k, "unchanged", n, n_kept, time.perf_counter() - began)
         if size:
             levels.append(level.select(F.lit(k).alias("k"), "items", "sup"))

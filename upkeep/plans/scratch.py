@@ -13,7 +13,7 @@ from upkeep.operators.candidates import extend_candidates
 from upkeep.operators.counting import count_support, item_supports
 from upkeep.plans.ledger import Ledger
 from upkeep.plans.state import State
-from upkeep.sources.tables import ITEMSETS, keep
+from upkeep.sources.tables import ITEMSETS, keep, keep_counted
 
 
 def may_extend(n_level: int, k: int) -> bool:
@@ -46,13 +46,13 @@ def mine(baskets: DataFrame, items: DataFrame, support, pair_buckets: int = 0, h
             cands = extend_candidates(level.select("items", F.lit(0).alias("d_plus"), F.lit(0).alias("d_minus")), k).select("items")
             if k == 2 and buckets is not None:
                 cands = filter_pairs(cands, buckets, pair_buckets, cut)
-            cands = keep(cands)
-            n_cands = cands.count()
+            cands, told = keep_counted(cands, n=F.count(F.lit(1)))
+            n_cands = told["n"]
             if not n_cands:
                 break
             began = time.perf_counter()
-            level = keep(count_support(baskets, cands, k, how, n_cands).filter(F.col("cnt") >= cut).select("items", F.col("cnt").alias("sup")))
-            size = level.count()
+            level, told = keep_counted(count_support(baskets, cands, k, how, n_cands).filter(F.col("cnt") >= cut).select("items", F.col("cnt").alias("sup")), n=F.count(F.lit(1)))
+            size = told["n"]
             ledger.record(k, "updated", n_cands, n, time.perf_counter() - began)
         found = levels[0] if levels else spark.createDataFrame([], ITEMSETS)
         for x in levels[1:]:

@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import types as T
 
 _KINDS = {
@@ -60,3 +60,10 @@ def keep(df: DataFrame) -> DataFrame:
     path = f"{shared_dir(df.sparkSession)}/keep-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def keep_counted(df: DataFrame, **counts: Column) -> tuple[DataFrame, dict[str, int]]:
+    """keep(df) and aggregates over its rows, observed while it is written: one job for both."""
+    seen = Observation()
+    kept = keep(df.observe(seen, *(c.alias(n) for n, c in counts.items())))
+    return kept, {k: int(v or 0) for k, v in seen.get.items()}
