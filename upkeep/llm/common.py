@@ -54,6 +54,12 @@ def join_small(df: DataFrame, small: DataFrame, on: list[str], how: str = "inner
     return df.join(right, cond, how).drop(*keys.values())
 
 
+def bind(df: DataFrame, name: str, value: Column) -> DataFrame:
+    """df with a column that is worked out once for each row: the optimizer copies plain columns into filters and
+    expressions that use them, which costs a multiple for array functions; it copies nothing through a generator."""
+    return df.withColumn(name, F.explode(F.array(value)))
+
+
 def words_of(text: Column) -> Column:
     """The words of a text as an array: runs of what isn't white space; empty for null or blank texts."""
     trimmed = F.btrim(F.coalesce(text, F.lit("")), F.lit(BLANKS))

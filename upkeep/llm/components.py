@@ -28,21 +28,20 @@ def _star(links: DataFrame, large: bool) -> DataFrame:
     return out.filter(F.col("a") > F.col("b")).distinct()
 
 
-def _print_of(links: DataFrame) -> tuple:
-    row = links.agg(F.count("*"), F.bit_xor(F.xxhash64("a", "b")), F.sum(F.pmod(F.xxhash64("b", "a"), F.lit(1_000_003)))).first()
-    return tuple(row)
+def _is_done(links: DataFrame) -> bool:
+    """Every node has one link, to a node that has no smaller one itself."""
+    rows, nodes = links.agg(F.count("*"), F.count_distinct("a")).first()
+    if rows != nodes:
+        return False
+    up = links.select(F.col("a").alias("__a"))
+    return not links.join(up, F.col("b") == F.col("__a"), "left_semi").limit(1).count()
 
 
 def components(links: DataFrame) -> DataFrame:
     """(node, component): the smallest node reachable, for every node with a link. links: columns a, b, any order."""
     at = links.filter(F.col("a") != F.col("b")).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     at = cut(at)
-    before = _print_of(at)
-    while before[0]:
+    while not _is_done(at):
         at = cut(_star(_star(at, True), False))
-        now = _print_of(at)
-        if now == before:
-            break
-        before = now
     roots = at.select(F.col("b").alias("node")).distinct().select("node", F.col("node").alias("component"))
     return at.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(roots)

@@ -2,18 +2,20 @@
 
 A document's set is its distinct shingles of ``words`` lower-cased words. Register i of its sketch is the smallest of
 exponential variables drawn by hash from each shingle, on a logarithmic scale (base BASE) cut to 0..LIMIT + 1: it merges
-by maximum, and for two sets the share of equal registers and of larger and smaller ones tells their similarity. Four registers of
-sixteen bits make a band, which is one long. Steps:
+by maximum, and for two sets the share of equal registers and of larger and smaller ones tells their similarity.
+PER_BAND registers make a band. Steps:
 
 1. Documents with equal sets form a class (128-bit digest of the set); the rest works on classes.
-2. Classes that share a band are candidates. Within a band value each class is first compared with the smallest only; where
-   these links already join all classes of the band value, no other pair is looked at. In the rest, pairs of different
-   components follow, so that all pairs of classes which share a band are either compared or joined by links.
-3. A pair's similarity is estimated from its registers by maximum likelihood. Pairs well below the threshold (MARGIN)
+2. Classes that share a band value are candidates. In two turns, each class is compared with one class of its band value, which
+   band values draw by hash, so that large groups meet a few classes; band values whose classes are all joined by links by then drop out. Between the turns,
+   a class leaves a band value if so many of its shingles are in no other candidate that none of a size found there can reach
+   the threshold. In the band values left, all pairs across components are compared. So every pair of classes which share a
+   band value is compared, joined by links or ruled out, and a large group of copies costs a row per member and turn.
+3. A pair's similarity is estimated from ESTIMATE registers by maximum likelihood. Pairs well below the threshold (MARGIN)
    go; the others are confirmed on the full sets with integers: 100 * intersection >= percent * union.
 4. Components of the confirmed links.
 
-With 32 bands of 4 registers, a pair at similarity 0.8 shares no band with probability 5e-8.
+With 64 bands of 8 registers, a pair at similarity 0.8 shares no band with probability 8e-6, one at 0.3 with 0.996.
 
 Defined cases: null, empty and blank texts have an empty set and are linked with nothing; a text with fewer words than a
 shingle has its whole sequence as the one shingle; repeated rows and equal ids fall into one class; whole texts of any
@@ -36,9 +38,9 @@ from pyspark.sql import functions as F
 from upkeep.llm.common import cut
 from upkeep.llm.components import components
 
-REGISTERS, PER_BAND = 128, 4
+REGISTERS, PER_BAND, ESTIMATE = 512, 8, 128
 BASE, RATE, LIMIT = 1.001, 20.0, 2**16 - 2
-#: Estimates this far below the threshold aren't confirmed: over six standard errors of 128 registers.
+#: Estimates this far below the threshold aren't confirmed: over six standard errors of that many registers.
 MARGIN = 0.25
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 SLICE_ROWS = 256
@@ -76,13 +78,22 @@ def sketch(hashes: np.ndarray) -> np.ndarray:
     """Registers of a set that isn't empty, as unsigned 16-bit numbers."""
     a, b = _seeds()
     least = np.full(REGISTERS, np.iinfo(np.uint64).max, np.uint64)
-    for i in range(0, len(hashes), 256):
-        np.minimum(least, (hashes[i : i + 256, None] * a + b).min(axis=0), out=least)
+    for i in range(0, len(hashes), 64):
+        np.minimum(least, (hashes[i : i + 64, None] * a + b).min(axis=0), out=least)
     uniform = (least.astype(np.float64) + 1.0) / 2.0**64
     x = -np.log1p(-np.minimum(uniform, 1 - 1e-16)) / RATE
     return np.clip(np.floor(1 - np.log(x) / math.log(BASE)), 0, LIMIT + 1).astype("<u2")
 
 
+def bands(registers: np.ndarray) -> np.ndarray:
+    """One long for each PER_BAND registers."""
+    parts = registers.view("<u8").reshape(-1, PER_BAND // 4)
+    at = np.zeros(len(parts), np.uint64)
+    for i in range(parts.shape[1]):
+        at = _mixed(at ^ parts[:, i]) + np.uint64(i)
+    return at.view(np.int64)
+
+
 def likely_similarity(equal: np.ndarray, more: np.ndarray, less: np.ndarray, size_a: np.ndarray, size_b: np.ndarray) -> np.ndarray:
     """Maximum-likelihood similarity for counts of equal, larger and smaller registers of two sets of known sizes.
 
@@ -112,18 +123,18 @@ def likely_similarity(equal: np.ndarray, more: np.ndarray, less: np.ndarray, siz
 
 
 def sketches(docs: DataFrame, words: int, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """(node, n_shingles, digest binary, bands array<long>): bands null for empty sets."""
+    """(node, n_shingles, digest binary, bands array<long>, registers binary): the last two null for empty sets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at in range(0, batch.num_rows, SLICE_ROWS):
                 part = batch.slice(at, SLICE_ROWS)
                 sets = [shingles(t or "", words) for t in part.column(1).to_pylist()]
-                bands = [sketch(s).view("<i8") if len(s) else None for s in sets]
+                made = [sketch(s) if len(s) else None for s in sets]
                 digests = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() for s in sets]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), pa.array(bands, pa.list_(pa.int64()))], names=["node", "n_shingles", "digest", "bands"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), pa.array([None if r is None else bands(r) for r in made], pa.list_(pa.int64())), pa.array([None if r is None else r[:ESTIMATE].tobytes() for r in made], pa.binary())], names=["node", "n_shingles", "digest", "bands", "registers"])
 
-    return docs.select(F.col(key).alias("node"), text).mapInArrow(run, f"node {docs.schema[key].dataType.simpleString()}, n_shingles long, digest binary, bands array<long>")
+    return docs.select(F.col(key).alias("node"), text).mapInArrow(run, f"node {docs.schema[key].dataType.simpleString()}, n_shingles long, digest binary, bands array<long>, registers binary")
 
 
 def shingle_sets(docs: DataFrame, words: int, text: str = "text", key: str = "doc_id") -> DataFrame:
@@ -140,23 +151,36 @@ def shingle_sets(docs: DataFrame, words: int, text: str = "text", key: str = "do
 
 
 def _estimated(pairs: DataFrame, least: float) -> DataFrame:
-    """pairs (a, b, bands and sizes of both) whose estimated similarity is at least ``least``, as (a, b)."""
+    """pairs (a, b, registers and sizes of both) whose estimated similarity is at least ``least``, as (a, b)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             n = batch.num_rows
             if n:
-                col = lambda k: np.array(batch.column(batch.schema.get_field_index(k)).flatten().to_numpy(zero_copy_only=False)).view("<u2").reshape(n, REGISTERS)
+                col = lambda k: np.frombuffer(b"".join(batch.column(batch.schema.get_field_index(k)).to_pylist()), "<u2").reshape(n, ESTIMATE)
                 num = lambda k: batch.column(batch.schema.get_field_index(k)).to_numpy(zero_copy_only=False).astype(float)
-                ka, kb = col("bands_a"), col("bands_b")
+                ka, kb = col("registers_a"), col("registers_b")
                 more, less = (ka > kb).sum(1), (ka < kb).sum(1)
-                good = likely_similarity(REGISTERS - more - less, more, less, num("size_a"), num("size_b")) >= least
+                good = likely_similarity(ESTIMATE - more - less, more, less, num("size_a"), num("size_b")) >= least
                 yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(good)), batch.column(1).filter(pa.array(good))], names=["a", "b"])
 
     kind = pairs.schema["a"].dataType.simpleString()
     return pairs.mapInArrow(run, f"a {kind}, b {kind}")
 
 
+def _at(rows: DataFrame, of: DataFrame) -> DataFrame:
+    """rows joined with of by band and value; adaptive execution splits hot ones."""
+    right = of.withColumnsRenamed({"band": "__band", "value": "__value"})
+    return rows.join(right, (F.col("band") == F.col("__band")) & (F.col("value") == F.col("__value"))).drop("__band", "__value")
+
+
+def _without(pairs: DataFrame, done: DataFrame | None) -> DataFrame:
+    """pairs (a, b) that aren't in done."""
+    if done is None:
+        return pairs
+    return pairs.join(done.select(F.col("a").alias("__a"), F.col("b").alias("__b")), (F.col("a") == F.col("__a")) & (F.col("b") == F.col("__b")), "left_anti")
+
+
 def similar_enough(a: Column, b: Column, percent: int) -> Column:
     """100 * intersection >= percent * union, for arrays of distinct values."""
     both = F.size(F.array_intersect(a, b)).cast("long")
@@ -165,18 +189,15 @@ def similar_enough(a: Column, b: Column, percent: int) -> Column:
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, text: str = "text", key: str = "doc_id") -> DataFrame:
     """(key, n_shingles, component_id, kept): kept for the smallest key of each component."""
-    made = cut(sketches(docs, words, text, key))
-    classes = made.filter("n_shingles > 0").groupBy("digest", "n_shingles").agg(F.min("node").alias("rep"), F.min_by("bands", "node").alias("bands"))
-    classes = cut(classes)
-    member = classes.select("rep", "n_shingles", F.posexplode("bands").alias("band", "value"))
-    shared = member.groupBy("band", "value").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).filter("low < high")
-    # Which class stands in which band value that others share; value and band go together from here on.
-    member = member.withColumnsRenamed({"band": "__band", "value": "__value"})
-    held = cut(member.join(shared, (F.col("band") == F.col("__band")) & (F.col("value") == F.col("__value"))).select("band", "value", "rep", "low"))
-    active = held.select("rep").distinct()
-    sets = cut(shingle_sets(docs.join(active, docs[key] == F.col("rep")).select(key, text).dropDuplicates([key]), words, text, key))
-    sizes = classes.select(F.col("rep"), F.col("n_shingles").alias("size"), "bands").join(active.withColumnRenamed("rep", "__r"), F.col("rep") == F.col("__r")).drop("__r")
-    sizes = cut(sizes)
+    made = cut(sketches(docs, words, text, key), free=True)
+    classes = made.filter("n_shingles > 0").groupBy("digest", "n_shingles").agg(F.min_by(F.struct("node", "bands", "registers"), "node").alias("c"))
+    classes = cut(classes.select("digest", F.col("n_shingles").alias("size"), F.col("c.node").alias("rep"), "c.bands", "c.registers"), free=True)
+    member = classes.select("rep", F.posexplode("bands").alias("band", "value"))
+    shared = member.groupBy("band", "value").agg(F.count("*").alias("c")).filter("c > 1").drop("c")
+    held = cut(_at(member, shared).select("band", "value", "rep"), free=True)
+    active = cut(held.select(F.col("rep").alias("__rep")).distinct())
+    sets = cut(shingle_sets(docs.join(active, docs[key] == F.col("__rep")).select(key, text).dropDuplicates([key]), words, text, key), free=True)
+    sizes = cut(classes.select("rep", "size", "registers").join(active, F.col("rep") == F.col("__rep")).drop("__rep"))
 
     def side(df: DataFrame, of: DataFrame, node: str, names: dict[str, str], s: str) -> DataFrame:
         other = of.withColumnsRenamed(names | {node: f"__{s}"})
@@ -184,31 +205,58 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, text: st
 
     def confirmed(pairs: DataFrame) -> DataFrame:
         """pairs (a, b), distinct."""
+        x = side(pairs, sizes, "rep", {"size": "size_a", "registers": "registers_a"}, "a")
+        x = side(x, sizes, "rep", {"size": "size_b", "registers": "registers_b"}, "b")
         # A size ratio below the threshold can't reach it.
-        x = side(pairs, sizes, "rep", {"size": "size_a", "bands": "bands_a"}, "a")
-        x = side(x, sizes, "rep", {"size": "size_b", "bands": "bands_b"}, "b")
         x = x.filter((100 * F.col("size_a") >= percent * F.col("size_b")) & (100 * F.col("size_b") >= percent * F.col("size_a")))
         x = cut(_estimated(x, percent / 100 - MARGIN))
         x = side(x, sets, "node", {"items": "items_a"}, "a")
         x = side(x, sets, "node", {"items": "items_b"}, "b")
         return cut(x.filter(similar_enough(F.col("items_a"), F.col("items_b"), percent)).select("a", "b"))
 
-    stars = held.filter("rep > low").select(F.col("rep").alias("a"), F.col("low").alias("b")).distinct()
-    links = confirmed(stars)
-    found = cut(components(links))
-    # Band values whose classes aren't all in one component yet: pairs across components.
-    named = held.join(found, held["rep"] == found["node"], "left").select("band", "value", "rep", F.coalesce("component", "rep").alias("comp"))
-    open_ = named.groupBy("band", "value").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).filter("c1 < c2").withColumnsRenamed({"band": "__band", "value": "__value"})
-    rest = cut(named.join(open_, (F.col("band") == F.col("__band")) & (F.col("value") == F.col("__value"))).select("band", "value", "rep", "comp"))
-    x, y = rest, rest.withColumnsRenamed({"band": "band2", "value": "value2", "rep": "rep2", "comp": "comp2"})
-    across = x.join(y, (x["band"] == y["band2"]) & (x["value"] == y["value2"]) & (x["rep"] > y["rep2"]) & (x["comp"] != y["comp2"])).select(F.col("rep").alias("a"), F.col("rep2").alias("b")).distinct()
-    across = across.join(stars.withColumnsRenamed({"a": "__a", "b": "__b"}), (F.col("a") == F.col("__a")) & (F.col("b") == F.col("__b")), "left_anti")
-    more = confirmed(across)
-    final = cut(components(links.unionByName(more)))
-
-    byclass = classes.select(F.col("digest").alias("__digest"), F.col("n_shingles").alias("__n"), "rep")
+    def open_(rows: DataFrame, found: DataFrame | None) -> DataFrame:
+        """rows (band, value, rep) whose band value holds several components, with comp."""
+        named = rows.withColumn("comp", F.col("rep")) if found is None else rows.join(found, F.col("rep") == F.col("node"), "left").select("band", "value", "rep", F.coalesce("component", "rep").alias("comp"))
+        mixed = named.groupBy("band", "value").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).filter("c1 < c2").drop("c1", "c2")
+        return _at(named, mixed)
+
+    def forest(found: DataFrame) -> DataFrame:
+        return found.select(F.col("node").alias("a"), F.col("component").alias("b"))
+
+    def plausible(rows: DataFrame) -> DataFrame:
+        """rows without classes that can't reach the threshold with any class of their band value: c of their n shingles are
+        in other classes of rows, and the smallest class there has s, so at best c of n (s <= c) or c of n + s - c agree."""
+        nodes = rows.select(F.col("rep").alias("__rep")).distinct()
+        items = sets.join(nodes, F.col("node") == F.col("__rep")).select("node", F.explode("items").alias("item"))
+        several = items.groupBy("item").agg(F.count("*").alias("c")).filter("c > 1").select(F.col("item").alias("__item"))
+        common = items.join(several, F.col("item") == F.col("__item")).groupBy("node").agg(F.count("*").alias("common"))
+        known = cut(sizes.select("rep", "size").join(common, F.col("rep") == F.col("node")).select(F.col("rep").alias("__rep"), "size", "common"))
+        told = rows.join(known, F.col("rep") == F.col("__rep")).drop("__rep")
+        least = told.groupBy("band", "value").agg(F.min("size").alias("least"))
+        told = _at(told, least)
+        best = F.col("size") + F.greatest(F.col("least") - F.col("common"), F.lit(0))
+        return told.filter(100 * F.col("common") >= percent * best).select("band", "value", "rep")
+
+    found = done = None
+    for turn in range(2):
+        rest = cut(open_(held, found))
+        lead = rest.groupBy("band", "value").agg(F.min_by(F.struct("rep", "comp"), F.xxhash64("rep", F.col("band") % 4, F.lit(turn))).alias("lead"))
+        stars = _at(rest, lead).filter(F.col("comp") != F.col("lead.comp")).select(F.greatest("rep", "lead.rep").alias("a"), F.least("rep", "lead.rep").alias("b")).distinct()
+        stars = cut(_without(stars, done))
+        done = stars if done is None else done.unionByName(stars)
+        now = confirmed(stars)
+        found = cut(components(now if found is None else now.unionByName(forest(found))))
+        if not turn:
+            held = cut(plausible(cut(open_(held, found).drop("comp"))), free=True)
+    rest = cut(open_(held, found))
+    other = rest.select(*(F.col(c).alias(f"{c}2") for c in rest.columns))
+    across = rest.join(other, (F.col("band") == F.col("band2")) & (F.col("value") == F.col("value2")) & (F.col("rep") > F.col("rep2")) & (F.col("comp") != F.col("comp2")))
+    across = cut(_without(across.select(F.col("rep").alias("a"), F.col("rep2").alias("b")).distinct(), done))
+    final = cut(components(confirmed(across).unionByName(forest(found))))
+
+    byclass = classes.select(F.col("digest").alias("__digest"), F.col("size").alias("__n"), "rep")
     byclass = byclass.join(final, F.col("rep") == F.col("node"), "left").select("__digest", "__n", F.coalesce("component", "rep").alias("component_id"))
-    out = made.drop("bands").join(byclass, (F.col("digest") == F.col("__digest")) & (F.col("n_shingles") == F.col("__n")), "left")
+    out = made.drop("bands", "registers").join(byclass, (F.col("digest") == F.col("__digest")) & (F.col("n_shingles") == F.col("__n")), "left")
     component = F.coalesce("component_id", "node")
     return out.select(F.col("node").alias(key), "n_shingles", component.alias("component_id"), (component == F.col("node")).alias("kept"))
 
