@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from upkeep.llm.common import BLANKS, cut, join_small, words_of
+from upkeep.llm.common import BLANKS, bind, cut, join_small, words_of
 
 WINDOW = 8
 MIN_WORDS, MAX_REPEATED, MAX_SYMBOLS, MAX_DUP_LINES, WIDE = 20, 30, 10, 30, 4
@@ -33,24 +33,19 @@ SYMBOLS = "#*$%&|<>"
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines")
 
 
-def _pairs(a: str, shift: int) -> Column:
-    """Hash of each element with the one ``shift`` places on; the last ``shift`` results mean nothing."""
-    return F.expr(f"zip_with({a}, slice({a}, {shift + 1}, size({a})), (x, y) -> xxhash64(x, y))")
-
-
 def measure(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs with the columns of MEASURES in a struct column ``__m``."""
-    body = F.coalesce(F.col(text), F.lit(""))
-    at = docs.withColumn("__t", body).withColumn("__h", F.transform(words_of(F.col("__t")), lambda w: F.xxhash64(w)))
-    for new, old, shift in (("__h2", "__h", 1), ("__h4", "__h2", 2), ("__h8", "__h4", 4)):
-        at = at.withColumn(new, _pairs(old, shift))
-    at = at.withColumn("__w", F.expr(f"slice(__h8, 1, greatest(size(__h8) - {WINDOW - 1}, 0))"))
+    at = docs.withColumn("__t", F.coalesce(F.col(text), F.lit("")))
+    at = bind(at, "__h", F.transform(words_of(F.col("__t")), lambda w: F.xxhash64(w)))
+    # Hashes of 2, 4 and 8 neighbours by doubling; the last seven mean nothing.
+    eight = "aggregate(array(1, 2, 4), __h, (a, k) -> zip_with(a, slice(a, k + 1, size(a)), (x, y) -> xxhash64(x, y)))"
+    at = bind(at, "__w", F.expr(f"slice({eight}, 1, greatest(size(__h) - {WINDOW - 1}, 0))"))
     repeated = F.size(F.array_distinct("__w")) < F.size("__w")
     # Only for texts with a repeated window: positions of such windows, by sorting (hash, position).
-    at = at.withColumn("__s", F.when(repeated, F.expr("sort_array(transform(__w, (h, i) -> struct(h, i)))")))
-    at = at.withColumn("__p", F.expr("array_sort(array_distinct(flatten(filter(zip_with(__s, slice(__s, 2, size(__s)), (p, q) -> if(p.h = q.h, array(p.i, q.i), null)), x -> x is not null))))"))
+    at = bind(at, "__s", F.when(repeated, F.expr("sort_array(transform(__w, (h, i) -> struct(h, i)))")))
+    at = bind(at, "__p", F.expr("array_sort(array_distinct(flatten(filter(zip_with(__s, slice(__s, 2, size(__s)), (p, q) -> if(p.h = q.h, array(p.i, q.i), null)), x -> x is not null))))"))
     covered = F.expr(f"aggregate(zip_with(__p, slice(__p, 2, size(__p)), (p, q) -> least({WINDOW}, coalesce(q - p, {WINDOW}))), 0L, (s, x) -> s + x)")
-    at = at.withColumn("__l", F.filter(F.split("__t", "\n"), lambda x: F.btrim(x, F.lit(BLANKS)) != ""))
+    at = bind(at, "__l", F.filter(F.split("__t", "\n"), lambda x: F.btrim(x, F.lit(BLANKS)) != ""))
     long = lambda c: c.cast("long")
     found = F.struct(
         long(F.size("__h")).alias("n_words"),
@@ -60,7 +55,7 @@ def measure(docs: DataFrame, text: str = "text") -> DataFrame:
         long(F.coalesce(covered, F.lit(0))).alias("n_repeat_words"),
         long(F.size("__l")).alias("n_lines"),
     )
-    return at.withColumn("__m", found).drop("__t", "__h", "__h2", "__h4", "__h8", "__w", "__s", "__p", "__l")
+    return bind(at, "__m", found).drop("__t", "__h", "__w", "__s", "__p", "__l")
 
 
 def rules(m: str = "__m") -> dict[str, Column]:
