@@ -6,7 +6,7 @@ from upkeep import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from upkeep.llm import bpe_codec, host_quality, line_dedup, lm_scoring, mixing, passages, pivot_index, setsketch, token_counts, toxicity
+from upkeep.llm import bpe_codec, host_quality, line_dedup, lm_scoring, mixing, oracle, passages, pivot_index, setsketch, token_counts, toxicity
 from upkeep.llm.common import table
 
 
@@ -16,7 +16,7 @@ def op1_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_host_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return host_quality.judge(table(spark, sf_dir, "documents")).drop("host", "n_lines")
+    return host_quality.judge(table(spark, sf_dir, "documents")).drop("host", "n_lines").withColumn("host_rate", F.round("host_rate", 6))
 
 
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -60,4 +60,10 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_bpe_codec, op2_host_quality, op3_source_mix, op4_lm_scoring, op5_line_dedup, op6_pivot_near_dedup, op7_setsketch_near_dedup, op8_toxicity_grammar, op9_repeated_passages, op10_token_counts)}
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL = {
+    "op2_host_quality": oracle.HOST_QUALITY,
+    "op3_source_mix": oracle.SOURCE_MIX,
+    "op5_line_dedup": oracle.LINE_DEDUP,
+    "op6_pivot_near_dedup": oracle.PIVOT_NEAR_DEDUP,
+    "op7_setsketch_near_dedup": oracle.SETSKETCH_NEAR_DEDUP,
+}
