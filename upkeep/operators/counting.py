@@ -39,6 +39,9 @@ def _prefix(baskets: DataFrame, sets: DataFrame, k: int) -> DataFrame:
     if k == 1:
         return item_supports(baskets).join(F.broadcast(sets), "items", "left_semi")
     first = baskets.select("items", F.posexplode("items").alias("p", "a")).filter(F.size("items") >= F.col("p") + k)
+    # Items that start no candidate drop out before pairs are made.
+    starts = sets.select(F.col("items")[0].alias("s")).distinct()
+    first = first.join(F.broadcast(starts), F.col("a") == F.col("s"), "left_semi")
     both = first.select("items", "a", F.explode(F.expr("slice(items, p + 2, size(items))")).alias("b"))
     c = sets.select(F.col("items").alias("c"), F.col("items")[0].alias("c1"), F.col("items")[1].alias("c2"))
     hit = both.join(F.broadcast(c), (F.col("a") == F.col("c1")) & (F.col("b") == F.col("c2")))
