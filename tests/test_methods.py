@@ -68,7 +68,7 @@ def test_random_updates(spark, seed, minus, plus):
     state, _ = mine(delta.before, items, s, pair_buckets=7)
     assert found(state) == plain(old, s)
     want = plain(kept | fresh, s)
-    runs = {"auto": {}, "basic": {"bounds": False}, "always": {"reserve": "always"}, "hashed": {"pair_buckets": 7}, "one bucket": {"pair_buckets": 1, "bucket_source": "rebuild"}}
+    runs = {"auto": {}, "basic": {"bounds": False}, "always": {"reserve": "always"}, "fused": {"fused_deltas": True}, "hashed": {"pair_buckets": 7}, "one bucket": {"pair_buckets": 1, "bucket_source": "rebuild"}}
     for name, options in runs.items():
         new, ledger = maintain(state, delta, **options)
         assert found(new) == want, name

@@ -117,6 +117,7 @@ QUERIES = {
     "maintain_always_reserve": w.maintained(BRANDS, "2/100", 5, 20, reserve="always"),
     "maintain_strong_insert": w.maintained(BRANDS, "2/100", 5, 20),
     "maintain_from_plus": w.maintained(BRANDS, "2/100", 5, 20, candidates_from_plus=True),
+    "maintain_fused": w.maintained(FACETS, "2/100", 5, 5, fused_deltas=True),
     "maintain_basic": w.basic,
     "maintain_rebuilt_buckets": w.maintained(BRANDS, "2/100", 20, 5, pair_buckets=512, bucket_source="rebuild"),
     "maintain_customers": w.maintained("customer_brands", "60/100", 5, 5),
@@ -208,6 +209,7 @@ SQL = {
     "maintain_always_reserve": _brand_itemsets(5, 20),
     "maintain_strong_insert": _brand_itemsets(5, 20),
     "maintain_from_plus": _brand_itemsets(5, 20),
+    "maintain_fused": o.itemsets(FACETS, 2, 100, 6, o.in_updated(5, 5)),
     "maintain_basic": _brand_itemsets(20, 5),
     "maintain_rebuilt_buckets": _brand_itemsets(20, 5),
     "maintain_customers": o.itemsets("customer_brands", 60, 100, 4, o.in_updated(5, 5)),

@@ -25,10 +25,11 @@ from upkeep.sources.delta import Delta
 from upkeep.sources.tables import ITEMSETS, keep, keep_counted
 
 
-def counted(cands: DataFrame, baskets: DataFrame | None, k: int, column: str, parts: str, how: str, n: int) -> DataFrame:
-    """cands with column set to the counts in baskets, for rows of the given parts that aren't gone."""
+def counted(cands: DataFrame, baskets: DataFrame | None, k: int, column: str, parts: str, how: str, n: int, source: DataFrame | None = None) -> DataFrame:
+    """cands with column set to the counts in baskets, for rows of the given parts that aren't gone. source: an earlier,
+    written table of the same candidates to count by, where cands itself isn't worked out yet."""
     wanted = F.col("gone").isNull() & F.col("part").isin(*parts)
-    found = count_support(baskets, cands.filter(wanted), k, how, n).select(F.col("items").alias("__items"), "cnt")
+    found = count_support(baskets, (cands if source is None else source).filter(wanted), k, how, n).select(F.col("items").alias("__items"), "cnt")
     joined = cands.join(found, F.col("items") == F.col("__items"), "left")
     return joined.withColumn(column, F.when(wanted, F.coalesce("cnt", F.lit(0))).otherwise(F.col(column))).drop("__items", "cnt")
 
@@ -44,14 +45,15 @@ def kept_and_told(cands: DataFrame) -> tuple[DataFrame, dict[str, int], dict[str
     return cands, {p: found[p] for p in "PQR"}, {s: found[s] for s in STEPS if found[s]}
 
 
-def maintain(state: State, delta: Delta, reserve: str = "auto", bounds: bool = True, pair_buckets: int = 0, bucket_source: str = "state", how: str = "auto", k_max: int | None = None, candidates_from_plus: bool = False, method: str | None = None) -> tuple[State, Ledger]:
-    """The state after delta. bounds=False is the basic method; pair_buckets > 0 filters pairs by the hash table."""
+def maintain(state: State, delta: Delta, reserve: str = "auto", bounds: bool = True, pair_buckets: int = 0, bucket_source: str = "state", how: str = "auto", k_max: int | None = None, candidates_from_plus: bool = False, fused_deltas: bool = False, method: str | None = None) -> tuple[State, Ledger]:
+    """The state after delta. bounds=False is the basic method; pair_buckets > 0 filters pairs by the hash table;
+    fused_deltas counts both deltas in one job, which saves a job a level and looks for more candidates in the inserted part."""
     ledger = Ledger(method or (("hashed " if pair_buckets else "") + ("maintainer" if bounds else "basic maintainer")))
     with ledger.timed():
-        return _maintain(state, delta, reserve if bounds else "never", bounds, pair_buckets, bucket_source, how, k_max, candidates_from_plus, ledger), ledger
+        return _maintain(state, delta, reserve if bounds else "never", bounds, pair_buckets, bucket_source, how, k_max, candidates_from_plus, fused_deltas, ledger), ledger
 
 
-def _maintain(state, delta, reserve, bounds, pair_buckets, bucket_source, how, k_max, candidates_from_plus, ledger) -> State:
+def _maintain(state, delta, reserve, bounds, pair_buckets, bucket_source, how, k_max, candidates_from_plus, fused_deltas, ledger) -> State:
     spark = state.itemsets.sparkSession
     n_minus, n_plus = delta.n_minus, delta.n_plus
     if not n_minus and not n_plus:
@@ -95,18 +97,19 @@ def _maintain(state, delta, reserve, bounds, pair_buckets, bucket_source, how, k
             break
         # Deleted baskets.
         began = time.perf_counter()
-        n = left["P"] + left["Q"]
+        n, source, all_left = left["P"] + left["Q"], cands, sum(left.values())
         if n and n_minus:
             cands = counted(cands, delta.minus, k, "d_minus", "PQ", how, n)
         cands = pr.prune_after_minus(cands, cuts) if bounds else pr.prune_slack(cands, cuts)
-        if n_minus:
+        fused = fused_deltas and n_minus and n_plus
+        if n_minus and not fused:
             cands, left, gone = kept_and_told(cands)
         ledger.record(k, "deleted", n if n_minus else 0, n_minus, time.perf_counter() - began)
         # Inserted baskets.
         began = time.perf_counter()
-        n = sum(left.values())
+        n = all_left if fused else sum(left.values())
         if n and n_plus:
-            cands = counted(cands, delta.plus, k, "d_plus", "PQR", how, n)
+            cands = counted(cands, delta.plus, k, "d_plus", "PQR", how, n, source if fused else None)
         cands, left, gone = kept_and_told(pr.prune_reserved(pr.prune_by_change(pr.apply_change(cands), cuts), cuts))
         ledger.record(k, "inserted", n if n_plus else 0, n_plus, time.perf_counter() - began)
         ledger.removed(k, gone | ({"to_reserve": left["R"] + gone.get("reserved", 0)} if left["R"] or gone.get("reserved") else {}))
