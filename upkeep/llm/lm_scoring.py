@@ -30,6 +30,8 @@ WORD_BITS, PAIR_BITS = 18, 20
 SMOOTH, PRIOR = 20.0, 0.1
 SCALE = 1_000_000
 START = 0
+#: The target's keys are broadcast up to this many (some tens of MB); beyond, texts are shuffled to them.
+BROADCAST_KEYS = 1_000_000
 SLICE_ROWS = 256
 
 
@@ -83,9 +85,9 @@ def count_tables(texts: DataFrame) -> Tables:
 
 def matched_models(docs: DataFrame, target: DataFrame, text: str = "text", key: str = "doc_id") -> tuple[Tables, Tables]:
     """(target model, background model): target has the keys of the target texts."""
-    goal = target.select(F.col(key).alias("__key")).distinct().withColumn("__goal", F.lit(True))
+    goal = cut(target.select(F.col(key).alias("__key")).filter("__key is not null").distinct().withColumn("__goal", F.lit(True)))
+    goal = F.broadcast(goal) if goal.count() <= BROADCAST_KEYS else goal
     marked = docs.select(F.col(key), F.col(text)).join(goal, F.col(key) == F.col("__key"), "left").select(F.coalesce(F.col(text), F.lit("")).alias("text"), F.coalesce(F.col("__goal"), F.lit(False)).alias("goal"), F.pmod(F.xxhash64(F.col(key), F.lit(5)), F.lit(SCALE)).alias("h"))
-    marked = cut(marked, free=True)
     sums = marked.withColumn("n", n_words_of(F.col("text"))).agg(F.sum(F.when(F.col("goal"), F.col("n"))).alias("t"), F.sum(F.when(~F.col("goal"), F.col("n"))).alias("b")).first()
     share = min(1.0, (sums["t"] or 0) / max(1, sums["b"] or 0))
     return count_tables(marked.filter("goal").select("text")), count_tables(marked.filter(~F.col("goal") & (F.col("h") < int(share * SCALE))).select("text"))
