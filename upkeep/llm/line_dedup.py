@@ -25,7 +25,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from upkeep.llm.common import cut, words_of
+from upkeep.llm.common import BLANK_RUN, BLANKS, bind, cut, words_of
 
 MIN_EXACT, MIN_NEAR = 5, 8
 
@@ -38,10 +38,12 @@ def _half(side: int, length: str) -> Column:
 
 def _lines(docs: DataFrame) -> DataFrame:
     """(doc, line, n, h1, h2, halves array<long>) for each line with MIN_EXACT words or more."""
-    rows = docs.select("doc", F.posexplode(F.split("text", "\n")).alias("line", "t")).select("doc", "line", words_of(F.col("t")).alias("w"))
-    rows = rows.withColumn("n", F.size("w")).filter(F.col("n") >= MIN_EXACT)
-    keys = F.array_distinct(F.array(*(_half(s, f"((n - {k}) div 2)") for s in (0, 1) for k in (1, 2))))
-    return rows.select("doc", "line", "n", F.xxhash64("w").alias("h1"), F.xxhash64(F.lit(11), F.reverse("w")).alias("h2"), F.when(F.col("n") >= MIN_NEAR, keys).alias("halves"))
+    rows = docs.select("doc", F.posexplode(F.split("text", "\n")).alias("line", "t")).withColumn("t", F.btrim("t", F.lit(BLANKS))).filter("t != ''")
+    rows = bind(rows, "w", F.split("t", BLANK_RUN)).withColumn("n", F.size("w")).filter(F.col("n") >= MIN_EXACT)
+    # The two lengths of halves are one where n is even.
+    keys = [F.array(*(_half(s, f"((n - {k}) div 2)") for s in (0, 1) for k in ks)) for ks in ((1, 2), (1,))]
+    halves = F.when(F.col("n") < MIN_NEAR, None).when(F.col("n") % 2 == 1, keys[0]).otherwise(keys[1])
+    return rows.select("doc", "line", "n", F.xxhash64("w").alias("h1"), F.xxhash64(F.lit(11), "w").alias("h2"), halves.alias("halves"))
 
 
 def _variants(lines: DataFrame) -> DataFrame:
@@ -101,7 +103,7 @@ def find_lines(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Data
 def report(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
     """(key, n_lines, n_equal, n_near, gone): lines with a word, lines that go as equal and as near copies, and their numbers."""
     gone = find_lines(docs, text, key).groupBy(F.col("doc").alias("__doc")).agg(F.count_if(~F.col("near")).alias("n_equal"), F.count_if("near").alias("n_near"), F.sort_array(F.collect_list("line")).alias("gone"))
-    n = F.size(F.filter(F.split(F.coalesce(F.col(text), F.lit("")), "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))).cast("long")
+    n = F.size(F.filter(F.split(F.coalesce(F.col(text), F.lit("")), "\n"), lambda x: F.btrim(x, F.lit(BLANKS)) != "")).cast("long")
     out = docs.select(F.col(key), n.alias("n_lines")).join(gone, F.col(key) == F.col("__doc"), "left")
     zero = lambda c: F.coalesce(c, F.lit(0)).cast("long").alias(c)
     return out.select(key, "n_lines", zero("n_equal"), zero("n_near"), F.coalesce(F.col("gone"), F.array().cast("array<int>")).alias("gone"))
