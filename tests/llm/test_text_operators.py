@@ -54,8 +54,7 @@ def test_encoding_is_the_library_s(docs, empty):
 
 def test_decode_is_a_round_trip():
     codec = bpe_codec.WordCodec(open(_tokenizer_assets.path("word_bpe_49k.json"), "rb").read())
-    ids, decoded = codec.encode("Some plain words, and 42 more!")
-    assert codec.decode(ids) == decoded.decode() and decoded.decode().replace("</w>", "").replace(" ", "") == "someplainwords,and42more!"
+    assert codec.decode(codec.encode("Some plain words, and 42 more!")).replace("</w>", "").replace(" ", "") == "someplainwords,and42more!"
 
 
 def test_counts_are_the_library_s(docs, empty):

@@ -67,7 +67,7 @@ def count_merges(text: str, rank_of: Callable[[str], float | None]) -> tuple[int
 class Recent(dict):
     """A bounded cache of fn: two generations of at most ``size`` entries; what is used again moves to the young one."""
 
-    def __init__(self, fn: Callable[[Hashable], object], size: int = 120_000):
+    def __init__(self, fn: Callable[[Hashable], object], size: int = 250_000):
         super().__init__()
         self.fn, self.size, self.old = fn, size, {}
 

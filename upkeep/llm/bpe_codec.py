@@ -19,6 +19,7 @@ import struct
 import unicodedata
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
@@ -30,6 +31,8 @@ from upkeep.llm.bpe import Recent, merge_ids
 SPACES = r"[\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]+"
 ODD_SPACES = regex.compile(r"[\x1c-\x1f]")
 SLICE_ROWS = 128
+#: Remembered words, as bytes of identifiers: with two generations of each, some 130 MB a worker.
+PIECES, CHUNKS = 60_000, 250_000
 
 
 def byte_alphabet() -> list[str]:
@@ -57,7 +60,8 @@ class WordCodec:
         ):
             raise ValueError("this tokenizer file has parts that WordCodec doesn't know")
         vocab = model["vocab"]
-        self.strings = {i: s for s, i in vocab.items()} | {t["id"]: t["content"] for t in spec["added_tokens"]}
+        named = {i: s for s, i in vocab.items()} | {t["id"]: t["content"] for t in spec["added_tokens"]}
+        self.strings = [named.get(i, "") for i in range(max(named) + 1)]
         suffix = model["end_of_word_suffix"] or ""
         pairs = (m.split(" ") if isinstance(m, str) else m for m in model["merges"])
         self.ranks = {(vocab[a], vocab[b]): (r, vocab[a + b]) for r, (a, b) in enumerate(pairs)}
@@ -68,21 +72,21 @@ class WordCodec:
         self.spaces = regex.compile(SPACES)
         self.added = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.cut_added = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.added, key=len, reverse=True)) + ")") if self.added else None
-        self.pieces = Recent(self.piece)
-        self.chunks = Recent(self.chunk)
+        self.pieces = Recent(self.piece, PIECES)
+        self.chunks = Recent(self.chunk, CHUNKS)
 
-    def piece(self, word: str) -> list[int]:
+    def piece(self, word: str) -> bytes:
         raw = word.encode()
         symbols = [self.inner[b] for b in raw]
         symbols[-1] = self.last[raw[-1]]
-        return merge_ids(symbols, self.ranks)
+        ids = merge_ids(symbols, self.ranks)
+        return struct.pack(f"<{len(ids)}I", *ids)
 
-    def chunk(self, chunk: str) -> tuple[bytes, bytes]:
-        """Identifiers and vocabulary strings of what stands between two spaces."""
-        ids = [i for m in self.pattern.finditer(chunk) for i in self.pieces[m[0]]]
-        return struct.pack(f"<{len(ids)}I", *ids), " ".join(self.strings[i] for i in ids).encode()
+    def chunk(self, chunk: str) -> bytes:
+        """Identifiers of what stands between two spaces."""
+        return b"".join([self.pieces[m[0]] for m in self.pattern.finditer(chunk)])
 
-    def plain(self, text: str) -> list[tuple[bytes, bytes]]:
+    def plain(self, text: str) -> list[bytes]:
         if not text.isascii():
             text = unicodedata.normalize("NFC", text)
             text = text.replace("Σ", "σ")  # lower case here goes by single characters, so no final sigma
@@ -90,19 +94,18 @@ class WordCodec:
         words = text.split() if not ODD_SPACES.search(text) else [w for w in self.spaces.split(text) if w]
         return list(map(self.chunks.__getitem__, words))
 
-    def encode(self, text: str) -> tuple[bytes, bytes]:
-        """(identifiers as little-endian unsigned 32-bit integers, decoded text in UTF-8)"""
+    def encode(self, text: str) -> bytes:
+        """Identifiers as little-endian unsigned 32-bit integers."""
         if self.cut_added is None or "<" not in text:
-            parts = self.plain(text)
-        else:
-            parts = []
-            for i, part in enumerate(self.cut_added.split(text)):
-                parts += [(struct.pack("<I", self.added[part]), part.encode())] if i % 2 else self.plain(part)
-        return b"".join([p[0] for p in parts]), b" ".join([p[1] for p in parts if p[0]])
+            return b"".join(self.plain(text))
+        parts = []
+        for i, part in enumerate(self.cut_added.split(text)):
+            parts += [struct.pack("<I", self.added[part])] if i % 2 else self.plain(part)
+        return b"".join(parts)
 
     def decode(self, ids: bytes) -> str:
         """Vocabulary strings one after the other, with a space between them as the file has no decoder."""
-        return " ".join(self.strings[i] for (i,) in struct.iter_unpack("<I", ids))
+        return " ".join(map(self.strings.__getitem__, np.frombuffer(ids, "<u4").tolist()))
 
 
 @functools.lru_cache(maxsize=2)
@@ -128,7 +131,7 @@ def encode(docs: DataFrame, tokenizer_path: str, text: str = "text", keep: tuple
                 part = batch.slice(at, SLICE_ROWS)
                 done = [codec.encode(t) for t in part.column(part.num_columns - 1).to_pylist()]
                 columns = [part.column(i) for i in range(part.num_columns - 1)]
-                columns += [pa.array([len(i) // 4 for i, _ in done], pa.int64()), pa.array([i for i, _ in done], pa.binary()), pa.array([d.decode() for _, d in done], pa.string())]
+                columns += [pa.array([len(i) // 4 for i in done], pa.int64()), pa.array(done, pa.binary()), pa.array(list(map(codec.decode, done)), pa.string())]
                 yield pa.RecordBatch.from_arrays(columns, names=[*(f.name for f in kept), "n_tokens", "ids", "decoded"])
 
     return source.mapInArrow(run, schema)
