@@ -235,11 +235,11 @@ SQL = {
     "exactness": "SELECT CAST(0 AS BIGINT) AS differences",
     "rules_before": f"{_RULES}\nSELECT * FROM ra",
     "rules_after": f"{_RULES}\nSELECT * FROM rb",
-    "rule_changes": f"{_RULES}\nSELECT body, head, ra.sup AS old_sup, rb.sup AS new_sup, {_CHANGED.format(n='rb.sup', o='ra.sup')} FROM ra FULL JOIN rb USING (body, head)",
+    "rule_changes": f"{_RULES}\nSELECT body, head, coalesce(ra.sup, 0) AS old_sup, coalesce(rb.sup, 0) AS new_sup, {_CHANGED.format(n='rb.sup', o='ra.sup')} FROM ra FULL JOIN rb USING (body, head)",
     "rule_measures": f"""{_RULES}
 SELECT body, head, round(rb.sup / sup_body * n / h.sup, 6) AS lift, round(rb.sup / n - sup_body / n * h.sup / n, 6) AS leverage,
 CASE WHEN rb.sup = sup_body THEN NULL ELSE round((1 - h.sup / n) / (1 - rb.sup / sup_body), 6) END AS conviction FROM rb JOIN b_all h ON h.itemset = head, b_n""",
-    "itemset_changes": f"{_BOTH}\nSELECT itemset, a_all.sup AS old_sup, b_all.sup AS new_sup, {_CHANGED.format(n='b_all.sup', o='a_all.sup')} FROM a_all FULL JOIN b_all USING (itemset)",
+    "itemset_changes": f"{_BOTH}\nSELECT itemset, coalesce(a_all.sup, 0) AS old_sup, coalesce(b_all.sup, 0) AS new_sup, {_CHANGED.format(n='b_all.sup', o='a_all.sup')} FROM a_all FULL JOIN b_all USING (itemset)",
     "log_net_delta": """SELECT o_orderkey AS tid, CASE WHEN o_orderkey % 11 = 0 THEN 'delete' WHEN o_orderkey % 7 = 0 THEN 'modify' ELSE 'insert' END AS op,
 CASE WHEN o_orderkey % 11 = 0 THEN NULL WHEN o_orderkey % 7 = 0 THEN 'X|' || o_orderpriority ELSE o_orderstatus || '|' || o_orderpriority END AS items FROM orders""",
     "unchanged_part": f"""SELECT o_orderkey AS tid, CAST(count(DISTINCT item) AS INT) AS n_items FROM orders LEFT JOIN ({o.FACTS[BRANDS]}) ON tid = o_orderkey

@@ -167,7 +167,7 @@ def approx_items(spark, sf_dir):
 CAST(count(*) FILTER (l_returnflag = 'R') AS BIGINT) AS r FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY p_type""")
 def pivot_flags(spark, sf_dir):
     l = load(spark, sf_dir, "lineitem").select("l_partkey", "l_returnflag").join(load(spark, sf_dir, "part").select("p_partkey", "p_type"), F.col("l_partkey") == F.col("p_partkey"))
-    out = l.groupBy("p_type").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count("*")).na.fill(0)
+    out = l.groupBy("p_type").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count(F.lit(1))).na.fill(0)
     return out.withColumnsRenamed({"A": "a", "N": "n", "R": "r"})
 
 
@@ -188,18 +188,18 @@ def _monthly(spark, sf_dir):
     return load(spark, sf_dir, "orders").groupBy(F.date_format("o_orderdate", "yyyy-MM").alias("month")).agg(F.count("*").alias("n"))
 
 
-@query(f"SELECT month, n, n - lag(n) OVER (ORDER BY month) AS change, first_value(n) OVER (ORDER BY month) AS first_n FROM ({MONTHLY})")
+@query(f"SELECT month, n, coalesce(n - lag(n) OVER (ORDER BY month), 0) AS change, first_value(n) OVER (ORDER BY month) AS first_n FROM ({MONTHLY})")
 def window_lag_support(spark, sf_dir):
     w = Window.orderBy("month")
-    return _monthly(spark, sf_dir).select("month", "n", (F.col("n") - F.lag("n").over(w)).alias("change"), F.first("n").over(w).alias("first_n"))
+    return _monthly(spark, sf_dir).select("month", "n", F.coalesce(F.col("n") - F.lag("n").over(w), F.lit(0)).alias("change"), F.first("n").over(w).alias("first_n"))
 
 
-DAILY = "SELECT CAST(ts AS DATE) AS day, CAST(count(*) AS BIGINT) AS n FROM events GROUP BY 1"
+DAILY = "SELECT strftime(ts, '%Y-%m-%d') AS day, CAST(count(*) AS BIGINT) AS n FROM events GROUP BY 1"
 
 
 @query(f"SELECT day, CAST(sum(n) OVER (ORDER BY day ROWS BETWEEN 6 PRECEDING AND CURRENT ROW) AS BIGINT) AS week_n FROM ({DAILY})")
 def window_rows_frame(spark, sf_dir):
-    d = load(spark, sf_dir, "events").groupBy(F.to_date("ts").alias("day")).agg(F.count("*").alias("n"))
+    d = load(spark, sf_dir, "events").groupBy(F.date_format("ts", "yyyy-MM-dd").alias("day")).agg(F.count("*").alias("n"))
     return d.select("day", F.sum("n").over(Window.orderBy("day").rowsBetween(-6, 0)).alias("week_n"))
 
 

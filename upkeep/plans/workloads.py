@@ -284,12 +284,12 @@ def rules_of(updated: bool) -> Callable[[SparkSession, str], DataFrame]:
 
 def rule_changes(spark: SparkSession, sf_dir: str) -> DataFrame:
     changed = diff_rules(_rules(spark, sf_dir, False)[0], _rules(spark, sf_dir, True)[0])
-    return _named(spark, sf_dir, changed).select("body", "head", "old_sup", "new_sup", "status")
+    return _named(spark, sf_dir, changed).select("body", "head", *(F.coalesce(c, F.lit(0)).alias(c) for c in ("old_sup", "new_sup")), "status")
 
 
 def itemset_changes(spark: SparkSession, sf_dir: str) -> DataFrame:
     changed = diff_itemsets(_rules(spark, sf_dir, False)[1].itemsets, _rules(spark, sf_dir, True)[1].itemsets)
-    return bk.labelled(changed, view(spark, sf_dir, FACETS[0])[1]).select("itemset", "old_sup", "new_sup", "status")
+    return bk.labelled(changed, view(spark, sf_dir, FACETS[0])[1]).select("itemset", *(F.coalesce(c, F.lit(0)).alias(c) for c in ("old_sup", "new_sup")), "status")
 
 
 def rule_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
