@@ -42,6 +42,8 @@ REGISTERS, PER_BAND, ESTIMATE = 512, 8, 128
 BASE, RATE, LIMIT = 1.001, 20.0, 2**16 - 2
 #: Estimates this far below the threshold aren't confirmed: over six standard errors of that many registers.
 MARGIN = 0.25
+#: A turn draws so many orders of classes; each band value takes the first class by one of them.
+DRAWS = 32
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 SLICE_ROWS = 256
 
@@ -240,7 +242,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, text: st
     found = done = None
     for turn in range(2):
         rest = cut(open_(held, found))
-        lead = rest.groupBy("band", "value").agg(F.min_by(F.struct("rep", "comp"), F.xxhash64("rep", F.col("band") % 4, F.lit(turn))).alias("lead"))
+        lead = rest.groupBy("band", "value").agg(F.min_by(F.struct("rep", "comp"), F.xxhash64("rep", F.col("band") % DRAWS, F.lit(turn))).alias("lead"))
         stars = _at(rest, lead).filter(F.col("comp") != F.col("lead.comp")).select(F.greatest("rep", "lead.rep").alias("a"), F.least("rep", "lead.rep").alias("b")).distinct()
         stars = cut(_without(stars, done))
         done = stars if done is None else done.unionByName(stars)
