@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import math
 import struct
 
 from upkeep import _tokenizer_assets
@@ -224,6 +225,35 @@ def test_lm_scores(spark, docs, empty):
     assert not lm_scoring.score(empty, models).count()
 
 
+@pytest.mark.parametrize("head", [0, 1 << 14])
+def test_lm_counts_are_exact(spark, monkeypatch, head):
+    """Against plain counts over a vocabulary that no table of fixed size could hold apart; the sums don't depend on the head."""
+    monkeypatch.setattr(lm_scoring, "HEAD_KEYS", head)
+    texts = [" ".join(f"w{i}_{j}" for j in range(4_000)) for i in range(40)] + ["A b a b", "a b c", "never seen", "A b a b", None]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    target = spark.createDataFrame([(i,) for i in [*range(0, 40, 2), 40]], "doc_id long")
+    models = lm_scoring.matched_models(df, target)
+    counts = models[0].counts
+    pairs, kinds = collections.Counter(), collections.Counter()
+    for i in [*range(0, 40, 2), 40]:
+        w = ["", *texts[i].lower().split(), ""]
+        pairs.update(zip(w, w[1:]))
+        kinds.update(w[1:])
+    assert counts.totals["t"] == sum(kinds.values()) and counts.kinds > 150_000
+    assert counts.words.filter("t > 0").count() == len(kinds) and counts.pairs.filter("t > 0").count() == len(pairs)
+    assert {r["t"]: r["count"] for r in counts.pairs.filter("t > 0").groupBy("t").count().collect()} == collections.Counter(pairs.values())
+    got = rows(lm_scoring.score(df, models))
+    for i in (0, 1, 40, 41, 42):
+        k = lm_scoring._kinds(texts[i])
+        if i != 1:
+            p = lambda v, w: (pairs[v, w] + 20 * (kinds[w] + 0.1) / (sum(kinds.values()) + 0.1 * counts.kinds)) / (kinds[v] + 20)
+            w = ["", *texts[i].lower().split(), ""]
+            assert abs(got[i]["target_loss"] + sum(math.log(p(a, b)) for a, b in zip(w, w[1:])) / (len(w) - 1)) < 1e-5
+        if i > 1:
+            assert abs(got[i]["background_loss"] - models[1].losses(k, lm_scoring._pairs(k)).mean()) < 1e-5
+    assert got[40]["score"] == got[43]["score"] and got[44]["score"] == 0.0 and got[44]["n_tokens"] == 0
+
+
 def test_pivot_index(spark):
     import numpy as np
 

@@ -1,13 +1,17 @@
 """Score documents by cross-entropy difference of a target and a background language model.
 
 Both are word-bigram models with Dirichlet smoothing: p(w | v) = (c(v, w) + K p(w)) / (c(v) + K), p(w) = (c(w) + A) / (N + A V). They
-share one vocabulary: words are hashed into V = 2**WORD_BITS kinds, pairs into 2**PAIR_BITS, so that a model is two tables of
-fixed size, broadcast to score. The counts in them are sums over all target and all background texts. They are matched:
+share one vocabulary: V is the number of distinct words of both models' texts and one for any other. Words and pairs are
+known by 64-bit hashes; their counts are exact and stay a table that grows with the corpus. They are matched:
 the background texts are as many of the others, chosen by a hash of the id, as bring about the target's number of words.
 
 A document's score is its loss per token under the background model less that under the target model: higher is nearer to
 the target. Words are lower-cased; a text starts and ends with a mark of its own.
 
+Each text's loss is that of as many words no model has seen, and a share for each seen word and each seen pair in it: for a word
+log(1 + c(w) / K) - log(1 + c(w) / A), as it is read once after another and once before; for a pair -log(1 + c(v, w) / (K p(w))).
+So texts and models meet in one join by key. Shares of the most frequent keys, HEAD_KEYS at most, are broadcast instead.
+
 Defined cases: null, empty and blank texts have no words and score 0; texts of any length are read whole; equal texts get equal
 scores; without target texts both models are flat and all scores are 0; an empty table gives an empty table; further
 columns are ignored unless named in ``keep``.
@@ -17,6 +21,8 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import partial, reduce
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -26,98 +32,175 @@ from pyspark.sql import functions as F
 
 from upkeep.llm.common import cut, n_words_of
 
-WORD_BITS, PAIR_BITS = 18, 20
 SMOOTH, PRIOR = 20.0, 0.1
 SCALE = 1_000_000
-START = 0
+#: Not 0: the pair of two zeros has key 0 too.
+START = 0x5851F42D4C957F2D
 #: The target's keys are broadcast up to this many (some tens of MB); beyond, texts are shuffled to them.
 BROADCAST_KEYS = 1_000_000
 SLICE_ROWS = 256
+#: Most frequent keys whose shares are broadcast (16 bytes each); all others are joined.
+HEAD_KEYS = 1 << 14
+#: Texts meet the other keys in 2**TURN_BITS turns, by the keys' first bits, so that a turn's rows are few on disk.
+TURN_BITS = 2
+#: A task's pairs are summed and handed on when it holds so many.
+HELD_PAIRS = 1 << 20
 
 
 def _kinds(text: str) -> np.ndarray:
     words = text.lower().split()
-    h = np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words))
-    return np.concatenate(([START], (h >> np.uint64(64 - WORD_BITS)).astype(np.int64) | 1, [START]))
+    return np.fromiter(chain((START,), map(xxhash.xxh3_64_intdigest, words), (START,)), np.uint64, len(words) + 2)
 
 
 def _pairs(kinds: np.ndarray) -> np.ndarray:
-    mixed = (kinds[:-1].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) ^ (kinds[1:].astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F))
+    mixed = (kinds[:-1] * np.uint64(0x9E3779B97F4A7C15)) ^ (kinds[1:] * np.uint64(0xC2B2AE3D27D4EB4F))
     mixed = (mixed ^ (mixed >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93)
-    return (mixed >> np.uint64(64 - PAIR_BITS)).astype(np.int64)
+    return mixed ^ (mixed >> np.uint64(32))
+
+
+@dataclass(frozen=True)
+class Counts:
+    """pairs (key, last, t, b) and words (key, t, b) of target and background texts, written tables; last is a pair's second word."""
+
+    pairs: DataFrame
+    words: DataFrame
+    totals: dict[str, int]
+    kinds: int
+
+    def mass(self, side: str) -> float:
+        return self.totals[side] + PRIOR * self.kinds
+
+    def shares(self) -> DataFrame:
+        """(key, t, b, level): what each seen word and pair adds to a text's two losses; level grows with its count."""
+        level = F.floor(8 * F.log2(F.col("t") + F.col("b"))).cast("int").alias("level")
+        of_word = [(F.log1p(F.col(m) / SMOOTH) - F.log1p(F.col(m) / PRIOR)).cast("float").alias(m) for m in "tb"]
+        of_pair = [(-F.log1p(F.col(m) * self.mass(m) / (SMOOTH * (F.col(f"w{m}") + PRIOR)))).cast("float").alias(m) for m in "tb"]
+        words = self.words.select(F.col("key").alias("last"), F.col("t").alias("wt"), F.col("b").alias("wb"))
+        return self.words.select("key", *of_word, level).unionByName(self.pairs.join(words, "last").select("key", *of_pair, level))
 
 
 @dataclass(frozen=True)
-class Tables:
-    """Counts of word kinds and of pairs."""
+class Model:
+    """One side, "t" or "b", of the counts."""
 
-    words: np.ndarray
-    pairs: np.ndarray
+    counts: Counts
+    side: str
 
     def losses(self, kinds: np.ndarray, pairs: np.ndarray) -> np.ndarray:
-        """Negative log probability of each token after the first mark."""
-        w = (self.words[kinds[1:]] + PRIOR) / (self.words.sum() + PRIOR * len(self.words))
-        before = self.words[kinds[:-1]]
-        return -np.log((np.minimum(self.pairs[pairs], before) + SMOOTH * w) / (before + SMOOTH))
+        """Negative log probability of each token after the first mark, for one text."""
+
+        def seen(table: DataFrame, keys: np.ndarray) -> np.ndarray:
+            keys = keys.view(np.int64).tolist()
+            found = {r["key"]: r[self.side] for r in table.filter(F.col("key").isin(keys)).collect()}
+            return np.array([found.get(k, 0) for k in keys], float)
 
+        c = seen(self.counts.words, kinds)
+        w = (c[1:] + PRIOR) / self.counts.mass(self.side)
+        return -np.log((seen(self.counts.pairs, pairs) + SMOOTH * w) / (c[:-1] + SMOOTH))
 
-def count_tables(texts: DataFrame) -> Tables:
-    """Sums over all of texts (text). Each task adds up its own texts; what is gathered are its kinds and pairs."""
+
+def count_pairs(texts: DataFrame) -> Counts:
+    """Exact sums over all of texts (text, goal). A word's count is that of the pairs it ends."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words, pairs = np.zeros(1 << WORD_BITS, np.int64), np.zeros(1 << PAIR_BITS, np.int64)
+        held: dict[bool, list] = {True: [], False: []}
+        n = 0
+
+        def summed() -> Iterator[pa.RecordBatch]:
+            for goal, parts in held.items():
+                if parts:
+                    keys, at, c = np.unique(np.concatenate([_pairs(k) for k in parts]), return_index=True, return_counts=True)
+                    last = np.concatenate([k[1:] for k in parts])[at]
+                    yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(last.view(np.int64)), pa.array((c if goal else -c).astype(np.int32))], names=["key", "last", "c"])
+                    parts.clear()
+
         for batch in batches:
-            for t in batch.column(0).to_pylist():
-                kinds = _kinds(t)
-                np.add.at(words, kinds[1:], 1)
-                np.add.at(pairs, _pairs(kinds), 1)
-        for table, name in ((words, 0), (pairs, 1)):
-            at = np.flatnonzero(table)
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), name, np.int32)), pa.array(at), pa.array(table[at])], names=["t", "k", "c"])
-
-    sums = cut(texts.mapInArrow(run, "t int, k long, c long").groupBy("t", "k").agg(F.sum("c").alias("c")))
-    words, pairs = np.zeros(1 << WORD_BITS), np.zeros(1 << PAIR_BITS)
-    for name, table in ((0, words), (1, pairs)):  # at most the tables' fixed sizes
-        got = sums.filter(F.col("t") == name).select("k", "c").toArrow()
-        table[got.column("k").to_numpy()] = got.column("c").to_numpy()
-    return Tables(words, pairs)
-
-
-def matched_models(docs: DataFrame, target: DataFrame, text: str = "text", key: str = "doc_id") -> tuple[Tables, Tables]:
+            for text, goal in zip(batch.column(0), batch.column(1)):
+                kinds = _kinds(text.as_py())
+                held[goal.as_py()].append(kinds)
+                n += len(kinds)
+                if n >= HELD_PAIRS:
+                    yield from summed()
+                    n = 0
+        yield from summed()
+
+    rows = texts.mapInArrow(run, "key long, last long, c int")
+    pairs = cut(rows.groupBy("key", "last").agg(F.sum(F.greatest("c", F.lit(0))).alias("t"), F.sum(F.greatest(-F.col("c"), F.lit(0))).alias("b")), free=True)
+    words = cut(pairs.groupBy(F.col("last").alias("key")).agg(F.sum("t").alias("t"), F.sum("b").alias("b")), free=True)
+    sums = words.agg(F.sum("t").alias("t"), F.sum("b").alias("b"), F.count("*").alias("kinds")).first()
+    return Counts(pairs, words, {m: sums[m] or 0 for m in "tb"}, sums["kinds"] + 1)
+
+
+def matched_models(docs: DataFrame, target: DataFrame, text: str = "text", key: str = "doc_id") -> tuple[Model, Model]:
     """(target model, background model): target has the keys of the target texts."""
     goal = cut(target.select(F.col(key).alias("__key")).filter("__key is not null").distinct().withColumn("__goal", F.lit(True)))
     goal = F.broadcast(goal) if goal.count() <= BROADCAST_KEYS else goal
     marked = docs.select(F.col(key), F.col(text)).join(goal, F.col(key) == F.col("__key"), "left").select(F.coalesce(F.col(text), F.lit("")).alias("text"), F.coalesce(F.col("__goal"), F.lit(False)).alias("goal"), F.pmod(F.xxhash64(F.col(key), F.lit(5)), F.lit(SCALE)).alias("h"))
     sums = marked.withColumn("n", n_words_of(F.col("text"))).agg(F.sum(F.when(F.col("goal"), F.col("n"))).alias("t"), F.sum(F.when(~F.col("goal"), F.col("n"))).alias("b")).first()
     share = min(1.0, (sums["t"] or 0) / max(1, sums["b"] or 0))
-    return count_tables(marked.filter("goal").select("text")), count_tables(marked.filter(~F.col("goal") & (F.col("h") < int(share * SCALE))).select("text"))
+    counts = count_pairs(marked.filter(F.col("goal") | (F.col("h") < int(share * SCALE))).select("text", "goal"))
+    return Model(counts, "t"), Model(counts, "b")
+
 
+def _head(shares: DataFrame) -> tuple[int, list[np.ndarray]]:
+    """(level, [keys in order, t, b]): the keys of this level and above, HEAD_KEYS at most."""
+    level, n = 1 << 30, 0
+    for r in sorted(shares.groupBy("level").agg(F.count("*").alias("n")).collect(), reverse=True):  # some hundred levels
+        n += r["n"]
+        if n > HEAD_KEYS:
+            break
+        level = r["level"]
+    got = shares.filter(F.col("level") >= level).select("key", "t", "b").toArrow()
+    keys, t, b = (got.column(c).to_numpy() for c in ("key", "t", "b"))
+    order = np.argsort(keys.view(np.uint64))
+    return level, [keys.view(np.uint64)[order], t[order], b[order]]
 
-def score(docs: DataFrame, models: tuple[Tables, Tables], text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+
+def score(docs: DataFrame, models: tuple[Model, Model], text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """The columns of keep, n_tokens long, target_loss, background_loss and score double (per token)."""
-    spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast([(m.words.astype(np.float32), m.pairs.astype(np.float32)) for m in models])
-    source = docs.select(*keep, F.coalesce(F.col(text), F.lit("")).alias("__text"))
+    counts = models[0].counts
+    shares = cut(counts.shares(), free=True)
+    level, head = _head(shares)
+    shared = docs.sparkSession.sparkContext.broadcast(head)
+    flat = [float(-np.log(PRIOR / counts.mass(m.side))) for m in models]  # the loss of a word never seen after another
+    texts = docs.select(*keep, F.coalesce(F.col(text), F.lit("")).alias("__text")).withColumn("__h", F.xxhash64("__text")).select(*keep, "__h", "__text")
     kept = ", ".join(f"`{k}` {docs.schema[k].dataType.simpleString()}" for k in keep)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        target, background = (Tables(w.astype(np.float64), p.astype(np.float64)) for w, p in shared.value)
+    def slices(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
+        """(rows, number of words of each, number of keys of each, all keys)."""
         for batch in batches:
             for at in range(0, batch.num_rows, SLICE_ROWS):
                 part = batch.slice(at, SLICE_ROWS)
-                last = part.num_columns - 1
-                each = [_kinds(t) for t in part.column(last).to_pylist()]
-                ends = np.cumsum([len(k) for k in each])
-                kinds = np.concatenate(each)
-                pairs = _pairs(kinds)
-                inner = np.ones(len(kinds), bool)
-                inner[ends - 1] = False  # the pair of one text's end and the next one's start
-                inner = inner[:-1]
+                each = [_kinds(t) for t in part.column(part.num_columns - 1).to_pylist()]
                 n = np.array([len(k) - 2 for k in each])
-                sums = []
-                for m in (target, background):
-                    loss = np.append(np.where(inner, m.losses(kinds, pairs), 0.0), 0.0)
-                    sums.append(np.where(n > 0, np.add.reduceat(loss, ends - [len(k) for k in each]) / (n + 1), 0.0))
-                yield pa.RecordBatch.from_arrays([*(part.column(i) for i in range(last)), pa.array(n), *(pa.array(s) for s in sums), pa.array(sums[1] - sums[0])], names=[*keep, "n_tokens", "target_loss", "background_loss", "score"])
-
-    return source.mapInArrow(run, f"{kept}, n_tokens long, target_loss double, background_loss double, score double")
+                yield part, n, 2 * (n + 1), np.concatenate([x for k in each for x in (k[1:], _pairs(k))])
+
+    def in_head(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        top = shared.value[0]
+        place = np.minimum(np.searchsorted(top, keys), max(0, len(top) - 1))
+        return place, top[place] == keys if len(top) else np.zeros(len(keys), bool)
+
+    def near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, n, size, keys in slices(batches):
+            place, there = in_head(keys)
+            sums = [np.add.reduceat(np.where(there, x[place], 0.0).astype(float) if len(x) else np.zeros(len(there)), np.cumsum(size) - size) for x in shared.value[1:]]
+            yield pa.RecordBatch.from_arrays([*(part.column(i) for i in range(part.num_columns - 1)), pa.array(n), *(pa.array(x) for x in sums)], names=[*keep, "__h", "n_tokens", "__t", "__b"])
+
+    def far(turn: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, n, size, keys in slices(batches):
+            left = np.flatnonzero((keys >> np.uint64(64 - TURN_BITS)) == turn)
+            left = left[~in_head(keys[left])[1]]
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(part.column(0).to_numpy(), size)[left]), pa.array(keys[left].view(np.int64))], names=["__h", "key"])
+
+    rows = cut(texts.mapInArrow(near, f"{kept}, __h long, n_tokens long, __t double, __b double"))
+    parts = []
+    for turn in range(1 << TURN_BITS):
+        others = shares.filter((F.col("level") < level) & (F.shiftrightunsigned("key", 64 - TURN_BITS) == turn)).select("key", "t", "b")
+        met = texts.select("__h", "__text").filter("__text != ''").mapInArrow(partial(far, turn), "__h long, key long").join(others, "key")
+        parts.append(cut(met.groupBy("__h").agg(F.sum("t").alias("__rt"), F.sum("b").alias("__rb")), free=True))
+    sums = reduce(DataFrame.unionByName, parts).groupBy("__h").agg(F.sum("__rt").alias("__rt"), F.sum("__rb").alias("__rb"))
+    copies = rows.groupBy("__h").agg(F.count("*").alias("__n"))  # each copy of a text has brought its keys
+    sums = cut(sums.join(copies, "__h").select(F.col("__h").alias("__k"), F.col("__rt") / F.col("__n"), F.col("__rb") / F.col("__n")).toDF("__k", "__rt", "__rb"), free=True)
+    loss = [F.when(F.col("n_tokens") > 0, F.lit(x) + (F.col(f"__{m}") + F.coalesce(F.col(f"__r{m}"), F.lit(0.0))) / (F.col("n_tokens") + 1)).otherwise(0.0) for m, x in zip("tb", flat)]
+    out = rows.join(sums, F.col("__h") == F.col("__k"), "left").select(*keep, "n_tokens", loss[0].alias("target_loss"), loss[1].alias("background_loss"))
+    return out.withColumn("score", F.col("background_loss") - F.col("target_loss"))
