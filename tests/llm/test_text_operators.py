@@ -121,6 +121,12 @@ def test_line_dedup(docs, empty):
     assert not line_dedup.report(empty).count()
 
 
+def test_short_lines_repeat_too(spark):
+    texts = ["All rights reserved.\nHome\nfirst of its kind", "Home\nAll  rights reserved.\n\nother words", " Home ", "all rights reserved."]
+    got = rows(line_dedup.report(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")))
+    assert [got[i]["gone"] for i in range(4)] == [[], [0, 1], [0], []] and got[1]["n_equal"] == 2
+
+
 def test_one_edit(spark):
     cases = [("a b c", "a b c", True), ("a b c", "a x c", True), ("a b c", "a c", True), ("a b c", "x a b c", True), ("a b c", "b a c", False), ("a b c d", "a d", False), ("a a a", "a a", True)]
     df = spark.createDataFrame([(x.split(), y.split(), z) for x, y, z in cases], "a array<string>, b array<string>, z boolean")

@@ -1,8 +1,8 @@
 """Line dedup by a deletion-neighbourhood join over words, in DataFrame functions only.
 
 A line is its sequence of words; white space between them doesn't matter. A line goes if an earlier line (smaller document
-id, or same document and smaller line number) has the same words (lines of MIN_EXACT words or more), or comes from it by
-inserting, deleting or replacing one word (both of MIN_NEAR words or more). Shorter lines always stay.
+id, or same document and smaller line number) has the same words, or comes from it by
+inserting, deleting or replacing one word (both of MIN_NEAR words or more).
 
 1. Equal lines form a class, known by two hashes, its length and its earliest line.
 2. A line within one edit of another shares its first or its last half with it, to within a word. Classes whose halves no
@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from upkeep.llm.common import BLANK_RUN, BLANKS, bind, cut, words_of
 
-MIN_EXACT, MIN_NEAR = 5, 8
+MIN_NEAR = 8
 
 
 def _half(side: int, length: str) -> Column:
@@ -37,9 +37,9 @@ def _half(side: int, length: str) -> Column:
 
 
 def _lines(docs: DataFrame) -> DataFrame:
-    """(doc, line, n, h1, h2, halves array<long>) for each line with MIN_EXACT words or more."""
+    """(doc, line, n, h1, h2, halves array<long>) for each line with a word."""
     rows = docs.select("doc", F.posexplode(F.split("text", "\n")).alias("line", "t")).withColumn("t", F.btrim("t", F.lit(BLANKS))).filter("t != ''")
-    rows = bind(rows, "w", F.split("t", BLANK_RUN)).withColumn("n", F.size("w")).filter(F.col("n") >= MIN_EXACT)
+    rows = bind(rows, "w", F.split("t", BLANK_RUN)).withColumn("n", F.size("w"))
     # The two lengths of halves are one where n is even.
     keys = [F.array(*(_half(s, f"((n - {k}) div 2)") for s in (0, 1) for k in ks)) for ks in ((1, 2), (1,))]
     halves = F.when(F.col("n") < MIN_NEAR, None).when(F.col("n") % 2 == 1, keys[0]).otherwise(keys[1])
