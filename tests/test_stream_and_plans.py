@@ -59,3 +59,10 @@ def test_ledger_shapes(spark, sf_dir):
 
 def test_every_sql_has_its_query():
     assert set(catalog.SQL) <= set(catalog.QUERIES)
+
+
+def test_table_function_runs_on_every_order(spark, sf_dir):
+    f = load(spark, sf_dir, "lineitem").select("l_orderkey", F.col("l_partkey").cast("int").alias("p")).distinct()
+    want = f.withColumnRenamed("p", "a").join(f.withColumnRenamed("p", "b"), "l_orderkey").filter("a < b")
+    got = catalog.QUERIES["udtf_subsets"](spark, sf_dir)
+    assert {tuple(r) for r in got.collect()} == {tuple(r) for r in want.collect()} and got.filter("l_orderkey >= 300").count()

@@ -72,9 +72,9 @@ def udaf_support(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def udtf_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:
     sqlsurface.register_functions(spark)
-    b = relational.load(spark, sf_dir, "lineitem").filter("l_orderkey < 300").groupBy("l_orderkey").agg(F.collect_set(F.col("l_partkey").cast("int")).alias("items"))
-    b.createOrReplaceTempView("uk_few_baskets")
-    return spark.sql("SELECT l_orderkey, subset[0] AS a, subset[1] AS b FROM uk_few_baskets, LATERAL subsets_of(items, 2)")
+    b = relational.load(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.collect_set(F.col("l_partkey").cast("int")).alias("items"))
+    b.createOrReplaceTempView("uk_baskets")
+    return spark.sql("SELECT l_orderkey, subset[0] AS a, subset[1] AS b FROM uk_baskets, LATERAL subsets_of(items, 2)")
 
 
 def stream_upkeep(spark: SparkSession, sf_dir: str) -> DataFrame:
