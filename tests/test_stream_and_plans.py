@@ -66,3 +66,15 @@ def test_table_function_runs_on_every_order(spark, sf_dir):
     want = f.withColumnRenamed("p", "a").join(f.withColumnRenamed("p", "b"), "l_orderkey").filter("a < b")
     got = catalog.QUERIES["udtf_subsets"](spark, sf_dir)
     assert {tuple(r) for r in got.collect()} == {tuple(r) for r in want.collect()} and got.filter("l_orderkey >= 300").count()
+
+
+def test_window_moves_to_the_last_day(spark, tmp_path):
+    rows = [(d * 10 + u, u, d, ("view", "buy", "click")[(d // 7 + u) % 3], f'{{"k": {10 * (d % 3)}}}') for d in range(14) for u in range(4)]
+    e = spark.createDataFrame(rows, "event_id long, user_id long, d int, event_type string, props string")
+    e = e.withColumn("ts", F.expr("timestamp_ntz'2024-01-01 10:00:00' + make_dt_interval(d)"))
+    e.select("event_id", "ts", "user_id", "event_type", F.lit(1.0).alias("value"), "props").write.parquet(str(tmp_path / "events.parquet"))
+    baskets, items = w.view(spark, str(tmp_path), "user_day_events")
+    last = baskets.agg(F.max(F.pmod("tid", F.lit(100_000)))).first()[0]
+    want = w.spelt(spark, str(tmp_path), "user_day_events", mine(baskets.filter(F.pmod("tid", F.lit(100_000)) > last - 7), items, "5/100")[0])
+    got = w.window_upkeep(spark, str(tmp_path))
+    assert got.count() and {tuple(r) for r in got.collect()} == {tuple(r) for r in want.collect()}

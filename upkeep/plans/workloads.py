@@ -116,12 +116,12 @@ def maintain_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spelt(spark, sf_dir, "order_brands", chain(state, deltas))
 
 
-def window_upkeep(spark: SparkSession, sf_dir: str, days: int = 7, upto: int = 5) -> DataFrame:
-    """A window of days over users' daily events moves on by one day, ``upto`` times."""
+def window_upkeep(spark: SparkSession, sf_dir: str, days: int = 7) -> DataFrame:
+    """A window of days over users' daily events moves on by one day, until the last day of events."""
     baskets, items = view(spark, sf_dir, "user_day_events")
     day = F.pmod("tid", F.lit(100_000))
-    first = baskets.agg(F.min(day)).first()[0]
-    deltas = [dl.Delta.of(baskets.filter(day == first + i), baskets.filter((day > first + i) & (day < first + i + days)), baskets.filter(day == first + i + days)) for i in range(upto)]
+    first, last = baskets.agg(F.min(day), F.max(day)).first()
+    deltas = [dl.Delta.of(baskets.filter(day == first + i), baskets.filter((day > first + i) & (day < first + i + days)), baskets.filter(day == first + i + days)) for i in range(last - first - days + 1)]
     state = mine(baskets.filter((day >= first) & (day < first + days)), items, "5/100")[0]
     return spelt(spark, sf_dir, "user_day_events", chain(state, deltas))
 
