@@ -78,3 +78,10 @@ def test_window_moves_to_the_last_day(spark, tmp_path):
     want = w.spelt(spark, str(tmp_path), "user_day_events", mine(baskets.filter(F.pmod("tid", F.lit(100_000)) > last - 7), items, "5/100")[0])
     got = w.window_upkeep(spark, str(tmp_path))
     assert got.count() and {tuple(r) for r in got.collect()} == {tuple(r) for r in want.collect()}
+
+
+def test_subsets_of_all_baskets(spark, sf_dir):
+    f = load(spark, sf_dir, "lineitem").join(load(spark, sf_dir, "part"), F.col("l_partkey") == F.col("p_partkey"))
+    want = {r["l_orderkey"]: 2 ** r["n"] - 2 for r in f.groupBy("l_orderkey").agg(F.count_distinct("p_brand").alias("n")).collect()}
+    got = {r["tid"]: r["n_subsets"] for r in catalog.QUERIES["arr_subsets"](spark, sf_dir).collect()}
+    assert got == want and min(got.values()) == 0 and max(got.values()) > 62

@@ -263,10 +263,12 @@ def arr_pairs(spark, sf_dir):
 
 @query(f"""SELECT tid, CAST((1 << count(DISTINCT item)) - 2 AS BIGINT) AS n_subsets FROM {BRANDS} GROUP BY tid HAVING count(DISTINCT item) BETWEEN 2 AND 6""")
 def arr_subsets(spark, sf_dir):
+    """Proper subsets of each basket: listed for two to six items, counted for one and for more."""
     from upkeep.functions.itemsets import proper_subsets
 
-    b = _lines(spark, sf_dir).groupBy(F.col("l_orderkey").alias("tid")).agg(F.array_sort(F.collect_set("p_brand")).alias("items")).filter(F.size("items").between(2, 6))
-    return b.select("tid", F.size(F.array_distinct(proper_subsets("items"))).cast("long").alias("n_subsets"))
+    b = _lines(spark, sf_dir).groupBy(F.col("l_orderkey").alias("tid")).agg(F.array_sort(F.collect_set("p_brand")).alias("items"))
+    listed = F.size(F.array_distinct(proper_subsets("items"))).cast("long")
+    return b.select("tid", F.when(F.size("items").between(2, 6), listed).otherwise(F.expr("shiftleft(1L, size(items)) - 2")).alias("n_subsets"))
 
 
 @query(f"SELECT tid, bool_or(item IN ('Brand#3', 'Brand#4')) AS hit FROM {BRANDS} GROUP BY tid")
