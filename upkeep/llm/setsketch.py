@@ -7,10 +7,14 @@ PER_BAND registers make a band. Steps:
 
 1. Documents with equal sets form a class (128-bit digest of the set); the rest works on classes.
 2. Classes that share a band value are candidates. In two turns, each class is compared with one class of its band value, which
-   band values draw by hash, so that large groups meet a few classes; band values whose classes are all joined by links by then drop out. Between the turns,
-   a class leaves a band value if so many of its shingles are in no other candidate that none of a size found there can reach
-   the threshold. In the band values left, all pairs across components are compared. So every pair of classes which share a
-   band value is compared, joined by links or ruled out, and a large group of copies costs a row per member and turn.
+   band values draw by hash, so that large groups meet a few classes; band values whose classes are all joined by links by
+   then drop out. Between the turns, shingles that RARE candidates at most have are split off. Two sets at the threshold
+   either share one of them, which then is among the first of both in the order by frequency: these pairs meet in a join
+   on such shingles, RARE rows for each at most. Or they share none: then a class leaves a band value if it has so many rare
+   ones that none of a size found there can reach the threshold. In the band values left, all pairs across components are
+   compared. So every pair of classes which share a band value is compared, joined by links or ruled out exactly, and a large
+   group of copies, linked or not, costs a row per member and turn, and as many more as it has members with hardly a rare
+   shingle that still aren't linked.
 3. A pair's similarity is estimated from ESTIMATE registers by maximum likelihood. Pairs well below the threshold (MARGIN)
    go; the others are confirmed on the full sets with integers: 100 * intersection >= percent * union.
 4. Components of the confirmed links.
@@ -44,6 +48,8 @@ BASE, RATE, LIMIT = 1.001, 20.0, 2**16 - 2
 MARGIN = 0.25
 #: A turn draws so many orders of classes; each band value takes the first class by one of them.
 DRAWS = 32
+#: Shingles that so many candidate classes have at most are joined on directly. Any number gives the same pairs.
+RARE = 64
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 SLICE_ROWS = 256
 
@@ -206,7 +212,9 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, text: st
         return df.join(other, F.col(s) == F.col(f"__{s}")).drop(f"__{s}")
 
     def confirmed(pairs: DataFrame) -> DataFrame:
-        """pairs (a, b), distinct."""
+        """pairs (a, b), distinct and written."""
+        if pairs.isEmpty():
+            return pairs
         x = side(pairs, sizes, "rep", {"size": "size_a", "registers": "registers_a"}, "a")
         x = side(x, sizes, "rep", {"size": "size_b", "registers": "registers_b"}, "b")
         # A size ratio below the threshold can't reach it.
@@ -222,22 +230,31 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, text: st
         mixed = named.groupBy("band", "value").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).filter("c1 < c2").drop("c1", "c2")
         return _at(named, mixed)
 
-    def forest(found: DataFrame) -> DataFrame:
-        return found.select(F.col("node").alias("a"), F.col("component").alias("b"))
-
-    def plausible(rows: DataFrame) -> DataFrame:
-        """rows without classes that can't reach the threshold with any class of their band value: c of their n shingles are
-        in other classes of rows, and the smallest class there has s, so at best c of n (s <= c) or c of n + s - c agree."""
-        nodes = rows.select(F.col("rep").alias("__rep")).distinct()
+    def joined(found: DataFrame | None, pairs: DataFrame) -> DataFrame:
+        """Components (node, component), with the links of pairs beside those of found."""
+        now = confirmed(pairs)
+        if found is None:
+            return cut(components(now))
+        return found if now.isEmpty() else cut(components(now.unionByName(found.select(F.col("node").alias("a"), F.col("component").alias("b")))))
+
+    def split_rare(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """(pairs (a, b) of classes across components that share a rare shingle early in both; rows of the classes that could
+        reach the threshold without any). rows: (band, value, rep, comp)."""
+        nodes = rows.select(F.col("rep").alias("__rep"), "comp").distinct()
         items = sets.join(nodes, F.col("node") == F.col("__rep")).select("node", F.explode("items").alias("item"))
-        several = items.groupBy("item").agg(F.count("*").alias("c")).filter("c > 1").select(F.col("item").alias("__item"))
-        common = items.join(several, F.col("item") == F.col("__item")).groupBy("node").agg(F.count("*").alias("common"))
-        known = cut(sizes.select("rep", "size").join(common, F.col("rep") == F.col("node")).select(F.col("rep").alias("__rep"), "size", "common"))
-        told = rows.join(known, F.col("rep") == F.col("__rep")).drop("__rep")
-        least = told.groupBy("band", "value").agg(F.min("size").alias("least"))
-        told = _at(told, least)
+        rare = items.groupBy("item").agg(F.count("*").alias("c")).filter(F.col("c") <= RARE).select(F.col("item").alias("__item"), "c")
+        by_node = items.join(rare, F.col("item") == F.col("__item")).groupBy("node").agg(F.sort_array(F.collect_list(F.struct("c", "item"))).alias("rare"))
+        told = nodes.join(sizes, F.col("__rep") == F.col("rep")).select("__rep", "comp", "size").join(by_node, F.col("__rep") == F.col("node"), "left")
+        # Two sets at the threshold share one of as many first shingles, in any one order of all shingles.
+        first = F.slice("rare", F.lit(1), (F.col("size") - F.ceil(F.col("size") * percent / 100) + 1).cast("int"))
+        told = cut(told.select("__rep", "comp", "size", (F.col("size") - F.coalesce(F.size("rare"), F.lit(0))).alias("common"), F.filter(first, lambda x: x["c"] > 1)["item"].alias("keys")))
+        left = told.select(F.col("__rep").alias("a"), "comp", F.col("size").alias("size_a"), F.explode("keys").alias("k"))
+        right = left.withColumnsRenamed({"a": "b", "comp": "comp2", "size_a": "size_b", "k": "k2"})
+        meet = (F.col("k") == F.col("k2")) & (F.col("a") > F.col("b")) & (F.col("comp") != F.col("comp2")) & (100 * F.col("size_a") >= percent * F.col("size_b")) & (100 * F.col("size_b") >= percent * F.col("size_a"))
+        kept = rows.join(told.select("__rep", "size", "common"), F.col("rep") == F.col("__rep")).drop("__rep", "comp")
+        kept = _at(kept, kept.groupBy("band", "value").agg(F.min("size").alias("least")))
         best = F.col("size") + F.greatest(F.col("least") - F.col("common"), F.lit(0))
-        return told.filter(100 * F.col("common") >= percent * best).select("band", "value", "rep")
+        return left.join(right, meet).select("a", "b").distinct(), kept.filter(100 * F.col("common") >= percent * best).select("band", "value", "rep")
 
     found = done = None
     for turn in range(2):
@@ -246,15 +263,17 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, text: st
         stars = _at(rest, lead).filter(F.col("comp") != F.col("lead.comp")).select(F.greatest("rep", "lead.rep").alias("a"), F.least("rep", "lead.rep").alias("b")).distinct()
         stars = cut(_without(stars, done))
         done = stars if done is None else done.unionByName(stars)
-        now = confirmed(stars)
-        found = cut(components(now if found is None else now.unionByName(forest(found))))
+        found = joined(found, stars)
         if not turn:
-            held = cut(plausible(cut(open_(held, found).drop("comp"))), free=True)
+            pairs, held = split_rare(cut(open_(held, found)))
+            pairs, held = cut(_without(pairs, done)), cut(held)
+            done = cut(done.unionByName(pairs))
+            found = joined(found, pairs)
     rest = cut(open_(held, found))
     other = rest.select(*(F.col(c).alias(f"{c}2") for c in rest.columns))
     across = rest.join(other, (F.col("band") == F.col("band2")) & (F.col("value") == F.col("value2")) & (F.col("rep") > F.col("rep2")) & (F.col("comp") != F.col("comp2")))
     across = cut(_without(across.select(F.col("rep").alias("a"), F.col("rep2").alias("b")).distinct(), done))
-    final = cut(components(confirmed(across).unionByName(forest(found))))
+    final = joined(found, across)
 
     byclass = classes.select(F.col("digest").alias("__digest"), F.col("size").alias("__n"), "rep")
     byclass = byclass.join(final, F.col("rep") == F.col("node"), "left").select("__digest", "__n", F.coalesce("component", "rep").alias("component_id"))
