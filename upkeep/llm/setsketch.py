@@ -6,8 +6,8 @@ by maximum, and for two sets the share of equal registers and of larger and smal
 PER_BAND registers make a band. Steps:
 
 1. Documents with equal sets form a class (128-bit digest of the set); the rest works on classes.
-2. Classes that share a band value are candidates. In two turns, each class is compared with one class of its band value, which
-   band values draw by hash, so that large groups meet a few classes; band values whose classes are all joined by links by
+2. Classes that share a band value are candidates. In two turns, each class is compared with one class of its band value, drawn
+   by hash and then the one with the fewest rare shingles, so that large groups meet a few classes; band values whose classes are all joined by links by
    then drop out. Between the turns, shingles that RARE candidates at most have are split off. Two sets at the threshold
    either share one of them, which then is among the first of both in the order by frequency: these pairs meet in a join
    on such shingles, RARE rows for each at most. Or they share none: then a class leaves a band value if it has so many rare
@@ -226,7 +226,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, text: st
 
     def open_(rows: DataFrame, found: DataFrame | None) -> DataFrame:
         """rows (band, value, rep) whose band value holds several components, with comp."""
-        named = rows.withColumn("comp", F.col("rep")) if found is None else rows.join(found, F.col("rep") == F.col("node"), "left").select("band", "value", "rep", F.coalesce("component", "rep").alias("comp"))
+        named = rows.withColumn("comp", F.col("rep")) if found is None else rows.join(found, F.col("rep") == F.col("node"), "left").select(*rows.columns, F.coalesce("component", "rep").alias("comp"))
         mixed = named.groupBy("band", "value").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).filter("c1 < c2").drop("c1", "c2")
         return _at(named, mixed)
 
@@ -237,9 +237,13 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, text: st
             return cut(components(now))
         return found if now.isEmpty() else cut(components(now.unionByName(found.select(F.col("node").alias("a"), F.col("component").alias("b")))))
 
+    def in_reach(common: Column, sizes_of_both: Column) -> Column:
+        """Whether two sets of these sizes together that have ``common`` elements in common at most can reach the threshold."""
+        return 100 * common >= percent * (sizes_of_both - common)
+
     def split_rare(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
-        """(pairs (a, b) of classes across components that share a rare shingle early in both; rows of the classes that could
-        reach the threshold without any). rows: (band, value, rep, comp)."""
+        """(pairs (a, b) of classes across components that share a rare shingle early in both; rows, with size and number of
+        other shingles, of the classes that could reach the threshold without any). rows: (band, value, rep, comp)."""
         nodes = rows.select(F.col("rep").alias("__rep"), "comp").distinct()
         items = sets.join(nodes, F.col("node") == F.col("__rep")).select("node", F.explode("items").alias("item"))
         rare = items.groupBy("item").agg(F.count("*").alias("c")).filter(F.col("c") <= RARE).select(F.col("item").alias("__item"), "c")
@@ -253,25 +257,26 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, text: st
         meet = (F.col("k") == F.col("k2")) & (F.col("a") > F.col("b")) & (F.col("comp") != F.col("comp2")) & (100 * F.col("size_a") >= percent * F.col("size_b")) & (100 * F.col("size_b") >= percent * F.col("size_a"))
         kept = rows.join(told.select("__rep", "size", "common"), F.col("rep") == F.col("__rep")).drop("__rep", "comp")
         kept = _at(kept, kept.groupBy("band", "value").agg(F.min("size").alias("least")))
-        best = F.col("size") + F.greatest(F.col("least") - F.col("common"), F.lit(0))
-        return left.join(right, meet).select("a", "b").distinct(), kept.filter(100 * F.col("common") >= percent * best).select("band", "value", "rep")
-
-    found = done = None
-    for turn in range(2):
-        rest = cut(open_(held, found))
-        lead = rest.groupBy("band", "value").agg(F.min_by(F.struct("rep", "comp"), F.xxhash64("rep", F.col("band") % DRAWS, F.lit(turn))).alias("lead"))
-        stars = _at(rest, lead).filter(F.col("comp") != F.col("lead.comp")).select(F.greatest("rep", "lead.rep").alias("a"), F.least("rep", "lead.rep").alias("b")).distinct()
+        kept = kept.filter(in_reach(F.col("common"), F.col("size") + F.greatest("least", "common")))
+        return left.join(right, meet).select("a", "b").distinct(), kept.drop("least")
+
+    def turn(rows: DataFrame, first: Column, found: DataFrame | None, done: DataFrame | None) -> tuple[DataFrame, DataFrame]:
+        """(components, pairs compared) after each class of open rows has met the first class of its band value."""
+        lead = rows.groupBy("band", "value").agg(F.min_by(F.struct("rep", "comp"), first).alias("lead"))
+        stars = _at(rows, lead).filter(F.col("comp") != F.col("lead.comp")).select(F.greatest("rep", "lead.rep").alias("a"), F.least("rep", "lead.rep").alias("b")).distinct()
         stars = cut(_without(stars, done))
-        done = stars if done is None else done.unionByName(stars)
-        found = joined(found, stars)
-        if not turn:
-            pairs, held = split_rare(cut(open_(held, found)))
-            pairs, held = cut(_without(pairs, done)), cut(held)
-            done = cut(done.unionByName(pairs))
-            found = joined(found, pairs)
+        return joined(found, stars), stars if done is None else cut(done.unionByName(stars))
+
+    draw = F.xxhash64("rep", F.col("band") % DRAWS)
+    found, done = turn(cut(open_(held, None)), draw, None, None)
+    pairs, held = split_rare(cut(open_(held, found)))
+    pairs, held = cut(_without(pairs, done)), cut(held)
+    found, done = joined(found, pairs), cut(done.unionByName(pairs))
+    # The class with the fewest rare shingles is in the middle of its group.
+    found, done = turn(cut(open_(held, found)), F.struct(F.col("size") - F.col("common"), draw), found, done)
     rest = cut(open_(held, found))
     other = rest.select(*(F.col(c).alias(f"{c}2") for c in rest.columns))
-    across = rest.join(other, (F.col("band") == F.col("band2")) & (F.col("value") == F.col("value2")) & (F.col("rep") > F.col("rep2")) & (F.col("comp") != F.col("comp2")))
+    across = rest.join(other, (F.col("band") == F.col("band2")) & (F.col("value") == F.col("value2")) & (F.col("rep") > F.col("rep2")) & (F.col("comp") != F.col("comp2")) & in_reach(F.least("common", "common2"), F.col("size") + F.col("size2")))
     across = cut(_without(across.select(F.col("rep").alias("a"), F.col("rep2").alias("b")).distinct(), done))
     final = joined(found, across)
 
