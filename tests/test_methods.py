@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from upkeep.functions.support import Support
 from upkeep.operators.candidates import extend_candidates
 from upkeep.operators.counting import STRATEGIES, count_support
+from upkeep.plans import ahead
 from upkeep.plans.deletions import maintain_deletions
 from upkeep.plans.general import maintain, maintain_insertions
 from upkeep.plans.rules import derive_rules, diff_itemsets, same_itemsets
@@ -68,12 +69,14 @@ def test_random_updates(spark, seed, minus, plus):
     state, _ = mine(delta.before, items, s, pair_buckets=7)
     assert found(state) == plain(old, s)
     want = plain(kept | fresh, s)
-    runs = {"auto": {}, "basic": {"bounds": False}, "always": {"reserve": "always"}, "fused": {"fused_deltas": True}, "hashed": {"pair_buckets": 7}, "one bucket": {"pair_buckets": 1, "bucket_source": "rebuild"}}
+    runs = {"auto": {"plan": "levels"}, "ahead": {"plan": "ahead"}, "ahead, hashed": {"plan": "ahead", "pair_buckets": 7}, "basic": {"bounds": False}, "always": {"reserve": "always"}, "fused": {"fused_deltas": True}, "hashed": {"pair_buckets": 7, "plan": "levels"}, "one bucket": {"pair_buckets": 1, "bucket_source": "rebuild"}}
     for name, options in runs.items():
         new, ledger = maintain(state, delta, **options)
         assert found(new) == want, name
         if name == "auto":
             assert not [x for x in ledger.pruned if x[2] == "reserved"]
+        if name == "ahead":
+            assert ledger.passes["unchanged"] <= max(1, len({x[1] for x in ledger.rows})) if kept and "unchanged" in ledger.passes else True
     if plus >= minus:
         assert found(maintain(state, delta, candidates_from_plus=True)[0]) == want
     if not plus:
@@ -86,8 +89,20 @@ def test_random_updates(spark, seed, minus, plus):
 def test_boundary_with_nothing_before(spark):
     rows = {1: {0}, 2: {1}, 3: {0, 1}, 4: {2}}
     none, items = table(spark, {0: {0}}).limit(0), dictionary(spark, 3)
-    new, _ = maintain(State.empty(spark, "1/2", items), dl.Delta.of(none, none, table(spark, rows)))
-    assert found(new) == {(0,): 2, (1,): 2}
+    for plan in ("levels", "ahead"):
+        new, _ = maintain(State.empty(spark, "1/2", items), dl.Delta.of(none, none, table(spark, rows)), plan=plan)
+        assert found(new) == {(0,): 2, (1,): 2}
+
+
+def test_too_many_sets_go_by_levels(spark, monkeypatch):
+    rows, items = {t: {t % 3, 3 + t % 2} for t in range(20)}, dictionary(spark, 5)
+    delta = dl.Delta.of(*(table(spark, {t: i for t, i in rows.items() if lo <= t < hi}) for lo, hi in ((0, 4), (4, 15), (15, 20))))
+    state, _ = mine(delta.before, items, "1/4")
+    fast, ledger = maintain(state, delta)
+    assert ledger.passes
+    monkeypatch.setattr(ahead, "LOCAL_SETS", 4)
+    slow, ledger = maintain(state, delta)
+    assert not ledger.passes and found(slow) == found(fast) == plain({t: i for t, i in rows.items() if t >= 4}, "1/4")
 
 
 def test_all_deleted_and_nothing_changed(spark):

@@ -26,7 +26,7 @@ def _example(kind: str, what: str, spark: SparkSession, sf_dir: str) -> DataFram
     items = golden.items(spark)
     state, _ = mine(golden.rows(spark, 1, 2, 3, 4, 5), items, "1/4")
     delta = golden.delta(spark, kind)
-    new, ledger = maintain_deletions(state, delta) if kind == "deletion" else maintain(state, delta)
+    new, ledger = maintain_deletions(state, delta) if kind == "deletion" else maintain(state, delta, plan="levels")
     if what == "itemsets":
         return labelled(new.itemsets, items).select("k", "itemset", "sup")
     _, base = mine(delta.after, items, "1/4")
@@ -56,7 +56,8 @@ def sql_rules_view(spark: SparkSession, sf_dir: str) -> DataFrame:
     state, _ = w.start(spark, sf_dir, *w.BRANDS, 5, 5)
     sqlsurface.register_functions(spark)
     sqlsurface.register_views(labelled(state.itemsets, w.view(spark, sf_dir, w.BRANDS[0])[1]).select("k", "itemset", "items", "sup"))
-    return spark.sql(f"SELECT itemset, sup FROM itemsets WHERE k = 2 AND sup >= support_cut({state.n}, 22, 1000) AND contains_set(items, array(items[0]))")
+    w.view(spark, sf_dir, w.BRANDS[0])[1].createOrReplaceTempView("uk_items")
+    return spark.sql(f"SELECT itemset, sup FROM itemsets WHERE k = 2 AND sup >= support_cut({state.n}, 22, 1000) AND contains_set(items, array((SELECT code FROM uk_items WHERE item = 'Brand#1')))")
 
 
 def udf_itemset_key(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -112,10 +113,12 @@ QUERIES = {
     "maintain_hashed_s2": w.maintained(FACETS, "2/100", 5, 5, pair_buckets=4096),
     "maintain_drift": w.maintain_drift,
     "maintain_time": w.maintain_time,
-    "maintain_strong_reserve": w.maintained(BRANDS, "2/100", 20, 5),
+    "maintain_levels_s1": w.maintained(FACETS, "1/100", 5, 5, plan="levels"),
+    "maintain_levels_hashed_s2": w.maintained(FACETS, "2/100", 5, 5, plan="levels", pair_buckets=4096),
+    "maintain_strong_reserve": w.maintained(BRANDS, "2/100", 20, 5, plan="levels"),
     "maintain_never_reserve": w.maintained(BRANDS, "2/100", 20, 5, reserve="never"),
     "maintain_always_reserve": w.maintained(BRANDS, "2/100", 5, 20, reserve="always"),
-    "maintain_strong_insert": w.maintained(BRANDS, "2/100", 5, 20),
+    "maintain_strong_insert": w.maintained(BRANDS, "2/100", 5, 20, plan="levels"),
     "maintain_from_plus": w.maintained(BRANDS, "2/100", 5, 20, candidates_from_plus=True),
     "maintain_fused": w.maintained(FACETS, "2/100", 5, 5, fused_deltas=True),
     "maintain_basic": w.basic,
@@ -181,13 +184,13 @@ def _brand_itemsets(j: int, k: int, where: str | None = None) -> str:
 
 _OLD, _NEW = o.mined(FACETS, 1, 100, 7, o.in_old(5, 5), name="a"), o.mined(FACETS, 1, 100, 7, o.in_updated(5, 5), name="b")
 _BOTH = f"WITH {_OLD},\n{_NEW}"
-_RULES = f"{_BOTH},\n{o.rules('a', 6, 10, 'ra')},\n{o.rules('b', 6, 10, 'rb')}"
+_RA, _RB = o.rules("a", 6, 10, "ra"), o.rules("b", 6, 10, "rb")
 _CHANGED = "CASE WHEN {n} IS NULL THEN 'obsolete' WHEN {o} IS NULL THEN 'new' ELSE 'unchanged' END AS status"
-_DAY = "(SELECT min(tid % 100000) FROM (" + o.FACTS["user_day_events"] + "))"
-_WINDOW = o.itemsets("user_day_events", 5, 100, 5, f"tid % 100000 >= {_DAY} + 5 AND tid % 100000 < {_DAY} + 12")
+_DAY = "(SELECT max(tid % 100000) FROM (" + o.FACTS["user_day_events"] + "))"
+_WINDOW = o.itemsets("user_day_events", 5, 100, 5, f"tid % 100000 > {_DAY} - 7")
 _TIME = "(SELECT quantile_cont(epoch_us(o_orderdate), {q}) FROM orders)"
-_COUNTED = f"""WITH f AS (SELECT DISTINCT tid, item FROM ({o.FACTS[BRANDS]})), few AS (SELECT DISTINCT item FROM f ORDER BY item LIMIT 10),
-g AS (SELECT f.* FROM f JOIN few USING (item)) SELECT a.item || '|' || b.item AS itemset, CAST(count(*) AS BIGINT) AS sup FROM g a JOIN g b ON a.tid = b.tid AND a.item < b.item GROUP BY ALL"""
+_COUNTED = f"""WITH f AS (SELECT DISTINCT tid, item FROM ({o.FACTS[BRANDS]}))
+SELECT a.item || '|' || b.item AS itemset, CAST(count(*) AS BIGINT) AS sup FROM f a JOIN f b ON a.tid = b.tid AND a.item < b.item GROUP BY ALL"""
 _MODIFIED = f"""SELECT tid, CASE WHEN item = 'Brand#1' AND tid % 10 = 3 THEN 'Brand#2' ELSE item END AS item FROM ({o.FACTS[BRANDS]})"""
 
 SQL = {
@@ -200,6 +203,8 @@ SQL = {
     "maintain_facets_s3": o.itemsets(FACETS, 3, 100, 5, o.in_updated(5, 5)),
     "maintain_hashed_s1": o.itemsets(FACETS, 1, 100, 7, o.in_updated(5, 5)),
     "maintain_hashed_s2": o.itemsets(FACETS, 2, 100, 6, o.in_updated(5, 5)),
+    "maintain_levels_s1": o.itemsets(FACETS, 1, 100, 7, o.in_updated(5, 5)),
+    "maintain_levels_hashed_s2": o.itemsets(FACETS, 2, 100, 6, o.in_updated(5, 5)),
     "maintain_drift": f"WITH has AS (SELECT DISTINCT tid AS t FROM ({o.FACTS[FACETS]}) WHERE item = 'T:ECONOMY'), "
     + o.mined(FACETS, 1, 100, 7, "((tid % 120 < 100 AND NOT (tid % 120 < 20 AND tid IN (SELECT t FROM has))) OR (tid % 120 >= 100 AND tid NOT IN (SELECT t FROM has)))")
     + "\nSELECT k, itemset, sup FROM m_all",
@@ -233,10 +238,11 @@ SQL = {
     "delete_size_sweep": _points(w.DELETE_SIZES, 0),
     "insert_size_sweep": _points(w.INSERT_SIZES, 1),
     "exactness": "SELECT CAST(0 AS BIGINT) AS differences",
-    "rules_before": f"{_RULES}\nSELECT * FROM ra",
-    "rules_after": f"{_RULES}\nSELECT * FROM rb",
-    "rule_changes": f"{_RULES}\nSELECT body, head, coalesce(ra.sup, 0) AS old_sup, coalesce(rb.sup, 0) AS new_sup, {_CHANGED.format(n='rb.sup', o='ra.sup')} FROM ra FULL JOIN rb USING (body, head)",
-    "rule_measures": f"""{_RULES}
+    "rules_before": f"WITH {_OLD},\n{_RA}\nSELECT * FROM ra",
+    "rules_after": f"WITH {_NEW},\n{_RB}\nSELECT * FROM rb",
+    "rule_changes": f"{_BOTH},\n{_RA},\n{_RB}\nSELECT body, head, coalesce(ra.sup, 0) AS old_sup, coalesce(rb.sup, 0) AS new_sup, {_CHANGED.format(n='rb.sup', o='ra.sup')} FROM ra FULL JOIN rb USING (body, head)",
+    "rule_measures": f"""WITH {_NEW},
+{_RB}
 SELECT body, head, round(rb.sup / sup_body * n / h.sup, 6) AS lift, round(rb.sup / n - sup_body / n * h.sup / n, 6) AS leverage,
 CASE WHEN rb.sup = sup_body THEN NULL ELSE round((1 - h.sup / n) / (1 - rb.sup / sup_body), 6) END AS conviction FROM rb JOIN b_all h ON h.itemset = head, b_n""",
     "itemset_changes": f"{_BOTH}\nSELECT itemset, coalesce(a_all.sup, 0) AS old_sup, coalesce(b_all.sup, 0) AS new_sup, {_CHANGED.format(n='b_all.sup', o='a_all.sup')} FROM a_all FULL JOIN b_all USING (itemset)",
@@ -245,10 +251,10 @@ CASE WHEN o_orderkey % 11 = 0 THEN NULL WHEN o_orderkey % 7 = 0 THEN 'X|' || o_o
     "unchanged_part": f"""SELECT o_orderkey AS tid, CAST(count(DISTINCT item) AS INT) AS n_items FROM orders LEFT JOIN ({o.FACTS[BRANDS]}) ON tid = o_orderkey
 WHERE o_orderkey % 105 >= 5 AND o_orderkey % 105 < 100 GROUP BY o_orderkey""",
     **{f"count_{how}": _COUNTED for how in ("prefix", "division", "trie", "bitmap", "loop")},
-    "sql_rules_view": f"WITH {o.mined(BRANDS, 2, 100, 2, o.in_old(5, 5))}\nSELECT itemset, sup FROM m_all WHERE k = 2 AND sup >= ceil((SELECT n FROM m_n) * 22 / 1000)",
+    "sql_rules_view": f"WITH {o.mined(BRANDS, 2, 100, 2, o.in_old(5, 5))}\nSELECT itemset, sup FROM m_all WHERE k = 2 AND sup >= ceil((SELECT n FROM m_n) * 22 / 1000) AND list_contains(string_split(itemset, '|'), 'Brand#1')",
     "udf_itemset_key": "SELECT l_orderkey, string_agg(CAST(l_partkey AS VARCHAR), '|' ORDER BY l_partkey) AS itemset FROM (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem) GROUP BY l_orderkey",
     "udaf_support": "SELECT l_orderkey % 10 AS class, round(avg(n), 6) AS mean_size FROM (SELECT l_orderkey, count(DISTINCT l_partkey) AS n FROM lineitem GROUP BY 1) GROUP BY 1",
-    "udtf_subsets": "WITH f AS (SELECT DISTINCT l_orderkey, CAST(l_partkey AS INT) AS p FROM lineitem WHERE l_orderkey < 300) SELECT a.l_orderkey AS l_orderkey, a.p AS a, b.p AS b FROM f a JOIN f b ON a.l_orderkey = b.l_orderkey AND a.p < b.p",
+    "udtf_subsets": "WITH f AS (SELECT DISTINCT l_orderkey, CAST(l_partkey AS INT) AS p FROM lineitem) SELECT a.l_orderkey AS l_orderkey, a.p AS a, b.p AS b FROM f a JOIN f b ON a.l_orderkey = b.l_orderkey AND a.p < b.p",
     **relational.SQL,
 }
 

@@ -35,3 +35,8 @@ def pair_bucket(a: Column | str, b: Column | str, buckets: int) -> Column:
     """The hash table entry of a pair of codes: a fixed mix of the two that SQL elsewhere can repeat."""
     a, b = (F.col(c) if isinstance(c, str) else c for c in (a, b))
     return F.pmod(a.cast("long") * 92821 + b.cast("long") * 68917, F.lit(buckets)).cast("int")
+
+
+def pair_bucket_of(a: int, b: int, buckets: int) -> int:
+    """pair_bucket of two codes on the driver."""
+    return (a * 92821 + b * 68917) % buckets

@@ -261,7 +261,7 @@ def arr_pairs(spark, sf_dir):
     return p
 
 
-@query(f"""SELECT tid, CAST((1 << count(DISTINCT item)) - 2 AS BIGINT) AS n_subsets FROM {BRANDS} GROUP BY tid HAVING count(DISTINCT item) BETWEEN 2 AND 6""")
+@query(f"""SELECT tid, CAST((1 << count(DISTINCT item)) - 2 AS BIGINT) AS n_subsets FROM {BRANDS} GROUP BY tid""")
 def arr_subsets(spark, sf_dir):
     """Proper subsets of each basket: listed for two to six items, counted for one and for more."""
     from upkeep.functions.itemsets import proper_subsets

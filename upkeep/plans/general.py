@@ -18,6 +18,7 @@ from upkeep.operators import pruning as pr
 from upkeep.operators.buckets import bucket_counts, change_buckets, filter_pairs
 from upkeep.operators.candidates import extend_candidates, first_candidates, pairs_in, split_by_history
 from upkeep.operators.counting import count_support
+from upkeep.plans.ahead import TooMany, maintain_ahead
 from upkeep.plans.ledger import Ledger
 from upkeep.plans.scratch import may_extend
 from upkeep.plans.state import State
@@ -45,11 +46,23 @@ def kept_and_told(cands: DataFrame) -> tuple[DataFrame, dict[str, int], dict[str
     return cands, {p: found[p] for p in "PQR"}, {s: found[s] for s in STEPS if found[s]}
 
 
-def maintain(state: State, delta: Delta, reserve: str = "auto", bounds: bool = True, pair_buckets: int = 0, bucket_source: str = "state", how: str = "auto", k_max: int | None = None, candidates_from_plus: bool = False, fused_deltas: bool = False, method: str | None = None) -> tuple[State, Ledger]:
+def maintain(state: State, delta: Delta, reserve: str = "auto", bounds: bool = True, pair_buckets: int = 0, bucket_source: str = "state", how: str = "auto", k_max: int | None = None, candidates_from_plus: bool = False, fused_deltas: bool = False, method: str | None = None, plan: str = "auto") -> tuple[State, Ledger]:
     """The state after delta. bounds=False is the basic method; pair_buckets > 0 filters pairs by the hash table;
-    fused_deltas counts both deltas in one job, which saves a job a level and looks for more candidates in the inserted part."""
+    fused_deltas counts both deltas in one job, which saves a job a level and looks for more candidates in the inserted part.
+
+    plan: "levels" goes up in size, scan by scan, as the method is published; "ahead" counts for all sizes together and falls
+    back to levels where the sets are too many for the driver; "auto" is "ahead" unless an option asks for a step of the levels."""
+    if plan not in ("auto", "levels", "ahead"):
+        raise ValueError(f"no such plan: {plan}")
     ledger = Ledger(method or (("hashed " if pair_buckets else "") + ("maintainer" if bounds else "basic maintainer")))
+    plain = bounds and reserve == "auto" and how == "auto" and not candidates_from_plus and not fused_deltas and (not pair_buckets or bucket_source == "state" and state.n_buckets == pair_buckets)
+    cuts = pr.Cuts(state.support, state.n, delta.n_minus, delta.n_plus)
     with ledger.timed():
+        if plan != "levels" and plain and delta.n_minus + delta.n_plus and cuts.n_new and state.n >= delta.n_minus:
+            try:
+                return maintain_ahead(state, delta, cuts, pair_buckets, k_max, ledger), ledger
+            except TooMany:
+                pass
         return _maintain(state, delta, reserve if bounds else "never", bounds, pair_buckets, bucket_source, how, k_max, candidates_from_plus, fused_deltas, ledger), ledger
 
 

@@ -18,6 +18,8 @@ class Ledger:
     rows: list[tuple] = field(default_factory=list)
     pruned: list[tuple] = field(default_factory=list)
     memory: dict[str, int] = field(default_factory=dict)
+    #: How often a plan that counts for several levels at once has read the deltas and the unchanged part.
+    passes: dict[str, int] = field(default_factory=dict)
     seconds: float = 0.0
 
     def record(self, k: int, part: str, n_cands: int, n_rows: int, seconds: float = 0.0) -> None:

@@ -222,7 +222,7 @@ def prune_power_by_step(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = None
     for point in ((10, 5), (10, 8), (10, 10), (10, 12), (10, 20)):
         state, delta = start(spark, sf_dir, *BRANDS, *point)
-        _, ledger = maintain(state, delta)
+        _, ledger = maintain(state, delta, plan="levels")
         part = pruned_rows(spark, [ledger]).groupBy("step").agg(F.sum("n_gone").alias("n_gone")).select(F.lit(point[1]).alias("x"), "step", "n_gone")
         seen = spark.createDataFrame([(point[1], "counted_in_unchanged", ledger.total("unchanged"))], "x int, step string, n_gone long")
         part = part.unionByName(seen)
@@ -331,13 +331,13 @@ def mine_brute(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def counted_by(how: str) -> Callable[[SparkSession, str], DataFrame]:
-    """Counts of all pairs of the ten first brands, by one strategy."""
+    """Counts of all pairs of brands, by one strategy."""
 
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         from upkeep.operators.counting import count_support
 
         baskets, items = view(spark, sf_dir, BRANDS[0])
-        few = items.filter("code < 10").select("code")
+        few = items.select("code")
         pairs = keep(few.join(few.withColumnRenamed("code", "c2"), F.col("code") < F.col("c2")).select(F.array("code", "c2").alias("items")))
         return bk.labelled(count_support(baskets, pairs, 2, how), items).select("itemset", F.col("cnt").alias("sup"))
 
