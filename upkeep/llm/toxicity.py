@@ -14,11 +14,12 @@ text's features (log of its sum, its heaviest clause, its number of matches, mat
 curve.
 
 Learning uses labelled rows only, and of these at most SAMPLE (those with the smallest hashes of the id; exact copies
-of a text count once): the lexicon from half of them, the curve from the other half. Everything else covers all rows.
+of a text count once): the lexicon, LEXICON entries at most, from all of them, the curve from what the lexicon of each half finds
+in the other half. What an entry must show grows with the number of labelled texts (SURE). Everything else covers all rows.
 Language, source and id are never features.
 
 Defined cases: null and empty texts have no clause and get the score of a text without matches; texts of any length are
-read whole; equal texts get equal scores; without labelled rows of both kinds the lexicon is empty and every score is the
+read whole; equal texts get equal scores; without labelled rows of both kinds, or words that tell them apart, the lexicon is empty and every score is the
 share of toxic rows (0 without rows); an empty table gives an empty table; further columns are ignored.
 """
 
@@ -32,7 +33,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from upkeep.llm.bpe import Recent
@@ -40,14 +41,19 @@ from upkeep.llm.common import cut
 
 SAMPLE, LEXICON = 20_000, 5_000
 STEMS = (4, 5, 6, 7)
-LEAST_RATIO, LEAST_EVIDENCE, LEAST_DOCS = math.log(6), 20.0, 4
+LEAST_RATIO = math.log(6)
+#: An entry's log-likelihood ratio over the texts reaches SURE (chance brings that about once in a thousand million entries),
+#: or, where even a word that tells all toxic texts from all others wouldn't go far beyond it, ATTAINED of that word's ratio, and
+#: LEAST_SURE in any case (once in a hundred).
+SURE, ATTAINED, LEAST_SURE = 40.0, 0.2, 6.6
 NEAR, THREAT = 4, 3.0
 TARGET_RAISES, NEGATION_LOWERS, REPORT_LOWERS = 1.5, 0.3, 0.5
 
-TARGETS = frozenset("you your yours yourself u he him his she her hers they them their theirs we us our this that these those everyone everybody people".split())
-NEGATIONS = frozenset("not no never nor neither without isn aren wasn weren don doesn didn cannot nicht kein keine nie ne pas jamais nunca tampoco".split())
-REPORTS = frozenset("said says say saying told tells wrote writes claimed claims called calls quoted quotes reported reports according".split())
-THREATS = frozenset("kill kills killed killing murder hurt hurts destroy destroys attack attacks beat beats burn burns shoot shoots stab stabs hang".split())
+# Words of the four languages for persons, negation, reported speech and harm.
+TARGETS = frozenset("you your yours yourself u he him his she her hers they them their theirs we us our everyone everybody people du dich dir dein deine ihr euch er ihn sie ihnen wir uns alle tu te toi vous votre il elle ils elles lui nous tous usted ustedes vos tú él ella ellos ellas nosotros todos".split())
+NEGATIONS = frozenset("not no never nor neither without isn aren wasn weren don doesn didn cannot nicht kein keine nie niemals ohne ne pas jamais sans nunca tampoco sin ni".split())
+REPORTS = frozenset("said says say saying told tells wrote writes claimed claims called calls quoted quotes reported reports according sagte sagt sagen schrieb schreibt laut behauptet dit disait selon écrit affirme dijo dice según escribió afirma".split())
+THREATS = frozenset("kill kills killed killing murder hurt hurts destroy destroys attack attacks beat beats burn burns shoot shoots stab stabs hang töten tötet schlagen verprügeln erschießen tuer frapper brûler détruire matar mataré golpear quemar destruir".split())
 
 TOKEN = re.compile(r"[^\W\d_]+|[.!?;:\n]")
 ENDS = frozenset(".!?;:\n")
@@ -162,13 +168,27 @@ class Model:
     curve: tuple[float, ...]
 
 
-def learn(docs: DataFrame, labels: DataFrame, text: str = "text", key: str = "doc_id", label: str = "toxic") -> Model:
-    """Fit on labels (key, label) joined with docs. The caller leaves out the rows that must not be learned from."""
-    h = F.xxhash64(F.col(key))
-    sample = cut(labels.filter(F.col(label).isin(0, 1) & F.col(key).isNotNull()).select(F.col(key).alias("__key"), F.col(label).cast("int").alias("y")).orderBy(h, "y").limit(SAMPLE))
-    rows = docs.join(F.broadcast(sample), F.col(key) == F.col("__key")).select(F.coalesce(F.col(text), F.lit("")).alias("text"), "y")
-    rows = cut(rows.groupBy(F.sha2("text", 256).alias("print")).agg(F.first("text").alias("text"), F.max("y").alias("y")))
-    half = F.substring("print", 1, 1) < "8"
+def _most_certain(others: float, toxic: float) -> float:
+    """The log-likelihood ratio of a word that all toxic texts and no others have."""
+    n = others + toxic
+    return 2 * sum(x * math.log(n / x) for x in (others, toxic) if x)
+
+
+def _certainty(a: Column, b: Column, of_a: float, of_b: float) -> Column:
+    """Log-likelihood ratio of a word that a of of_a texts and b of of_b have, against its being as frequent in both."""
+    n, have = of_a + of_b, a + b
+
+    def term(x: Column, rows: float, column: Column) -> Column:
+        return F.when(x > 0, x * F.log(x * n / (rows * column))).otherwise(0.0)
+
+    return 2 * (term(a, of_a, have) + term(b, of_b, have) + term(of_a - a, of_a, n - have) + term(of_b - b, of_b, n - have))
+
+
+def _lexicon(rows: DataFrame) -> dict[str, float]:
+    """Entries that tell the toxic texts of rows (text, y) from the others, LEXICON at most."""
+    n = {r["y"]: float(r["n"]) for r in rows.groupBy("y").agg(F.count("*").alias("n")).collect()}
+    if len(n) < 2:
+        return {}
 
     def words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts: dict[str, list[int]] = {}
@@ -182,26 +202,39 @@ def learn(docs: DataFrame, labels: DataFrame, text: str = "text", key: str = "do
         names = ["word", "other", "toxic", "other_docs", "toxic_docs"]
         yield pa.RecordBatch.from_arrays([pa.array(list(counts), pa.string()), *(pa.array([c[i] for c in counts.values()], pa.int64()) for i in range(4))], names=names)
 
-    seen = rows.filter(half).select("text", "y").mapInArrow(words, "word string, other long, toxic long, other_docs long, toxic_docs long")
-    stems = [F.when(F.length("word") > n, F.concat(F.substring("word", 1, n), F.lit("*"))) for n in STEMS]
+    seen = rows.select("text", "y").mapInArrow(words, "word string, other long, toxic long, other_docs long, toxic_docs long")
+    stems = [F.when(F.length("word") > k, F.concat(F.substring("word", 1, k), F.lit("*"))) for k in STEMS]
     seen = seen.withColumn("entry", F.explode(F.array_compact(F.array("word", *stems))))
-    seen = cut(seen.groupBy("entry").agg(*(F.sum(c).alias(c) for c in ("other", "toxic", "other_docs", "toxic_docs"))))
+    # Several words of one text may share a stem; a text counts once at most.
+    sums = [F.sum("other").alias("other"), F.sum("toxic").alias("toxic"), F.least(F.sum("other_docs"), F.lit(n[0])).alias("other_docs"), F.least(F.sum("toxic_docs"), F.lit(n[1])).alias("toxic_docs")]
+    seen = cut(seen.groupBy("entry").agg(*sums))
     # Whole words only, for the totals.
-    total = seen.filter(~F.col("entry").endswith("*")).agg(F.sum("other"), F.sum("toxic")).first()
-    other, toxic = (float(x or 0) for x in total)
+    other, toxic = (float(x or 0) for x in seen.filter(~F.col("entry").endswith("*")).agg(F.sum("other"), F.sum("toxic")).first())
     if not other or not toxic:
-        share = rows.agg(F.avg("y")).first()[0]
-        share = min(max(share or 0.0, 1e-9), 1 - 1e-9)
-        return Model({}, (math.log(share / (1 - share)), 0.0, 0.0, 0.0, 0.0))
+        return {}
+    bar = max(LEAST_SURE, min(SURE, ATTAINED * _most_certain(n[0], n[1])))
     ratio = F.log((F.col("toxic") + 0.5) / toxic) - F.log((F.col("other") + 0.5) / other)
-    good = seen.filter(F.col("toxic_docs") >= LEAST_DOCS).withColumn("w", ratio).filter(F.col("w") >= LEAST_RATIO).withColumn("evidence", F.col("w") * F.col("toxic_docs"))
-    best = good.filter(F.col("evidence") >= LEAST_EVIDENCE).orderBy(F.desc("evidence"), "entry").limit(LEXICON).select("entry", "w").collect()
-    lexicon = {r["entry"]: r["w"] for r in best}
-    found = rows.filter(~half).select("text", "y").mapInArrow(_featured(lexicon, 1), "y int, f array<double>").collect()  # at most SAMPLE rows
-    y = np.array([r["y"] for r in found], float)
-    if not 0 < y.sum() < len(y):
-        return Model(lexicon, (-2.0, 1.0, 1.0, 0.0, 0.0))
-    return Model(lexicon, tuple(fit_curve(np.array([r["f"] for r in found]), y)))
+    told = seen.withColumn("w", ratio).filter(F.col("w") >= LEAST_RATIO).withColumn("evidence", _certainty(F.col("toxic_docs"), F.col("other_docs"), n[1], n[0]))
+    best = told.filter(F.col("evidence") >= bar).orderBy(F.desc("evidence"), "entry").limit(LEXICON).select("entry", "w").collect()
+    return {r["entry"]: r["w"] for r in best}
+
+
+def learn(docs: DataFrame, labels: DataFrame, text: str = "text", key: str = "doc_id", label: str = "toxic") -> Model:
+    """Fit on labels (key, label) joined with docs. The caller leaves out the rows that must not be learned from."""
+    h = F.xxhash64(F.col(key))
+    sample = cut(labels.filter(F.col(label).isin(0, 1) & F.col(key).isNotNull()).select(F.col(key).alias("__key"), F.col(label).cast("int").alias("y")).orderBy(h, "y").limit(SAMPLE))
+    rows = docs.join(F.broadcast(sample), F.col(key) == F.col("__key")).select(F.coalesce(F.col(text), F.lit("")).alias("text"), "y")
+    rows = cut(rows.groupBy(F.sha2("text", 256).alias("print")).agg(F.first("text").alias("text"), F.max("y").alias("y")))
+    halves = [rows.filter(F.substring("print", 1, 1) < "8"), rows.filter(F.substring("print", 1, 1) >= "8")]
+    found = []  # at most SAMPLE rows
+    for half, others in (halves, halves[::-1]):
+        found += half.select("text", "y").mapInArrow(_featured(_lexicon(others), 1), "y int, f array<double>").collect()
+    lexicon = _lexicon(rows)
+    y, x = np.array([r["y"] for r in found], float), np.array([r["f"] for r in found])
+    if not lexicon or not x.any():
+        share = min(max(y.mean() if len(y) else 0.0, 1e-9), 1 - 1e-9)
+        return Model(lexicon, (math.log(share / (1 - share)), 0.0, 0.0, 0.0, 0.0))
+    return Model(lexicon, tuple(fit_curve(x, y)))
 
 
 def _featured(lexicon: dict[str, float], others: int):
