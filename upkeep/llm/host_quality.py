@@ -12,7 +12,8 @@ first two limits at least).
 
 Defined cases: a null or blank text has no words and fails the base rule; a null host is a host of its own; repeated rows
 count each; texts of any length are measured whole (the windows of a text are compared by 64-bit hashes within the
-text); an empty table gives an empty table; other columns of the input don't matter, and ``judge`` keeps them.
+text); an empty table gives an empty table; other columns of the input don't matter; ``judge`` leaves them out and
+``keep_good`` keeps them, whatever their names, but for names that start with two underscores.
 """
 
 from __future__ import annotations
@@ -99,11 +100,11 @@ def judge(docs: DataFrame, text: str = "text", host: str = "source", keys: tuple
 
 
 def keep_good(docs: DataFrame, text: str = "text", host: str = "source") -> DataFrame:
-    """The rows of docs whose verdict is kept, with docs' columns. Texts aren't shuffled: rules are worked out in the
-    first pass for the hosts and again in the second, which joins the few numbers of each host."""
+    """The rows of docs whose verdict is kept, with docs' columns. Texts are measured once and not shuffled: rows are written
+    with their verdicts, of which the hosts' rates need two narrow columns."""
     r = rules()
-    first = measure(docs.select(host, text), text).select(F.col(host).alias("__host"), (r["base"] | r["minor"]).alias("__fails"))
-    hosts = cut(host_rates(first, "__host"))
-    flagged = measure(docs.withColumn("__host", F.col(host)), text).filter(~r["base"] & ~r["wide"])
-    joined = join_small(flagged.withColumn("__minor", r["minor"]).drop("__m"), hosts, ["__host"], "left")
-    return joined.filter(~F.col("__minor") | ~F.coalesce(F.col("host_strict"), F.lit(False))).select(*docs.columns)
+    flags = (F.col(host).alias("__host"), (r["base"] | r["wide"]).alias("__out"), r["minor"].alias("__minor"), (r["base"] | r["minor"]).alias("__fails"))
+    flagged = cut(measure(docs, text).select(*(F.col(f"`{c}`") for c in docs.columns), *flags))
+    hosts = cut(host_rates(flagged.select("__host", "__fails"), "__host").select("__host", F.col("host_strict").alias("__strict")))
+    joined = join_small(flagged.filter(~F.col("__out")), hosts, ["__host"], "left")
+    return joined.filter(~F.col("__minor") | ~F.coalesce(F.col("__strict"), F.lit(False))).select(*docs.columns)
