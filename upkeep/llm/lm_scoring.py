@@ -33,7 +33,8 @@ from pyspark.sql import functions as F
 from upkeep.llm.common import cut, n_words_of
 
 SMOOTH, PRIOR = 20.0, 0.1
-SCALE = 1_000_000
+#: Background texts are chosen by a hash of so many bits, so that any share of any corpus can be met.
+CHOICE_BITS = 60
 #: Not 0: the pair of two zeros has key 0 too.
 START = 0x5851F42D4C957F2D
 #: The target's keys are broadcast up to this many (some tens of MB); beyond, texts are shuffled to them.
@@ -48,7 +49,7 @@ HELD_PAIRS = 1 << 20
 
 
 def _kinds(text: str) -> np.ndarray:
-    words = text.lower().split()
+    words = text.lower().encode().split()
     return np.fromiter(chain((START,), map(xxhash.xxh3_64_intdigest, words), (START,)), np.uint64, len(words) + 2)
 
 
@@ -135,10 +136,10 @@ def matched_models(docs: DataFrame, target: DataFrame, text: str = "text", key:
     """(target model, background model): target has the keys of the target texts."""
     goal = cut(target.select(F.col(key).alias("__key")).filter("__key is not null").distinct().withColumn("__goal", F.lit(True)))
     goal = F.broadcast(goal) if goal.count() <= BROADCAST_KEYS else goal
-    marked = docs.select(F.col(key), F.col(text)).join(goal, F.col(key) == F.col("__key"), "left").select(F.coalesce(F.col(text), F.lit("")).alias("text"), F.coalesce(F.col("__goal"), F.lit(False)).alias("goal"), F.pmod(F.xxhash64(F.col(key), F.lit(5)), F.lit(SCALE)).alias("h"))
+    marked = docs.select(F.col(key), F.col(text)).join(goal, F.col(key) == F.col("__key"), "left").select(F.coalesce(F.col(text), F.lit("")).alias("text"), F.coalesce(F.col("__goal"), F.lit(False)).alias("goal"), F.shiftrightunsigned(F.xxhash64(F.col(key), F.lit(5)), 64 - CHOICE_BITS).alias("h"))
     sums = marked.withColumn("n", n_words_of(F.col("text"))).agg(F.sum(F.when(F.col("goal"), F.col("n"))).alias("t"), F.sum(F.when(~F.col("goal"), F.col("n"))).alias("b")).first()
     share = min(1.0, (sums["t"] or 0) / max(1, sums["b"] or 0))
-    counts = count_pairs(marked.filter(F.col("goal") | (F.col("h") < int(share * SCALE))).select("text", "goal"))
+    counts = count_pairs(marked.filter(F.col("goal") | (F.col("h") < int(share * 2**CHOICE_BITS))).select("text", "goal"))
     return Model(counts, "t"), Model(counts, "b")
 
 
