@@ -107,6 +107,17 @@ def test_mix(docs, empty):
     for s in sizes:
         taken = sum(r["copies"] * r["size"] for i, r in got.items() if ("a", "b", None)[i % 3] == s)
         assert abs(taken - target[s]) <= max(len(words(t)) for t in TEXTS)
+    # Repeated and null ids, and columns that the operators name themselves.
+    own = ("size long, copies long, source_size long, target double, host long, host_strict boolean, host_rate double, host_docs long, host_failed long, kept boolean, base_failed boolean, "
+        "component_id long, n_shingles long, digest string, item long, comp long, doc long, line long, near boolean, gone boolean, n long, w long, h long, a long, b long")
+    few = [(1, "a b c d", "x"), (2, "a b", "x"), (2, "c d e f g", "x"), (None, "q", "y"), (None, "q r s t u v w", "y"), (5, LONG, None)]
+    clash = docs.sparkSession.createDataFrame([(*r, *([None] * (own.count(",") + 1))) for r in few], f"doc_id long, text string, source string, {own}")
+    planned = sorted((str(r["doc_id"]), r["size"], r["copies"]) for r in mixing.plan_mix(clash).collect())
+    taken = mixing.take_mix(clash)
+    assert taken.columns == clash.columns and collections.Counter((str(r["doc_id"]), len(words(r["text"]))) for r in taken.collect()) == collections.Counter({(i, n): c for i, n, c in planned if c})
+    for stage in (host_quality.keep_good, line_dedup.drop_lines, setsketch.drop_near_duplicates):
+        out = stage(clash)
+        assert out.columns == clash.columns and out.count() <= 6, stage
     assert mixing.take_mix(docs).count() == sum(r["copies"] if r["size"] else 1 for r in got.values())
     assert not mixing.plan_mix(empty).count()
 
@@ -214,10 +225,48 @@ def test_toxicity_grammar(spark, docs, empty):
     assert {"oaf", "dolt"} <= set(model.lexicon) and "calm" not in model.lexicon
     got = rows(toxicity.score(docs.unionByName(train.select("doc_id", "text"), allowMissingColumns=True), model))
     assert all(got[1000 + i]["predicted"] == i % 2 for i in range(80)) and all(0 <= r["score"] <= 1 for r in got.values()) and got[0]["score"] == got[1]["score"]
+    # Fewer labels still teach; a text of both kinds of words goes by its clauses.
+    few = toxicity.learn(train.select("doc_id", "text"), train.filter("doc_id < 1040").select("doc_id", "toxic"))
+    assert {"oaf", "dolt"} <= set(few.lexicon)
     none = toxicity.learn(docs, train.limit(0).select("doc_id", "toxic"))
     assert not none.lexicon and not toxicity.score(empty, model).count()
 
 
+def plain_clause(words, lexicon):
+    """A clause's weight by looking back and forth from each match, without machines."""
+    weight = lambda w: max([lexicon.get(w, 0.0), *(lexicon.get(w[:k] + "*", 0.0) for k in toxicity.STEMS if len(w) > k)])
+    is_ = lambda w, group: not weight(w) and w in group
+    total = 0.0
+    last_target_for_wait = None
+    for i, w in enumerate(words):
+        denied = any(is_(x, toxicity.NEGATIONS) for x in words[max(0, i - toxicity.NEAR) : i])
+        aimed, said = any(is_(x, toxicity.TARGETS) for x in words[:i]), any(is_(x, toxicity.REPORTS) for x in words[:i])
+        factor = (toxicity.NEGATION_LOWERS if denied else 1.0) * (toxicity.REPORT_LOWERS if said else 1.0)
+        if weight(w):
+            total += weight(w) * factor * (toxicity.TARGET_RAISES if aimed else 1.0)
+        elif is_(w, toxicity.THREATS):
+            if aimed:
+                total += toxicity.THREAT * factor
+            elif last_target_for_wait is None and any(is_(x, toxicity.TARGETS) for x in words[i + 1 :]):
+                total += toxicity.THREAT
+                last_target_for_wait = i
+    return total
+
+
+def test_toxicity_grammar_against_a_plain_one():
+    import random
+
+    lexicon, r = {"oaf": 4.0, "vile*": 3.0}, random.Random(4)
+    some = ["oaf", "vileness", "you", "him", "not", "never", "said", "kill", "burn", "a", "calm", "day", "and"]
+    reader = toxicity.Reader(lexicon)
+    for _ in range(400):
+        words_ = [r.choice(some) for _ in range(r.randint(1, 12))]
+        assert abs(reader.features(" ".join(words_))[0] - math.log1p(plain_clause(words_, lexicon))) < 1e-9, words_
+    for group in ("TARGETS", "NEGATIONS", "REPORTS"):  # each part changes scores
+        word = {"TARGETS": "you", "NEGATIONS": "not", "REPORTS": "said"}[group]
+        assert reader.features(f"{word} an oaf")[0] != reader.features("what an oaf")[0], group
+
+
 def test_lm_scores(spark, docs, empty):
     target = spark.createDataFrame([(i,) for i in (4, 5, 6, 7)], "doc_id long")
     models = lm_scoring.matched_models(docs, target)

@@ -40,7 +40,7 @@ FROM y JOIN e ON y.source IS NOT DISTINCT FROM e.source"""
 
 LINE_DEDUP = rf"""WITH d AS (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents),
 a AS (SELECT doc_id, i - 1 AS line, regexp_extract_all(ls[i], '{WORD}+') AS w FROM d, unnest(range(1, len(ls) + 1)) r(i)),
-b AS (SELECT doc_id, line, w, array_to_string(w, ' ') AS k, row_number() OVER (PARTITION BY w ORDER BY doc_id, line) AS seen FROM a WHERE len(w) >= 5),
+b AS (SELECT doc_id, line, w, array_to_string(w, ' ') AS k, row_number() OVER (PARTITION BY w ORDER BY doc_id, line) AS seen FROM a WHERE len(w) >= 1),
 f AS (SELECT doc_id, line, k, w FROM b WHERE seen = 1 AND len(w) >= 8),
 v AS (SELECT doc_id, line, i, array_to_string(w[1:i - 1] || w[i + 1:], ' ') AS v FROM f, unnest(range(1, len(w) + 1)) r(i)),
 near AS (SELECT x.doc_id, x.line FROM v x JOIN v y ON x.v = y.v AND x.i = y.i AND (y.doc_id, y.line) < (x.doc_id, x.line)
