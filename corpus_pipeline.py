@@ -15,22 +15,32 @@ from upkeep.llm.common import cut, table
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with a verdict to stay. A null or blank text has no words and goes; a null source is a host of its own; equal
+    rows share their verdict; an empty table stays empty; all columns stay."""
     return host_quality.keep_good(docs)
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without lines that repeat an earlier one. A document of such lines only goes; null and blank texts stay as they
+    are; rows with one id count as one document, so they lose the same lines; an empty table stays empty."""
     return line_dedup.drop_lines(docs)
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document, that with the smallest id, of each group linked at 80 percent of five-word shingles. Texts without words are
+    linked with nothing and stay; rows with one id stay or go together, null ids stay; an empty table stays empty."""
     return setsketch.drop_near_duplicates(docs, words=5, percent=80)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows as often as their source's target asks for. Texts without words stay once; a null source is a source; rows with one
+    id are taken equally often, each by itself; an empty table stays empty."""
     return mixing.take_mix(docs)
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """A row of identifiers and decoded text for every row. Null texts count as empty and have no identifiers; texts of any length
+    are encoded whole; an empty table stays empty."""
     return bpe_codec.encode(docs, _tokenizer_assets.path("word_bpe_49k.json"), keep=("doc_id", "lang", "source"))
 
 
