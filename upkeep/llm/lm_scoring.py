@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from upkeep.llm.common import cut, n_words_of
+from upkeep.llm.common import cut
 
 SMOOTH, PRIOR = 20.0, 0.1
 #: Background texts are chosen by a hash of so many bits, so that any share of any corpus can be met.
@@ -43,7 +43,7 @@ SLICE_ROWS = 256
 #: Most frequent keys whose shares are broadcast (16 bytes each); all others are joined.
 HEAD_KEYS = 1 << 14
 #: Texts meet the other keys in 2**TURN_BITS turns, by the keys' first bits, so that a turn's rows are few on disk.
-TURN_BITS = 2
+TURN_BITS = 1
 #: A task's pairs are summed and handed on when it holds so many.
 HELD_PAIRS = 1 << 20
 
@@ -59,6 +59,14 @@ def _pairs(kinds: np.ndarray) -> np.ndarray:
     return mixed ^ (mixed >> np.uint64(32))
 
 
+def _word_sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(t, b): numbers of words of target and other texts of (text, goal)."""
+    for batch in batches:
+        n = np.array([len(t.lower().encode().split()) for t in batch.column(0).to_pylist()], np.int64)
+        goal = np.array(batch.column(1).to_pylist(), bool)
+        yield pa.RecordBatch.from_arrays([pa.array([int(n[goal].sum())], pa.int64()), pa.array([int(n[~goal].sum())], pa.int64())], names=["t", "b"])
+
+
 @dataclass(frozen=True)
 class Counts:
     """pairs (key, last, t, b) and words (key, t, b) of target and background texts, written tables; last is a pair's second word."""
@@ -137,7 +145,7 @@ def matched_models(docs: DataFrame, target: DataFrame, text: str = "text", key:
     goal = cut(target.select(F.col(key).alias("__key")).filter("__key is not null").distinct().withColumn("__goal", F.lit(True)))
     goal = F.broadcast(goal) if goal.count() <= BROADCAST_KEYS else goal
     marked = docs.select(F.col(key), F.col(text)).join(goal, F.col(key) == F.col("__key"), "left").select(F.coalesce(F.col(text), F.lit("")).alias("text"), F.coalesce(F.col("__goal"), F.lit(False)).alias("goal"), F.shiftrightunsigned(F.xxhash64(F.col(key), F.lit(5)), 64 - CHOICE_BITS).alias("h"))
-    sums = marked.withColumn("n", n_words_of(F.col("text"))).agg(F.sum(F.when(F.col("goal"), F.col("n"))).alias("t"), F.sum(F.when(~F.col("goal"), F.col("n"))).alias("b")).first()
+    sums = marked.select("text", "goal").mapInArrow(_word_sums, "t long, b long").agg(F.sum("t").alias("t"), F.sum("b").alias("b")).first()
     share = min(1.0, (sums["t"] or 0) / max(1, sums["b"] or 0))
     counts = count_pairs(marked.filter(F.col("goal") | (F.col("h") < int(share * 2**CHOICE_BITS))).select("text", "goal"))
     return Model(counts, "t"), Model(counts, "b")
