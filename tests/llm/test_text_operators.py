@@ -85,6 +85,28 @@ def test_quality_measures(docs, empty):
     assert host_quality.keep_good(docs).columns == docs.columns and not host_quality.judge(empty).count()
 
 
+def test_pivot_index_in_dense_groups(spark):
+    """Thousands of links, many of them near the threshold, and a group that holds a third of all vectors."""
+    import numpy as np
+
+    from upkeep.llm.pivot_index import _retrieved, near_vectors
+
+    rng = np.random.default_rng(8)
+    base = rng.normal(size=(200, 32))
+    x = np.concatenate([base, base[0] + rng.normal(scale=0.21, size=(400, 32)), base[rng.integers(1, 60, 600)] + rng.normal(scale=0.2, size=(600, 32))])
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    close = u @ u.T >= 0.95
+    np.fill_diagonal(close, False)
+    got = rows(near_vectors(df), "vec_id")
+    assert close.sum() > 20_000 and ((u @ u.T)[close] < 0.96).mean() > 0.05
+    assert sum(r["n_links"] for r in got.values()) >= 0.9 * close.sum() and all(got[i]["n_links"] <= close[i].sum() for i in got)
+    # Retrieval goes by counts of shared pivots alone, each pair in one list.
+    p = np.array([[1, 2, 3], [2, 3, 4], [4, 5, 6], [3, 2, 9]])
+    lists = {q: {(i, j) for i, j in zip(*(z.tolist() for z in _retrieved(p, p, q, 2))) if i < j} for q in (2, 3, 4)}
+    assert lists == {2: {(0, 1), (0, 3), (1, 3)}, 3: set(), 4: set()}
+
+
 def test_mix(docs, empty):
     got = rows(mixing.plan_mix(docs))
     sizes = collections.Counter()

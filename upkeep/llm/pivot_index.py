@@ -1,9 +1,9 @@
 """Embedding near-duplicates through a pivot-permutation index.
 
 A vector is described by the order of its NEAREST closest reference points (pivots). Inverted lists hold, for each pivot, the
-vectors that have it among theirs; two vectors are compared if they share SHARED pivots at least, and linked if their
-cosine in double precision is ``least`` or more. The pivots are a sample of the vectors: those with the smallest hashes,
-PIVOTS_PER_ROOT times the square root of the number of vectors and MOST_PIVOTS at most. All vectors are indexed, and every
+vectors that have it among theirs; two vectors are retrieved if the lists count SHARED pivots or more in common, and only then
+verified: linked if their cosine in double precision is ``least`` or more. The pivots are a sample of the vectors: those with the smallest hashes that
+aren't linked to one another, PIVOTS_PER_ROOT times the square root of the number of vectors and MOST_PIVOTS at most. All vectors are indexed, and every
 two that share pivots are compared: within a list in blocks of BLOCK vectors, each pair of blocks by itself, so no task
 holds a long list. A pair that shares several pivots is counted in the list of the smallest of them. What leaves a block
 is a number of links and one edge for each vector, never the pairs.
@@ -27,9 +27,13 @@ from pyspark.sql import functions as F
 from upkeep.llm.common import cut
 from upkeep.llm.components import components
 
-NEAREST, SHARED = 8, 1
+NEAREST, SHARED = 8, 3
 PIVOTS_PER_ROOT, MOST_PIVOTS = 4, 4096
 BLOCK = 1500
+#: So many retrieved pairs are verified at once.
+PAIRS = 50_000
+#: Pivots are chosen from a sample this many times as large.
+POOL = 3
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
@@ -44,6 +48,33 @@ def _unit(x: np.ndarray) -> np.ndarray:
     return x / np.sqrt((x * x).sum(axis=1, keepdims=True))
 
 
+def _apart(x: np.ndarray, least: float, wanted: int) -> np.ndarray:
+    """The first rows of x, ``wanted`` at most, no two of which would be linked: a dense group gets one pivot, so that its members
+    agree on which pivots are near."""
+    kept: list[int] = []
+    for i in range(len(x)):
+        if not kept or (x[kept] @ x[i]).max() < least:
+            kept.append(i)
+            if len(kept) == wanted:
+                break
+    return x[kept]
+
+
+def _retrieved(pa_: np.ndarray, pb: np.ndarray, pivot: int, shared: int) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs (row of pa_, row of pb) with ``shared`` pivots or more in common, the smallest of them ``pivot``; no vector is read.
+
+    Pivots become columns in ascending order; of a pair in this list, those before ``pivot`` must not be shared."""
+    names, at = np.unique(np.concatenate([pa_.ravel(), pb.ravel()]), return_inverse=True)
+    rows = np.zeros((len(pa_) + len(pb), len(names)), np.float32)
+    rows[np.repeat(np.arange(len(rows)), pa_.shape[1]), at] = 1
+    a, b = rows[: len(pa_)], rows[len(pa_) :]
+    own = int(np.searchsorted(names, pivot))
+    found = a @ b.T >= shared
+    if own:
+        found &= a[:, :own] @ b[:, :own].T == 0
+    return np.nonzero(found)
+
+
 def _links(left: pa.Table, right: pa.Table | None, pivot: int, least: float, shared: int) -> pa.Table:
     """(rep, links, low): for one list, links within left, or between left and right."""
     a = left.column("rep").to_numpy()
@@ -52,15 +83,13 @@ def _links(left: pa.Table, right: pa.Table | None, pivot: int, least: float, sha
     xb, pb = (xa, pa_) if right is None else (_unit(_matrix(right.column("v"))), _matrix(right.column("pivots")).astype(np.int64))
     na = left.column("n").to_numpy()
     nb = na if right is None else right.column("n").to_numpy()
-    i, j = np.nonzero(xa @ xb.T >= least)
+    i, j = _retrieved(pa_, pb, pivot, shared)
     if right is None:
         i, j = i[i < j], j[i < j]
     keep = np.zeros(len(i), bool)
-    for k in range(0, len(i), 50_000):
-        s = slice(k, k + 50_000)
-        same = pa_[i[s]][:, :, None] == pb[j[s]][:, None, :]
-        common = np.where(same.any(2), pa_[i[s]], np.iinfo(np.int64).max).min(1)
-        keep[s] = (same.sum((1, 2)) >= shared) & (common == pivot)
+    for k in range(0, len(i), PAIRS):
+        s = slice(k, k + PAIRS)
+        keep[s] = np.einsum("ij,ij->i", xa[i[s]], xb[j[s]]) >= least
     i, j = i[keep], j[keep]
     ids = np.concatenate([a, b]) if right is not None else a
     jj = j + (len(a) if right is not None else 0)
@@ -87,14 +116,15 @@ def near_vectors(vectors: DataFrame, least: float = 0.95, key: str = "vec_id", v
     usable = F.coalesce(F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) != math.inf)) & F.exists(v, lambda x: x != 0), F.lit(False))
     rows = vectors.select(F.col(key).cast("long").alias("id"), F.when(usable, v).alias("v"))
     classes = cut(rows.filter("v is not null").groupBy("v").agg(F.min("id").alias("rep"), F.count("*").alias("n")))
-    pivots_for = {}
-    parts = []
+    pivots_for, parts, asked = {}, [], []
     sizes = {r["d"]: r["c"] for r in classes.groupBy(F.size("v").alias("d")).agg(F.count("*").alias("c")).collect()}
     for d, c in sizes.items():
         wanted = min(MOST_PIVOTS, max(NEAREST, math.ceil(PIVOTS_PER_ROOT * math.sqrt(c))))
         own = classes.filter(F.size("v") == d)
-        found = own.orderBy(F.xxhash64("rep"), "rep").limit(wanted).select("v").collect()
-        pivots_for[d] = spark.sparkContext.broadcast(_unit(np.array([r["v"] for r in found])))
+        found = own.orderBy(F.xxhash64("rep"), "rep").limit(POOL * wanted).select("v").collect()
+        chosen = _apart(_unit(np.array([r["v"] for r in found])), least, wanted)
+        pivots_for[d] = spark.sparkContext.broadcast(chosen)
+        asked.append(min(shared, len(chosen)))
         parts.append(_listed(own, pivots_for[d], len(pivots_for) - 1))
     if not parts:
         return vectors.select(key, F.lit(0).cast("long").alias("n_links"), F.col(key).cast("long").alias("component_id"), F.lit(True).alias("kept"))
@@ -110,14 +140,14 @@ def near_vectors(vectors: DataFrame, least: float = 0.95, key: str = "vec_id", v
     x = x.withColumn("i", F.least("own", "other")).withColumn("j", F.greatest("own", "other"))
 
     def compare(key_, table):
-        _, pivot, i, j = (k.as_py() for k in key_)
+        space, pivot, i, j = (k.as_py() for k in key_)
         if i == j:
-            return _links(table, None, pivot, least, shared)
+            return _links(table, None, pivot, least, asked[space])
         own = table.column("own").to_numpy()
         left, right = table.filter(pa.array(own == i)), table.filter(pa.array(own == j))
         if not len(left) or not len(right):
             return pa.table({"rep": pa.array([], pa.int64()), "links": pa.array([], pa.int64()), "low": pa.array([], pa.int64())})
-        return _links(left, right, pivot, least, shared)
+        return _links(left, right, pivot, least, asked[space])
 
     found = cut(x.select("space", "pivot", "i", "j", "own", "rep", "n", "v", "pivots").groupBy("space", "pivot", "i", "j").applyInArrow(compare, "rep long, links long, low long"))
     linked = found.groupBy("rep").agg(F.sum("links").alias("links"))
