@@ -139,6 +139,10 @@ QUERIES = {
     "mine_fp": w.mine_fp,
     "mine_brute": w.mine_brute,
     "four_methods_s2": w.four_methods(FACETS, "2/100", 5, 5),
+    "four_methods_s1": w.four_methods(FACETS, "1/100", 5, 5),
+    "four_methods_s1_5": w.four_methods(FACETS, "15/1000", 5, 5),
+    "four_methods_s2_5": w.four_methods(FACETS, "25/1000", 5, 5),
+    "four_methods_s3": w.four_methods(FACETS, "3/100", 5, 5),
     "four_methods_brands": w.four_methods(BRANDS, "2/100", 20, 20),
     "update_size_sweep": w.sweep(w.UPDATE_SIZES, 0),
     "delete_size_sweep": w.sweep(w.DELETE_SIZES, 0),
@@ -146,10 +150,18 @@ QUERIES = {
     "candidates_per_level": w.candidates_per_level,
     "candidate_totals": w.candidate_totals,
     "scans_per_part": w.scans_per_part,
-    "update_size_costs": w.update_size_costs,
+    "update_size_costs": w.size_costs(w.UPDATE_SIZES, 0),
+    "delete_size_costs": w.size_costs(w.DELETE_SIZES, 0),
+    "insert_size_costs": w.size_costs(w.INSERT_SIZES, 1),
     "update_break_even": w.update_break_even,
+    "update_size_seconds": w.size_seconds(w.UPDATE_SIZES, 0),
+    "update_break_even_seconds": w.update_break_even_seconds,
     "prune_power_by_step": w.prune_power_by_step,
     "scale_up": w.scale_up,
+    "scale_up_seconds": w.scale_up_seconds,
+    "four_methods_quest_s1": w.four_methods_quest("1/100"),
+    "four_methods_quest_s2": w.four_methods_quest("2/100"),
+    "four_methods_quest_s3": w.four_methods_quest("3/100"),
     "scale_up_fit": w.scale_up_fit,
     "quest_profile": w.quest_profile,
     "exactness": w.exactness,
@@ -173,15 +185,34 @@ def _points(points: list[tuple[int, int]], which: int) -> str:
     return o.totals(BRANDS, 2, 100, 3, {str(p[which]): o.in_updated(*p) for p in points}, "x")
 
 
-def _methods(view: str, num: int, depth: int, j: int, k: int) -> str:
+def _methods(view: str, num: int, depth: int, j: int, k: int, den: int = 100) -> str:
     names = ", ".join(f"('{m}')" for m in w.METHODS)
-    return f"WITH {o.mined(view, num, 100, depth, o.in_updated(j, k))}\nSELECT method, count(*)::BIGINT AS n_itemsets, sum(sup)::BIGINT AS total_sup FROM m_all, (VALUES {names}) t(method) GROUP BY method"
+    return f"WITH {o.mined(view, num, den, depth, o.in_updated(j, k))}\nSELECT method, count(*)::BIGINT AS n_itemsets, sum(sup)::BIGINT AS total_sup FROM m_all, (VALUES {names}) t(method) GROUP BY method"
 
 
 def _brand_itemsets(j: int, k: int, where: str | None = None) -> str:
     return o.itemsets(BRANDS, 2, 100, 3, where or o.in_updated(j, k))
 
 
+def _size_costs(points: list[tuple[int, int]], which: int) -> str:
+    ctes = ",\n".join(f"{o.candidates(BRANDS, 2, 100, 3, *p, reserve=True, name=f'c{i}')},\n{o.costs(f'c{i}', f't{i}')}" for i, p in enumerate(points))
+    rows = " UNION ALL ".join(f"SELECT CAST({p[which]} AS INT) AS x, * FROM t{i}" for i, p in enumerate(points))
+    return f"""WITH {ctes}, curve AS (SELECT x, method, CAST(sum(n_cands) FILTER (part IN ('unchanged', 'updated')) AS BIGINT) AS candidates, CAST(sum(n_cands * n_rows) AS BIGINT) AS cost FROM ({rows}) GROUP BY x, method)"""
+
+
+def _prunes(points: tuple[tuple[int, int], ...]) -> str:
+    ctes = ",\n".join(o.candidates(BRANDS, 2, 100, 3, *p, reserve=True, name=f"c{i}") for i, p in enumerate(points))
+    rows = " UNION ALL ".join(
+        f"SELECT CAST({p[1]} AS INT) AS x, gone AS step FROM c{i}_all WHERE gone IS NOT NULL UNION ALL SELECT {p[1]}, 'to_reserve' FROM c{i}_all WHERE part = 'R'" for i, p in enumerate(points)
+    )
+    counted = " UNION ALL ".join(f"SELECT CAST({p[1]} AS INT), 'counted_in_unchanged', CAST(count(*) FILTER (gone IS NULL AND part <> 'P') AS BIGINT) FROM c{i}_all" for i, p in enumerate(points))
+    return f"WITH {ctes}\nSELECT x, step, CAST(count(*) AS BIGINT) AS n_gone FROM ({rows}) GROUP BY x, step UNION ALL {counted}"
+
+
+_LEDGERS = f"WITH {o.candidates(FACETS, 2, 100, 6, 5, 5, reserve=False)},\n{o.costs('c', 't')}"
+_PER_METHOD = ", ".join(f"CAST(coalesce(sum(n_cands) FILTER (method = '{m}'), 0) AS BIGINT) AS {m.replace(' ', '_').replace('-', '_')}" for m in w.METHODS)
+_TOTAL = "max(total) FILTER (method = '{}') OVER ()"
+_EVEN = " UNION ALL ".join(f"SELECT '{a}' AS ours, '{b}' AS theirs, min(a.x) FILTER (a.cost >= b.cost) AS break_even FROM curve a JOIN curve b ON a.x = b.x AND a.method = '{a}' AND b.method = '{b}'" for a, b in w.PAIRS)
 _OLD, _NEW = o.mined(FACETS, 1, 100, 7, o.in_old(5, 5), name="a"), o.mined(FACETS, 1, 100, 7, o.in_updated(5, 5), name="b")
 _BOTH = f"WITH {_OLD},\n{_NEW}"
 _RA, _RB = o.rules("a", 6, 10, "ra"), o.rules("b", 6, 10, "rb")
@@ -237,7 +268,23 @@ SQL = {
     "update_size_sweep": _points(w.UPDATE_SIZES, 0),
     "delete_size_sweep": _points(w.DELETE_SIZES, 0),
     "insert_size_sweep": _points(w.INSERT_SIZES, 1),
-    "exactness": "SELECT CAST(0 AS BIGINT) AS differences",
+    "exactness": f"WITH {o.mined(BRANDS, 2, 100, 3, o.in_updated(20, 5))}\nSELECT plan, count(*)::BIGINT AS n_itemsets, sum(sup)::BIGINT AS total_sup, CAST(0 AS BIGINT) AS differences FROM m_all, (VALUES ('levels'), ('ahead')) t(plan) GROUP BY plan",
+    "candidates_per_level": f"{_LEDGERS}\nSELECT CAST(k AS INT) AS k, {_PER_METHOD} FROM t WHERE part IN ('unchanged', 'updated') GROUP BY k",
+    "candidate_totals": f"""{_LEDGERS}, s AS (SELECT method, CAST(sum(n_cands) AS BIGINT) AS total FROM t WHERE part IN ('unchanged', 'updated') GROUP BY method)
+SELECT method, total, total / {_TOTAL.format("level-wise")} AS ratio_to_level_wise, 1 - total / {_TOTAL.format("level-wise")} AS reduction_from_level_wise,
+total / {_TOTAL.format("hashed level-wise")} AS ratio_to_hashed_level_wise, 1 - total / {_TOTAL.format("hashed level-wise")} AS reduction_from_hashed_level_wise FROM s""",
+    "scans_per_part": f"{_LEDGERS}\nSELECT method, part, CAST(count(*) FILTER (n_cands > 0) AS BIGINT) AS scans, CAST(sum(CASE WHEN n_cands > 0 THEN n_rows ELSE 0 END) AS BIGINT) AS rows_scanned, CAST(sum(n_cands * n_rows) AS BIGINT) AS cost FROM t GROUP BY method, part",
+    "update_size_costs": f"{_size_costs(w.UPDATE_SIZES, 0)}\nSELECT * FROM curve",
+    "delete_size_costs": f"{_size_costs(w.DELETE_SIZES, 0)}\nSELECT * FROM curve",
+    "insert_size_costs": f"{_size_costs(w.INSERT_SIZES, 1)}\nSELECT * FROM curve",
+    "update_break_even": f"{_size_costs(w.UPDATE_SIZES, 0)}\n{_EVEN}",
+    "prune_power_by_step": _prunes(w.PRUNE_POINTS),
+    "scale_up": "WITH " + ",\n".join(o.mined(BRANDS, 2, 100, 3, f"{o.in_updated(10, 10)} AND (tid // 110) % 4 < {q}", name=f"m{q}") for q in w.SHARES) + "\n"
+    + " UNION ALL ".join(f"SELECT CAST({q} AS INT) AS share, method, count(*)::BIGINT AS n_itemsets, sum(sup)::BIGINT AS total_sup FROM m{q}_all, (VALUES {', '.join(chr(40) + repr(m) + chr(41) for m in w.METHODS)}) t(method) GROUP BY method" for q in w.SHARES),
+    "four_methods_s1": _methods(FACETS, 1, 7, 5, 5),
+    "four_methods_s1_5": _methods(FACETS, 15, 6, 5, 5, 1000),
+    "four_methods_s2_5": _methods(FACETS, 25, 6, 5, 5, 1000),
+    "four_methods_s3": _methods(FACETS, 3, 5, 5, 5),
     "rules_before": f"WITH {_OLD},\n{_RA}\nSELECT * FROM ra",
     "rules_after": f"WITH {_NEW},\n{_RB}\nSELECT * FROM rb",
     "rule_changes": f"{_BOTH},\n{_RA},\n{_RB}\nSELECT body, head, coalesce(ra.sup, 0) AS old_sup, coalesce(rb.sup, 0) AS new_sup, {_CHANGED.format(n='rb.sup', o='ra.sup')} FROM ra FULL JOIN rb USING (body, head)",

@@ -74,3 +74,74 @@ def rules(name: str, num: int, den: int, out: str) -> str:
     array_to_string([items[x] FOR x IN range(1, len(items) + 1) IF (mask >> (x - 1)) & 1 = 0], '|') AS head FROM {out}_m),
 {out} AS (SELECT s.body, s.head, s.sup, b.sup AS sup_body, round(s.sup / b.sup, 6) AS confidence FROM {out}_s s
     JOIN {name}_all b ON s.body = b.itemset WHERE s.sup * {den} >= b.sup * {num})"""
+
+
+def candidates(view: str, num: int, den: int, depth: int, j: int, k: int, reserve: bool, buckets: int = 4096, name: str = "c", facts: str | None = None, tids: str | None = None) -> str:
+    """CTEs that end in {name}_all(k, part, gone, hit): every candidate of every level of an update by a residue split, its part,
+    the prune that removes it and whether the hash table lets it pass. All counts are taken from the baskets: in the
+    deleted, the unchanged and the inserted part. {name}_n has the parts' sizes."""
+    c, m = name, 100 + k
+    facts = facts or FACTS[view]
+    tids = tids or TIDS.get(view) or f"SELECT DISTINCT tid FROM ({facts})"
+    flags = f"(tid % {m} < {j})::INT AS mi, (tid % {m} >= {j} AND tid % {m} < 100)::INT AS ke, (tid % {m} >= 100)::INT AS pl"
+    out = [
+        f"{c}_n AS (SELECT sum(mi) AS n_minus, sum(ke) AS n_kept, sum(pl) AS n_plus, sum(mi + ke) AS n_old, sum(ke + pl) AS n_new, sum(pl) - sum(mi) AS g FROM (SELECT {flags} FROM ({tids})))",
+        f"{c}_f AS (SELECT DISTINCT tid, item FROM ({facts}) WHERE item IS NOT NULL)",
+        f"{c}_i AS (SELECT item, row_number() OVER (ORDER BY item) - 1 AS code FROM (SELECT DISTINCT item FROM {c}_f))",
+        f"{c}_e AS (SELECT tid, code, {flags} FROM {c}_f JOIN {c}_i USING (item))",
+        f"{c}_b AS (SELECT (a.code * 92821 + b.code * 68917) % {buckets} AS bucket FROM {c}_e a JOIN {c}_e b ON a.tid = b.tid AND a.code < b.code WHERE a.mi = 0 GROUP BY 1 HAVING count(*) * {den} >= (SELECT n_new FROM {c}_n) * {num})",
+        f"{c}_c1 AS (SELECT code AS i1, n_plus AS bp, n_minus AS bm, true AS hit FROM {c}_i, {c}_n)",
+        f"{c}_o1 AS (SELECT tid, code AS i1, mi, ke, pl FROM {c}_e)",
+        f"{c}_j1 AS (SELECT * FROM {c}_o1)",
+    ]
+    for x in range(1, depth + 1):
+        cols = [f"i{y}" for y in range(1, x + 1)]
+        if x > 1:
+            last, head = x - 1, " AND ".join(f"a.i{y} = b.i{y}" for y in range(1, x - 1)) or "true"
+            # The two joined sets lack the last item and the one before; each other subset lacks one of the first.
+            rest = [[y for y in range(1, x + 1) if y != gone] for gone in range(1, x - 1)]
+            at = lambda y: f"b.i{last}" if y == x else f"a.i{y}"
+            joins = "".join(f" JOIN {c}_l{last} s{q} ON " + " AND ".join(f"s{q}.i{p + 1} = {at(y)}" for p, y in enumerate(ys)) for q, ys in enumerate(rest))
+            names = ["a", "b", *(f"s{q}" for q in range(len(rest)))]
+            least = lambda col: f"least({', '.join(f'{n}.{col}' for n in names)})"
+            hit = f"((a.i1 * 92821 + b.i1 * 68917) % {buckets}) IN (SELECT bucket FROM {c}_b)" if x == 2 else "true"
+            out.append(f"{c}_c{x} AS (SELECT {', '.join(f'a.i{y}' for y in range(1, x))}, b.i{last} AS i{x}, {least('dp')} AS bp, {least('d')} AS bm, {hit} AS hit FROM {c}_l{last} a JOIN {c}_l{last} b ON {head} AND a.i{last} < b.i{last}{joins})")
+            out.append(f"{c}_j{x} AS (SELECT o.*, e.code AS i{x} FROM {c}_o{last} o JOIN {c}_e e ON o.tid = e.tid AND e.code > o.i{last})")
+        on = " AND ".join(f"c.{y} = x.{y}" for y in cols)
+        moved = "n_minus > n_plus AND NOT p AND NOT early_small AND (bp - bm) * {den} >= g * {num}".format(den=den, num=num) if reserve else "false"
+        out.append(f"{c}_x{x} AS (SELECT {', '.join(cols)}, sum(mi) AS mi, sum(ke) AS ke, sum(pl) AS pl FROM {c}_j{x} GROUP BY ALL)")
+        out.append(
+            f"{c}_s{x} AS (SELECT *, {moved} AS r FROM (SELECT *, (dm + ke) * {den} >= n_old * {num} AS p, bp * {den} <= g * {num} AS early_small FROM "
+            f"(SELECT {', '.join('c.' + y for y in cols)}, bp, bm, hit, coalesce(x.mi, 0) AS dm, coalesce(x.ke, 0) AS ke, coalesce(x.pl, 0) AS dp FROM {c}_c{x} c LEFT JOIN {c}_x{x} x ON {on}), {c}_n))"
+        )
+        out.append(
+            f"{c}_g{x} AS (SELECT *, CASE WHEN p THEN 'P' WHEN r THEN 'R' ELSE 'Q' END AS part, CASE WHEN p AND (dm + ke + bp) * {den} < n_new * {num} THEN 'bound_large' WHEN NOT p AND early_small THEN 'bound_small' "
+            f"WHEN p AND (ke + bp) * {den} < n_new * {num} THEN 'minus_large' WHEN NOT p AND NOT r AND (bp - dm) * {den} <= g * {num} THEN 'minus_small' "
+            f"WHEN NOT p AND NOT r AND (dp - dm) * {den} <= g * {num} THEN 'change' WHEN r AND dp * {den} <= g * {num} THEN 'reserved' END AS gone FROM {c}_s{x})"
+        )
+        if x < depth:
+            out.append(f"{c}_l{x} AS (SELECT {', '.join(cols)}, dp, CASE WHEN r THEN bm ELSE dm END AS d FROM {c}_g{x} WHERE gone IS NULL AND (ke + dp) * {den} >= n_new * {num})")
+            if x > 1:
+                out.append(f"{c}_o{x} AS (SELECT j.* FROM {c}_j{x} j JOIN {c}_l{x} l ON {' AND '.join(f'j.{y} = l.{y}' for y in cols)})")
+            else:
+                out[-1] += f", {c}_p1 AS (SELECT o.* FROM {c}_o1 o JOIN {c}_l1 l USING (i1))"
+    union = " UNION ALL ".join(f"SELECT {x} AS k, part, gone, hit FROM {c}_g{x}" for x in range(1, depth + 1))
+    out.append(f"{c}_all AS ({union})")
+    return ",\n".join(out).replace(f"FROM {c}_o1 o JOIN {c}_e e", f"FROM {c}_p1 o JOIN {c}_e e")
+
+
+def costs(name: str, out: str) -> str:
+    """CTE out(method, k, part, n_cands, n_rows) of the four methods, from the candidates of {name}."""
+    looked = {
+        "deleted": ("n_minus", "part IN ('P', 'Q') AND (gone IS NULL OR gone NOT LIKE 'bound%')"),
+        "inserted": ("n_plus", "gone IS NULL OR gone NOT LIKE 'bound%' AND gone NOT LIKE 'minus%'"),
+        "unchanged": ("n_kept", "part IN ('Q', 'R') AND gone IS NULL"),
+        "updated": ("n_new", "true"),
+    }
+    rows = []
+    for method, hashed, parts in (("level-wise", False, ("updated",)), ("hashed level-wise", True, ("updated",)), ("maintainer", False, ("deleted", "inserted", "unchanged")), ("hashed maintainer", True, ("deleted", "inserted", "unchanged"))):
+        where = " WHERE hit" if hashed else ""
+        for part in parts:
+            size, test = looked[part]
+            rows.append(f"SELECT '{method}' AS method, k, '{part}' AS part, CAST(count(*) FILTER ({test}) AS BIGINT) AS n_cands, CAST((SELECT {size} FROM {name}_n) AS BIGINT) AS n_rows FROM {name}_all{where} GROUP BY k")
+    return f"{out} AS ({' UNION ALL '.join(rows)})"

@@ -6,7 +6,7 @@ import time
 from contextlib import contextmanager
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, GroupedData, SparkSession, Window
 from pyspark.sql import functions as F
 
 from upkeep.sources.tables import LEDGER, PRUNED
@@ -61,18 +61,29 @@ def pruned_rows(spark: SparkSession, ledgers: list[Ledger]) -> DataFrame:
     return spark.createDataFrame([r for x in ledgers for r in x.pruned], PRUNED)
 
 
-def ledger_summary(rows: DataFrame, base: str) -> DataFrame:
-    """(method, total, ratio, reduction): candidates for the unchanged part, or for all of the database where a method reads
-    that, beside those of method ``base``."""
+def ledger_summary(rows: DataFrame, *bases: str) -> DataFrame:
+    """(method, total, and for each base, a method's name: ratio_to_<base>, reduction_from_<base>): candidates for the unchanged
+    part, or for all of the database where a method reads that. The table has a row per method."""
     sums = rows.filter(F.col("part").isin("unchanged", "updated")).groupBy("method").agg(F.sum("n_cands").alias("total"))
-    of = F.max(F.when(F.col("method") == base, F.col("total"))).over(Window.partitionBy())
-    return sums.select("method", "total", (F.col("total") / of).alias("ratio"), (1 - F.col("total") / of).alias("reduction"))
-
-
-def break_even(curve: DataFrame, x: str, ours: str, theirs: str) -> DataFrame:
-    """The first x at which ours is no longer below theirs; no row where it always is."""
-    return curve.filter(F.col(ours) >= F.col(theirs)).agg(F.min(x).alias("break_even")).filter("break_even is not null")
-
-
-def linearity(curve: DataFrame, x: str, y: str) -> DataFrame:
+    shares = []
+    for base in bases:
+        of = F.max(F.when(F.col("method") == base, F.col("total"))).over(Window.partitionBy())
+        name = base.replace(" ", "_").replace("-", "_")
+        shares += [(F.col("total") / of).alias(f"ratio_to_{name}"), (1 - F.col("total") / of).alias(f"reduction_from_{name}")]
+    return sums.select("method", "total", *shares)
+
+
+def break_even(curve: DataFrame, x: str, value: str, pairs: list[tuple[str, str]]) -> DataFrame:
+    """(ours, theirs, break_even) for each pair of methods: the first x at which ours isn't below theirs, null where it always is.
+    curve: (x, method, value)."""
+    out = None
+    for ours, theirs in pairs:
+        a = curve.filter(F.col("method") == ours).select(F.col(x).alias("__x"), F.col(value).alias("__a"))
+        b = curve.filter(F.col("method") == theirs).select(F.col(x).alias("__y"), F.col(value).alias("__b"))
+        row = a.join(b, F.col("__x") == F.col("__y")).agg(F.min(F.when(F.col("__a") >= F.col("__b"), F.col("__x"))).alias("break_even")).select(F.lit(ours).alias("ours"), F.lit(theirs).alias("theirs"), "break_even")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def linearity(curve: DataFrame | GroupedData, x: str, y: str) -> DataFrame:
     return curve.agg(F.regr_slope(y, x).alias("slope"), F.regr_r2(y, x).alias("r2"))

@@ -167,7 +167,7 @@ def candidates_per_level(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def candidate_totals(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ledger_summary(ledger_rows(spark, all_ledgers(spark, sf_dir)), "level-wise")
+    return ledger_summary(ledger_rows(spark, all_ledgers(spark, sf_dir)), "level-wise", "hashed level-wise")
 
 
 def scans_per_part(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -192,35 +192,61 @@ def sweep(points: list[tuple[int, int]], which: int, name: str = BRANDS[0], supp
 
 UPDATE_SIZES = [(x, x) for x in (1, 5, 10, 20, 30, 40)]
 DELETE_SIZES = [(x, 10) for x in (1, 5, 8, 10, 15, 20, 30, 40)]
+PRUNE_POINTS = ((10, 5), (10, 8), (10, 10), (10, 12), (10, 20))
 INSERT_SIZES = [(10, x) for x in (1, 5, 8, 10, 12, 15, 20, 40)]
 
 
-def curve(spark: SparkSession, sf_dir: str, points: list[tuple[int, int]], which: int, name: str = BRANDS[0], support: str = BRANDS[1]) -> list[tuple]:
-    """(x, seconds, cost and candidates of the maintainer, the same of the level-wise miner) for each point."""
-    rows = []
-    for point in points:
-        state, delta = start(spark, sf_dir, name, support, *point)
-        _, ours = maintain(state, delta)
-        _, theirs = mine(delta.after, view(spark, sf_dir, name)[1], support)
-        rows.append((point[which], ours.seconds, ours.cost(), ours.total("unchanged"), theirs.seconds, theirs.cost(), theirs.total("updated")))
-    return rows
+def point_ledgers(spark: SparkSession, sf_dir: str, point: tuple[int, int], plan: str) -> list[Ledger]:
+    """Ledgers of the four methods for one update of brands, made once a session."""
 
+    def run() -> list[Ledger]:
+        state, delta = start(spark, sf_dir, *BRANDS, *point)
+        items, after = view(spark, sf_dir, BRANDS[0])[1], delta.after
+        runs = [mine(after, items, BRANDS[1]), mine(after, items, BRANDS[1], 4096), maintain(state, delta, plan=plan), maintain(state, delta, pair_buckets=4096, plan=plan)]
+        return [ledger for _, ledger in runs]
 
-CURVE = "x int, seconds double, cost long, candidates long, level_wise_seconds double, level_wise_cost long, level_wise_candidates long"
+    return once(spark, (sf_dir, "ledgers", point, plan), run)
 
 
-def update_size_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.createDataFrame(curve(spark, sf_dir, [(1, 1), (10, 10), (40, 40)], 0), CURVE)
+def size_costs(points: list[tuple[int, int]], which: int) -> Callable[[SparkSession, str], DataFrame]:
+    """For each update size and method, step by step as published: candidates looked for in the unchanged part (or the whole
+    database) and cost, rows read times candidates."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows = [(p[which], x.method, x.total("unchanged", "updated"), x.cost()) for p in points for x in point_ledgers(spark, sf_dir, p, "levels")]
+        return spark.createDataFrame(rows, "x int, method string, candidates long, cost long")
+
+    return query
+
+
+def size_seconds(points: list[tuple[int, int]], which: int) -> Callable[[SparkSession, str], DataFrame]:
+    """Seconds of the four methods, the maintainers in few passes, and the speed-up of each over the level-wise miner."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows = []
+        for p in points:
+            ledgers = point_ledgers(spark, sf_dir, p, "auto")
+            rows += [(p[which], x.method, x.seconds, ledgers[0].seconds / x.seconds) for x in ledgers]
+        return spark.createDataFrame(rows, "x int, method string, seconds double, speed_up double")
+
+    return query
+
+
+PAIRS = [("maintainer", "level-wise"), ("hashed maintainer", "hashed level-wise")]
 
 
 def update_break_even(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return break_even(update_size_costs(spark, sf_dir), "x", "cost", "level_wise_cost")
+    return break_even(size_costs(UPDATE_SIZES, 0)(spark, sf_dir), "x", "cost", PAIRS)
+
+
+def update_break_even_seconds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return break_even(size_seconds(UPDATE_SIZES, 0)(spark, sf_dir), "x", "seconds", PAIRS)
 
 
 def prune_power_by_step(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What each prune removes as insertions grow past deletions: the small sets go all at once."""
     rows = None
-    for point in ((10, 5), (10, 8), (10, 10), (10, 12), (10, 20)):
+    for point in PRUNE_POINTS:
         state, delta = start(spark, sf_dir, *BRANDS, *point)
         _, ledger = maintain(state, delta, plan="levels")
         part = pruned_rows(spark, [ledger]).groupBy("step").agg(F.sum("n_gone").alias("n_gone")).select(F.lit(point[1]).alias("x"), "step", "n_gone")
@@ -230,19 +256,54 @@ def prune_power_by_step(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows
 
 
+SHARES = (1, 2, 3, 4)
+
+
+def _scaled(spark: SparkSession, sf_dir: str) -> list[tuple[int, list[tuple[State, Ledger]]]]:
+    """The four methods on a quarter, a half, three quarters and all of the orders' brands, a tenth out and a tenth in."""
+
+    def run():
+        baskets, items = view(spark, sf_dir, BRANDS[0])
+        out = []
+        for q in SHARES:
+            delta = dl.residue_split(keep(baskets.filter(F.pmod(F.floor(F.col("tid") / 110), F.lit(4)) < q)), 10, 10)
+            out.append((q, run_methods(mine(delta.before, items, BRANDS[1], 4096)[0], delta, items)))
+        return out
+
+    return once(spark, (sf_dir, "scaled"), run)
+
+
 def scale_up(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Generated data of growing size, a tenth deleted and a tenth inserted: seconds and rows read."""
-    rows = []
-    for d in (1, 2, 4):
-        delta, items = generate(spark, f"T10.I4.D{d}-{d / 10:g}+{d / 10:g}", n_items=200, n_patterns=100)
-        state = mine(delta.before, items, "2/100")[0]
-        _, ledger = maintain(state, delta)
-        rows.append((d, ledger.seconds, sum(r[5] for r in ledger.rows)))
-    return spark.createDataFrame(rows, "d int, seconds double, rows_read long")
+    out = None
+    for q, runs in _scaled(spark, sf_dir):
+        for state, ledger in runs:
+            row = state.itemsets.agg(F.count("*").alias("n_itemsets"), F.sum("sup").alias("total_sup")).select(F.lit(q).alias("share"), F.lit(ledger.method).alias("method"), "n_itemsets", "total_sup")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def scale_up_seconds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.createDataFrame([(q, x.method, x.seconds) for q, runs in _scaled(spark, sf_dir) for _, x in runs], "share int, method string, seconds double")
 
 
 def scale_up_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return linearity(scale_up(spark, sf_dir), "d", "rows_read")
+    """Slope and r2 of each method's seconds over the size."""
+    return linearity(scale_up_seconds(spark, sf_dir).groupBy("method"), "share", "seconds")
+
+
+def four_methods_quest(support: str) -> Callable[[SparkSession, str], DataFrame]:
+    """The four methods on generated data with drift, T10.I4 with 1,000 items and 2,100 patterns of which deleted and inserted
+    baskets use 2,000 each; ten thousand baskets, so a tenth of the published size. Reads no table."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        delta, items = once(spark, ("quest",), lambda: generate(spark, "T10.I4.D10-0.5+0.5", n_items=1000, n_patterns=2100, p=2000, q=2000))
+        state = mine(delta.before, items, support, 4096)[0]
+        rows = []
+        for _, x in run_methods(state, delta, items, reserve="never"):
+            rows.append((x.method, x.total("unchanged", "updated"), x.cost(), x.seconds))
+        return spark.createDataFrame(rows, "method string, candidates long, cost long, seconds double")
+
+    return query
 
 
 def quest_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -253,11 +314,16 @@ def quest_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def exactness(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Itemsets that the maintainer and mining from scratch don't share: none."""
+    """Itemsets of the maintainer by both plans and of mining from scratch: their number, sum of counts, and how many aren't shared."""
     state, delta = start(spark, sf_dir, *BRANDS, 20, 5)
-    a = maintain(state, delta)[0].itemsets.select("items", "sup")
-    b = mine(delta.after, view(spark, sf_dir, BRANDS[0])[1], BRANDS[1])[0].itemsets.select("items", "sup")
-    return a.exceptAll(b).unionByName(b.exceptAll(a)).agg(F.count("*").alias("differences"))
+    mined = mine(delta.after, view(spark, sf_dir, BRANDS[0])[1], BRANDS[1])[0].itemsets.select("items", "sup")
+    out = None
+    for plan in ("levels", "ahead"):
+        a = maintain(state, delta, plan=plan)[0].itemsets.select("items", "sup")
+        apart = a.exceptAll(mined).unionByName(mined.exceptAll(a)).agg(F.count("*").alias("differences"))
+        row = a.agg(F.count("*").alias("n_itemsets"), F.sum("sup").alias("total_sup")).join(apart).select(F.lit(plan).alias("plan"), "n_itemsets", "total_sup", "differences")
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 # --- rules ---
