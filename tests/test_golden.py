@@ -34,7 +34,8 @@ def test_deletion(spark, old, screen):
 
 @pytest.mark.parametrize("kind,want,levels", [("deletion", DELETED, [0, 5, 4]), ("general", GENERAL, [0, 1])])
 def test_two_sided(spark, old, kind, want, levels):
-    new, ledger = maintain(old, golden.delta(spark, kind))
+    assert found(maintain(old, golden.delta(spark, kind), plan="ahead")[0]) == want
+    new, ledger = maintain(old, golden.delta(spark, kind), plan="levels")  # the trace is that of the published steps
     assert found(new) == want
     assert ledger.levels("unchanged") == levels
     if kind == "general":

@@ -22,6 +22,44 @@ def test_stream_equals_batch_and_skips_replays(spark, sf_dir, tmp_path):
     assert same_itemsets(keeper.state(1).itemsets, want.itemsets)
     keeper.apply(changes, 0)
     assert not keeper.done(2)
+    # A second batch touches what the first one inserted; tables aren't written whole in between.
+    more = baskets.filter((r == 1) | (r == 10) | (r == 11)).select("tid", F.when(r == 11, "insert").otherwise("delete").alias("op"), "items")
+    keeper.apply(more, 1)
+    want = mine(baskets.filter((r > 1) & (r < 10) | (r == 11)), items, "2/100")[0]
+    assert same_itemsets(keeper.state(2).itemsets, want.itemsets)
+    assert keeper.baskets(2).count() == baskets.filter((r > 1) & (r < 10) | (r == 11)).count()
+    assert not (tmp_path / "s" / "baskets" / "v=2").exists() and (tmp_path / "s" / "baskets" / "v=0").exists()
+
+
+def test_late_and_repeated_events_drop(spark, tmp_path):
+    from upkeep.streaming.stream import without_repeats
+
+    def at(name, rows):
+        e = spark.createDataFrame(rows, "event_id long, day int")
+        e.select("event_id", F.expr("timestamp_ntz'2024-01-01 10:00:00' + make_dt_interval(day)").alias("ts")).coalesce(1).write.parquet(str(tmp_path / "e" / name))
+
+    at("a", [(1, 0), (2, 0), (1, 0), (3, 9)])
+    stream = spark.readStream.schema("event_id long, ts timestamp_ntz").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "e" / "*"))
+
+    def run():
+        q = without_repeats(stream, "1 day").writeStream.format("parquet").option("path", str(tmp_path / "o")).option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+        assert q.awaitTermination(120)
+
+    run()
+    at("b", [(3, 9), (4, 9), (5, 1)])  # a repeat, a new one, and one that is eight days late
+    run()
+    assert sorted(x["event_id"] for x in spark.read.parquet(str(tmp_path / "o")).collect()) == [1, 2, 3, 4]
+
+
+def test_pairs_of_long_levels_are_made_in_blocks(spark, monkeypatch):
+    from upkeep.operators import candidates
+
+    level = spark.createDataFrame([([i], i, 50 - i) for i in range(40)], "items array<int>, d_plus long, d_minus long")
+    want = {(tuple(x["items"]), x["b_plus"], x["b_minus"]) for x in candidates.extend_candidates(level, 2).collect()}
+    monkeypatch.setattr(candidates, "BROADCAST_LEVEL", 10)
+    blocks = candidates.extend_candidates(level, 2)
+    assert {(tuple(x["items"]), x["b_plus"], x["b_minus"]) for x in blocks.collect()} == want and len(want) == 780
+    assert "NestedLoop" not in plan_of(blocks) and "Cartesian" not in plan_of(blocks)
 
 
 def test_session_stream_equals_its_batch_twin(spark, sf_dir, tmp_path):

@@ -171,7 +171,9 @@ QUERIES = {
     "rule_measures": w.rule_measures,
     "itemset_changes": w.itemset_changes,
     "log_net_delta": w.log_net_delta,
+    "log_upkeep": w.log_upkeep,
     "unchanged_part": w.unchanged_part,
+    "topk_rules": w.topk_rules,
     **{f"count_{how}": w.counted_by(how) for how in ("prefix", "division", "trie", "bitmap", "loop")},
     "sql_rules_view": sql_rules_view,
     "udf_itemset_key": udf_itemset_key,
@@ -293,8 +295,10 @@ total / {_TOTAL.format("hashed level-wise")} AS ratio_to_hashed_level_wise, 1 -
 SELECT body, head, round(rb.sup / sup_body * n / h.sup, 6) AS lift, round(rb.sup / n - sup_body / n * h.sup / n, 6) AS leverage,
 CASE WHEN rb.sup = sup_body THEN NULL ELSE round((1 - h.sup / n) / (1 - rb.sup / sup_body), 6) END AS conviction FROM rb JOIN b_all h ON h.itemset = head, b_n""",
     "itemset_changes": f"{_BOTH}\nSELECT itemset, coalesce(a_all.sup, 0) AS old_sup, coalesce(b_all.sup, 0) AS new_sup, {_CHANGED.format(n='b_all.sup', o='a_all.sup')} FROM a_all FULL JOIN b_all USING (itemset)",
+    "topk_rules": f"WITH {_OLD},\n{_RA}\nSELECT body, head, sup, sup_body, confidence FROM (SELECT *, row_number() OVER (ORDER BY confidence DESC, sup DESC, body, head) AS place FROM ra) WHERE place <= 20",
     "log_net_delta": """SELECT o_orderkey AS tid, CASE WHEN o_orderkey % 11 = 0 THEN 'delete' WHEN o_orderkey % 7 = 0 THEN 'modify' ELSE 'insert' END AS op,
 CASE WHEN o_orderkey % 11 = 0 THEN NULL WHEN o_orderkey % 7 = 0 THEN 'X|' || o_orderpriority ELSE o_orderstatus || '|' || o_orderpriority END AS items FROM orders""",
+    "log_upkeep": o.itemsets("", 5, 100, 3, "tid % 11 <> 0", facts="SELECT o_orderkey AS tid, unnest([CASE WHEN o_orderkey % 7 = 0 THEN 'X' ELSE o_orderstatus END, o_orderpriority]) AS item FROM orders", tids="SELECT o_orderkey AS tid FROM orders"),
     "unchanged_part": f"""SELECT o_orderkey AS tid, CAST(count(DISTINCT item) AS INT) AS n_items FROM orders LEFT JOIN ({o.FACTS[BRANDS]}) ON tid = o_orderkey
 WHERE o_orderkey % 105 >= 5 AND o_orderkey % 105 < 100 GROUP BY o_orderkey""",
     **{f"count_{how}": _COUNTED for how in ("prefix", "division", "trie", "bitmap", "loop")},

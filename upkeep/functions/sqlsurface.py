@@ -8,8 +8,6 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from upkeep.functions.support import Support
-
 
 def register_functions(spark: SparkSession) -> None:
     """contains_set(items, x) and support_cut(n, num, den), the smallest count that is large among n baskets."""
@@ -44,7 +42,3 @@ def itemset_text(items: pd.Series) -> pd.Series:
 def mean_size(items: pd.Series) -> float:
     """Mean number of items of a group of baskets."""
     return float(items.map(len).mean()) if len(items) else 0.0
-
-
-def cut_for(n: int, support) -> int:
-    return Support.of(support).at_least(n)

@@ -10,6 +10,9 @@ from pyspark.sql import functions as F
 
 from upkeep.functions.itemsets import subsets_without_one
 
+#: Large items up to this many are broadcast to each other; beyond, their pairs are made in blocks.
+BROADCAST_LEVEL, PAIR_BLOCKS = 20_000, 64
+
 
 def first_candidates(items: DataFrame, plus: int, minus: int) -> DataFrame:
     """Every item is a candidate; an empty set is in all baskets, so the deltas' sizes are the bounds."""
@@ -24,7 +27,17 @@ def extend_candidates(level: DataFrame, k: int) -> DataFrame:
     a = level.select(F.col("items").alias("x"), F.col("d_plus").alias("p1"), F.col("d_minus").alias("m1"))
     b = level.select(F.col("items").alias("y"), F.col("d_plus").alias("p2"), F.col("d_minus").alias("m2"))
     if k == 2:
-        made = a.join(F.broadcast(b), F.col("x")[0] < F.col("y")[0])
+        # All pairs of large items are candidates. Their list is broadcast while it is short; a longer one meets itself in
+        # PAIR_BLOCKS blocks, so that no task holds more than two of them.
+        condition = F.col("x")[0] < F.col("y")[0]
+        if level.limit(BROADCAST_LEVEL + 1).count() <= BROADCAST_LEVEL:
+            made = a.join(F.broadcast(b), condition)
+        else:
+            block = lambda c: F.pmod(F.xxhash64(c), F.lit(PAIR_BLOCKS))
+            blocks = F.sequence(F.lit(0), F.lit(PAIR_BLOCKS - 1))
+            a = a.withColumn("__i", block("x")).withColumn("__j", F.explode(blocks))
+            b = b.withColumn("__q", block("y")).withColumn("__p", F.explode(blocks))
+            made = a.join(b.hint("shuffle_hash"), (F.col("__i") == F.col("__p")) & (F.col("__j") == F.col("__q")) & condition)
         return made.select(F.array(F.col("x")[0], F.col("y")[0]).alias("items"), F.least("p1", "p2").alias("b_plus"), F.least("m1", "m2").alias("b_minus"))
     a = a.withColumn("hx", F.slice("x", 1, k - 2))
     b = b.withColumn("hy", F.slice("y", 1, k - 2))

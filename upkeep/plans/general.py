@@ -13,7 +13,6 @@ import time
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from upkeep.functions.support import Support
 from upkeep.operators import pruning as pr
 from upkeep.operators.buckets import bucket_counts, change_buckets, filter_pairs
 from upkeep.operators.candidates import extend_candidates, first_candidates, pairs_in, split_by_history
@@ -163,7 +162,3 @@ def chain(state: State, deltas: list[Delta], **options) -> State:
     for delta in deltas:
         state, _ = maintain(state, delta, **options)
     return state
-
-
-def check_support(state: State, support) -> State:
-    return state.at_support(Support.of(support))

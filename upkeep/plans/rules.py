@@ -49,8 +49,3 @@ def diff_rules(old: DataFrame, new: DataFrame) -> DataFrame:
 def same_itemsets(a: DataFrame, b: DataFrame) -> bool:
     x, y = a.select("items", "sup"), b.select("items", "sup")
     return not x.exceptAll(y).limit(1).count() and not y.exceptAll(x).limit(1).count()
-
-
-def assert_same_itemsets(a: DataFrame, b: DataFrame) -> None:
-    if not same_itemsets(a, b):
-        raise AssertionError("the itemsets or their counts differ")

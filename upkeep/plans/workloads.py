@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import weakref
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -348,6 +349,11 @@ def rules_of(updated: bool) -> Callable[[SparkSession, str], DataFrame]:
     return query
 
 
+def topk_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The twenty rules of the highest confidence (to six places), then support, in a total order."""
+    return rules_of(False)(spark, sf_dir).orderBy(F.desc("confidence"), F.desc("sup"), "body", "head").limit(20)
+
+
 def rule_changes(spark: SparkSession, sf_dir: str) -> DataFrame:
     changed = diff_rules(_rules(spark, sf_dir, False)[0], _rules(spark, sf_dir, True)[0])
     return _named(spark, sf_dir, changed).select("body", "head", *(F.coalesce(c, F.lit(0)).alias(c) for c in ("old_sup", "new_sup")), "status")
@@ -380,6 +386,19 @@ def log_net_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dl.net_changes(orders_log(spark, sf_dir)).select("tid", "op", F.array_join("items", "|").alias("items"))
 
 
+def log_upkeep(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Large sets of orders' status and priority after a change log: a quarter of the orders is inserted by it, every seventh gets a
+    status that no order had, every eleventh is deleted."""
+    base = load(spark, sf_dir, "orders").filter(F.pmod("o_orderkey", F.lit(4)) != 0)
+    rows = base.select("o_orderkey", F.explode(F.array("o_orderstatus", "o_orderpriority")).alias("item"))
+    baskets, items = bk.baskets_from_rows(rows, "o_orderkey", "item")
+    state = mine(baskets, items, "5/100")[0]
+    log = orders_log(spark, sf_dir).filter((F.col("op") != "insert") | (F.pmod("tid", F.lit(4)) == 0))
+    log, items = dl.encode_log(log, items)
+    new, _ = maintain(replace(state, items=items), dl.delta_from_log(log, baskets))
+    return bk.labelled(new.itemsets, items).select("k", "itemset", "sup")
+
+
 def unchanged_part(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The unchanged transactions, from the updated database and the inserted ones."""
     delta = split(spark, sf_dir, *(BRANDS[0], 5, 5))

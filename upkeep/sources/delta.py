@@ -8,6 +8,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from upkeep.sources.baskets import extend_dictionary
 from upkeep.sources.tables import keep
 
 
@@ -106,12 +107,26 @@ def net_changes(log: DataFrame) -> DataFrame:
     return last.select("tid", "l.op", "l.items")
 
 
+def encode_log(log: DataFrame, items: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(log with codes for labels, dictionary): items first seen in the log get codes behind the old ones, which stay valid."""
+    told = log.select("tid", "seq", F.explode("items").alias("item"))
+    items = keep(extend_dictionary(items, told))
+    names = items.select("code", F.col("item").alias("__item"))
+    coded = told.join(names, F.col("item") == F.col("__item")).groupBy(F.col("tid").alias("__tid"), F.col("seq").alias("__seq")).agg(F.sort_array(F.collect_set("code")).alias("__codes"))
+    found = log.join(coded, (F.col("tid") == F.col("__tid")) & (F.col("seq") == F.col("__seq")), "left")
+    empty = F.when(F.col("items").isNotNull(), F.coalesce("__codes", F.array().cast("array<int>")))
+    return found.select("tid", "op", empty.alias("items"), "seq"), items
+
+
 def delta_from_log(log: DataFrame, database: DataFrame) -> Delta:
-    """Against the database before the log: ops 'insert' and 'modify' bring items, 'delete' takes the transaction out."""
-    net = net_changes(log).select(F.col("tid").alias("__tid"), F.col("op").alias("__op"), F.col("items").alias("__items"))
-    old = database.join(net, F.col("tid") == F.col("__tid"), "left")
-    plus = net.filter(F.col("__op") != "delete").select(F.col("__tid").alias("tid"), F.col("__items").alias("items"))
-    return Delta.of(old.filter(F.col("__tid").isNotNull()), old.filter(F.col("__tid").isNull()), plus)
+    """From a log with coded items (tid, op, items, seq), against the database before it: ops 'insert' and 'modify' bring items,
+    'delete' takes the transaction out. The log is broadcast nowhere: it is joined by tid and may be of any size."""
+    net = keep(net_changes(log).select(F.col("tid").alias("__tid"), F.col("op").alias("__op"), F.col("items").alias("__items")))
+    touched = net.select("__tid")
+    minus = database.join(touched, F.col("tid") == F.col("__tid"), "left_semi")
+    kept = database.join(touched, F.col("tid") == F.col("__tid"), "left_anti")
+    plus = net.filter(F.col("__op") != "delete").select(F.col("__tid").alias("tid"), F.coalesce("__items", F.array().cast("array<int>")).alias("items"))
+    return Delta.of(minus, kept, plus)
 
 
 def unchanged(updated: DataFrame, plus: DataFrame) -> DataFrame:

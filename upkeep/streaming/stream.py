@@ -13,7 +13,6 @@ from upkeep.plans.general import maintain
 from upkeep.plans.scratch import mine
 from upkeep.plans.state import State
 from upkeep.sources.delta import Delta
-from upkeep.sources.tables import keep
 
 
 def _exists(spark: SparkSession, path: str) -> bool:
@@ -22,8 +21,13 @@ def _exists(spark: SparkSession, path: str) -> bool:
     return p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(p)
 
 
+#: Between two whole tables of baskets so many batches only add what they touched and inserted.
+COMPACT_EVERY = 10
+
+
 class Upkeep:
-    """State and baskets under ``path``, one version for each batch. Changes are (tid, op, items): op 'insert' or 'delete'."""
+    """State and baskets under ``path``, one version for each batch; a batch writes in proportion to its changes, and the table of
+    baskets is written whole at every COMPACT_EVERY-th. Changes are (tid, op, items): op 'insert' or 'delete'."""
 
     def __init__(self, spark: SparkSession, path: str, items: DataFrame, support, pair_buckets: int = 0, reserve: str = "auto"):
         self.spark, self.path, self.items, self.support, self.pair_buckets, self.reserve = spark, path, items, support, pair_buckets, reserve
@@ -35,7 +39,21 @@ class Upkeep:
         return State.load(self.spark, self.path, version)
 
     def baskets(self, version: int) -> DataFrame:
-        return self.spark.read.schema("tid long, items array<int>").parquet(f"{self.path}/baskets/v={version}")
+        """The last compacted table without what later batches touched, and what they inserted and no still later one touched."""
+        base = version - version % COMPACT_EVERY
+        read = lambda what, v: self.spark.read.schema("tid long, items array<int>" if what != "touched" else "tid long").parquet(f"{self.path}/{what}/v={v}")
+        last = None  # tid -> last batch that touched it
+        for v in range(base + 1, version + 1):
+            part = read("touched", v).withColumn("__v", F.lit(v))
+            last = part if last is None else last.unionByName(part)
+        if last is None:
+            return read("baskets", base)
+        last = last.groupBy(F.col("tid").alias("__last")).agg(F.max("__v").alias("__v"))
+        out = read("baskets", base).join(last.select("__last"), F.col("tid") == F.col("__last"), "left_anti")
+        for v in range(base + 1, version + 1):
+            still = last.filter(F.col("__v") == v).select("__last")
+            out = out.unionByName(read("inserted", v).join(still, F.col("tid") == F.col("__last"), "left_semi"))
+        return out
 
     def begin(self, baskets: DataFrame) -> None:
         """Version 0, from a first table of baskets."""
@@ -62,15 +80,21 @@ class Upkeep:
         merged = fresh.groupBy("__t").agg(F.flatten(F.collect_list("__i")).alias("__i")).join(here, F.col("__t") == F.col("tid"), "left").join(gone, F.col("__t") == F.col("__tid"), "left")
         kept_items = F.when(F.col("__tid").isNull(), F.coalesce("items", F.array().cast("array<int>"))).otherwise(F.array().cast("array<int>"))
         plus = merged.select(F.col("__t").alias("tid"), F.sort_array(F.array_distinct(F.concat("__i", kept_items))).alias("items"))
-        delta = Delta.of(here, keep(before.join(touched, F.col("tid") == F.col("__tid"), "left_anti")), plus)
+        delta = Delta.of(here, before.join(touched, F.col("tid") == F.col("__tid"), "left_anti"), plus)
         new, _ = maintain(self.state(batch), delta, reserve=self.reserve, pair_buckets=self.pair_buckets)
-        delta.after.write.mode("overwrite").parquet(f"{self.path}/baskets/v={version}")
+        delta.plus.write.mode("overwrite").parquet(f"{self.path}/inserted/v={version}")
+        touched.withColumnRenamed("__tid", "tid").write.mode("overwrite").parquet(f"{self.path}/touched/v={version}")
+        if version % COMPACT_EVERY == 0:
+            self.spark.read.schema("tid long, items array<int>").parquet(f"{self.path}/inserted/v={version}").unionByName(delta.kept).write.mode("overwrite").parquet(f"{self.path}/baskets/v={version}")
         self._save(new, version)
 
-    def run(self, stream: DataFrame, checkpoint: str) -> int:
-        """All that is there now; returns the last version."""
+    def run(self, stream: DataFrame, checkpoint: str, seconds: int = 600) -> int:
+        """All that is there now; returns the last version. Raises where that takes longer than the given seconds; the
+        next run goes on after the last whole version."""
         q = stream.writeStream.foreachBatch(self.apply).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
-        q.awaitTermination(600)
+        if not q.awaitTermination(seconds):
+            q.stop()
+            raise TimeoutError(f"the stream isn't done after {seconds} s")
         version = 0
         while self.done(version + 1):
             version += 1
