@@ -27,7 +27,7 @@ from itertools import chain
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from upkeep.llm.common import cut
@@ -43,7 +43,7 @@ SLICE_ROWS = 256
 #: Most frequent keys whose shares are broadcast (16 bytes each); all others are joined.
 HEAD_KEYS = 1 << 14
 #: Texts meet the other keys in 2**TURN_BITS turns, by the keys' first bits, so that a turn's rows are few on disk.
-TURN_BITS = 1
+TURN_BITS = 2
 #: A task's pairs are summed and handed on when it holds so many.
 HELD_PAIRS = 1 << 20
 
@@ -59,6 +59,10 @@ def _pairs(kinds: np.ndarray) -> np.ndarray:
     return mixed ^ (mixed >> np.uint64(32))
 
 
+def _level() -> Column:
+    return F.floor(8 * F.log2(F.col("t") + F.col("b"))).cast("int")
+
+
 def _word_sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(t, b): numbers of words of target and other texts of (text, goal)."""
     for batch in batches:
@@ -81,7 +85,7 @@ class Counts:
 
     def shares(self) -> DataFrame:
         """(key, t, b, level): what each seen word and pair adds to a text's two losses; level grows with its count."""
-        level = F.floor(8 * F.log2(F.col("t") + F.col("b"))).cast("int").alias("level")
+        level = _level().alias("level")
         of_word = [(F.log1p(F.col(m) / SMOOTH) - F.log1p(F.col(m) / PRIOR)).cast("float").alias(m) for m in "tb"]
         of_pair = [(-F.log1p(F.col(m) * self.mass(m) / (SMOOTH * (F.col(f"w{m}") + PRIOR)))).cast("float").alias(m) for m in "tb"]
         words = self.words.select(F.col("key").alias("last"), F.col("t").alias("wt"), F.col("b").alias("wb"))
@@ -151,10 +155,11 @@ def matched_models(docs: DataFrame, target: DataFrame, text: str = "text", key:
     return Model(counts, "t"), Model(counts, "b")
 
 
-def _head(shares: DataFrame) -> tuple[int, list[np.ndarray]]:
+def _head(counts: Counts, shares: DataFrame) -> tuple[int, list[np.ndarray]]:
     """(level, [keys in order, t, b]): the keys of this level and above, HEAD_KEYS at most."""
     level, n = 1 << 30, 0
-    for r in sorted(shares.groupBy("level").agg(F.count("*").alias("n")).collect(), reverse=True):  # some hundred levels
+    keys = counts.words.select(_level().alias("level")).unionByName(counts.pairs.select(_level().alias("level")))
+    for r in sorted(keys.groupBy("level").agg(F.count("*").alias("n")).collect(), reverse=True):  # some hundred levels
         n += r["n"]
         if n > HEAD_KEYS:
             break
@@ -168,8 +173,8 @@ def _head(shares: DataFrame) -> tuple[int, list[np.ndarray]]:
 def score(docs: DataFrame, models: tuple[Model, Model], text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """The columns of keep, n_tokens long, target_loss, background_loss and score double (per token)."""
     counts = models[0].counts
-    shares = cut(counts.shares(), free=True)
-    level, head = _head(shares)
+    shares = counts.shares()  # worked out turn by turn, never written
+    level, head = _head(counts, shares)
     shared = docs.sparkSession.sparkContext.broadcast(head)
     flat = [float(-np.log(PRIOR / counts.mass(m.side))) for m in models]  # the loss of a word never seen after another
     texts = docs.select(*keep, F.coalesce(F.col(text), F.lit("")).alias("__text")).withColumn("__h", F.xxhash64("__text")).select(*keep, "__h", "__text")
