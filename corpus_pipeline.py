@@ -46,7 +46,7 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("quality rules", quality), ("line dedup", lines), ("MinHash near-dedup", near), ("mixing sources to target weights", mix), ("BPE encoding and decoding", encode)]
 
-#: Neither the sketches nor the merges can be written in SQL; tests hold each stage against a brute-force version.
+#: Neither the sketches nor the merges can be written in SQL; tests hold the operators of the stages against plain versions.
 ORACLE_SQL = None
 
 
