@@ -130,6 +130,7 @@ QUERIES = {
     "maintain_chain": w.maintain_chain,
     "delete_only_plain": w.deletions(False),
     "delete_only_screened": w.deletions(True),
+    "delete_only_general": w.maintained(BRANDS, "2/100", 5, 0),
     "insert_only": w.insert_only,
     "modify_baskets": w.modify_baskets,
     "window_upkeep": w.window_upkeep,
@@ -257,6 +258,7 @@ SQL = {
     "maintain_chain": _brand_itemsets(0, 0, "tid % 15 >= 5"),
     "delete_only_plain": _brand_itemsets(5, 0),
     "delete_only_screened": _brand_itemsets(5, 0),
+    "delete_only_general": _brand_itemsets(5, 0),
     "insert_only": _brand_itemsets(0, 5),
     "modify_baskets": o.itemsets(BRANDS, 2, 100, 3, "true", facts=_MODIFIED),
     "window_upkeep": _WINDOW,
