@@ -10,7 +10,9 @@ the target. Words are lower-cased; a text starts and ends with a mark of its own
 
 Each text's loss is that of as many words no model has seen, and a share for each seen word and each seen pair in it: for a word
 log(1 + c(w) / K) - log(1 + c(w) / A), as it is read once after another and once before; for a pair -log(1 + c(v, w) / (K p(w))).
-So texts and models meet in one join by key. Shares of the most frequent keys, HEAD_KEYS at most, are broadcast instead.
+Counts and texts meet in one shuffle of packed keys, many to a row, dealt to buckets: pairs that end in a rare word go by that word,
+so that its count is found in its bucket too; those that end in a head word go by the pair. A bucket's counts are summed first,
+then texts stream past them. Head words and the most frequent pairs have known counts, which are broadcast, so no key is hot.
 
 Defined cases: null, empty and blank texts have no words and score 0; texts of any length are read whole; equal texts get equal
 scores; without target texts both models are flat and all scores are 0; an empty table gives an empty table; further
@@ -21,13 +23,13 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import partial, reduce
+from functools import partial
 from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from upkeep.llm.common import cut
@@ -39,13 +41,17 @@ CHOICE_BITS = 60
 START = 0x5851F42D4C957F2D
 #: The target's keys are broadcast up to this many (some tens of MB); beyond, texts are shuffled to them.
 BROADCAST_KEYS = 1_000_000
-SLICE_ROWS = 256
-#: Most frequent keys whose shares are broadcast (16 bytes each); all others are joined.
-HEAD_KEYS = 1 << 14
-#: Texts meet the other keys in 2**TURN_BITS turns, by the keys' first bits, so that a turn's rows are few on disk.
-TURN_BITS = 2
-#: A task's pairs are summed and handed on when it holds so many.
-HELD_PAIRS = 1 << 20
+#: Words of at least this share of all tokens are head words: so many at most, 24 bytes each.
+HEAD_KEYS = 1 << 20
+#: The same for pairs, by their tokens in those tasks that hold them at this share or above.
+HEAD_PAIRS = 1 << 15
+#: A task's tokens are packed and handed on when it holds so many.
+HELD_TOKENS = 1 << 20
+#: Buckets are as many that each has about this many tokens, and never fewer than LEAST_BUCKETS.
+BUCKET_TOKENS, LEAST_BUCKETS = 1 << 22, 32
+PACKED = "bucket int, kind int, h binary, at binary, last binary, n binary, pair binary, c binary"
+#: Kinds of packed rows, in the order a bucket is read.
+COUNTS, TEXTS, SUMS = range(3)
 
 
 def _kinds(text: str) -> np.ndarray:
@@ -59,37 +65,107 @@ def _pairs(kinds: np.ndarray) -> np.ndarray:
     return mixed ^ (mixed >> np.uint64(32))
 
 
-def _level() -> Column:
-    return F.floor(8 * F.log2(F.col("t") + F.col("b"))).cast("int")
+def _held(batches: Iterator[pa.RecordBatch], once: bool = False) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """(tags of texts, tokens of each, place of its text, last word and pair of each token), of HELD_TOKENS or so, for rows (text, tag).
 
+    once: a text whose tag is held already is left out."""
+    each, tags, n, there = [], [], 0, set()
+
+    def tokens():
+        size = np.array([len(k) - 1 for k in each])
+        whole = np.concatenate(each)
+        inner = np.ones(len(whole) - 1, bool)
+        inner[np.cumsum(size + 1)[:-1] - 1] = False
+        return np.array(tags), size, np.repeat(np.arange(len(each)), size), whole[1:][inner], _pairs(whole)[inner]
 
-def _word_sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(t, b): numbers of words of target and other texts of (text, goal)."""
     for batch in batches:
-        n = np.array([len(t.lower().encode().split()) for t in batch.column(0).to_pylist()], np.int64)
-        goal = np.array(batch.column(1).to_pylist(), bool)
-        yield pa.RecordBatch.from_arrays([pa.array([int(n[goal].sum())], pa.int64()), pa.array([int(n[~goal].sum())], pa.int64())], names=["t", "b"])
+        for text, tag in zip(batch.column(0), batch.column(1).to_pylist()):
+            if once and tag in there:
+                continue
+            there.add(tag)
+            each.append(_kinds(text.as_py()))
+            tags.append(tag)
+            n += len(each[-1]) - 1
+            if n >= HELD_TOKENS:
+                yield tokens()
+                each, tags, n, there = [], [], 0, set()
+    if each:
+        yield tokens()
+
+
+def _find(ordered: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(places in ordered, whether the keys are there)."""
+    if not len(ordered):
+        return np.zeros(len(keys), np.int64), np.zeros(len(keys), bool)
+    place = np.minimum(np.searchsorted(ordered, keys), len(ordered) - 1)
+    return place, ordered[place] == keys
+
+
+def _added(keys: np.ndarray, *numbers: np.ndarray) -> tuple[np.ndarray, ...]:
+    """(distinct keys in order, a place of each in keys, sums of numbers by key)."""
+    order = np.argsort(keys, kind="stable")
+    keys = keys[order]
+    starts = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]]) if len(keys) else np.empty(0, np.int64)
+    return keys[starts], order[starts], *(np.add.reduceat(x[order], starts) if len(keys) else x for x in numbers)
+
+
+def _sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(key, t, b, c) of (text, goal): a row without key with the words of target and other texts and all tokens, and one
+    for each pair frequent among the tokens held."""
+    for goal, size, _, _, pairs in _held(batches):
+        keys, _, c = _added(pairs, np.ones(len(pairs), np.int64))
+        often = c * HEAD_PAIRS >= len(pairs)
+        none = np.zeros(int(often.sum()), np.int64)
+        cols = [np.r_[0, keys[often].view(np.int64)], np.r_[(size - 1)[goal].sum(), none], np.r_[(size - 1)[~goal].sum(), none], np.r_[size.sum(), c[often]]]
+        yield pa.RecordBatch.from_arrays([pa.array(cols[0], mask=np.arange(len(cols[0])) == 0), *map(pa.array, cols[1:])], names=["key", "t", "b", "c"])
+
+
+def _counted(often: np.ndarray, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(key, last, t, b, n) of (text, side): counts of words, and of the pairs ``often`` with their last words, in target
+    (side 1), background (-1) and all texts."""
+    for side, size, _, last, pairs in _held(batches):
+        side = np.repeat(side, size)
+        hit = _find(often, pairs)[1]
+        for keys, words, s in ((last, None, side), (pairs[hit], last[hit], side[hit])):
+            kinds, at, t, b, n = _added(keys, (s > 0).astype(np.int64), (s < 0).astype(np.int64), np.ones(len(s), np.int64))
+            of = pa.nulls(len(kinds), pa.int64()) if words is None else pa.array(words[at].view(np.int64))
+            yield pa.RecordBatch.from_arrays([pa.array(kinds.view(np.int64)), of, pa.array(t), pa.array(b), pa.array(n)], names=["key", "last", "t", "b", "n"])
+
+
+def _signed(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(pairs, last words, counts) of (text, goal): counts of other texts than the target's are negative."""
+    for goal, size, _, last, pairs in _held(batches):
+        goal = np.repeat(goal, size)
+        for side, sign in ((goal, 1), (~goal, -1)):
+            keys, at, c = _added(pairs[side], np.full(int(side.sum()), sign, np.int32))
+            yield keys, last[side][at], c
 
 
 @dataclass(frozen=True)
 class Counts:
-    """pairs (key, last, t, b) and words (key, t, b) of target and background texts, written tables; last is a pair's second word."""
+    """Both models: their texts (text, goal), the words (key, t, b) of target and background texts, a written table, and the
+    head: keys in order and counts, of words and of pairs (these with last words)."""
 
-    pairs: DataFrame
+    texts: DataFrame
     words: DataFrame
     totals: dict[str, int]
     kinds: int
+    tokens: int
+    head: tuple[tuple[np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray, np.ndarray]]
 
     def mass(self, side: str) -> float:
         return self.totals[side] + PRIOR * self.kinds
 
-    def shares(self) -> DataFrame:
-        """(key, t, b, level): what each seen word and pair adds to a text's two losses; level grows with its count."""
-        level = _level().alias("level")
-        of_word = [(F.log1p(F.col(m) / SMOOTH) - F.log1p(F.col(m) / PRIOR)).cast("float").alias(m) for m in "tb"]
-        of_pair = [(-F.log1p(F.col(m) * self.mass(m) / (SMOOTH * (F.col(f"w{m}") + PRIOR)))).cast("float").alias(m) for m in "tb"]
-        words = self.words.select(F.col("key").alias("last"), F.col("t").alias("wt"), F.col("b").alias("wb"))
-        return self.words.select("key", *of_word, level).unionByName(self.pairs.join(words, "last").select("key", *of_pair, level))
+    @property
+    def pairs(self) -> DataFrame:
+        """(key, last, t, b) of all pairs. Scoring counts them in its own shuffle instead."""
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for keys, last, c in _signed(batches):
+                yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(last.view(np.int64)), pa.array(c.astype(np.int32))], names=["key", "last", "c"])
+
+        rows = self.texts.mapInArrow(run, "key long, last long, c int")
+        return rows.groupBy("key", "last").agg(F.sum(F.greatest("c", F.lit(0))).alias("t"), F.sum(F.greatest(-F.col("c"), F.lit(0))).alias("b"))
 
 
 @dataclass(frozen=True)
@@ -112,109 +188,148 @@ class Model:
         return -np.log((seen(self.counts.pairs, pairs) + SMOOTH * w) / (c[:-1] + SMOOTH))
 
 
-def count_pairs(texts: DataFrame) -> Counts:
-    """Exact sums over all of texts (text, goal). A word's count is that of the pairs it ends."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[bool, list] = {True: [], False: []}
-        n = 0
-
-        def summed() -> Iterator[pa.RecordBatch]:
-            for goal, parts in held.items():
-                if parts:
-                    keys, at, c = np.unique(np.concatenate([_pairs(k) for k in parts]), return_index=True, return_counts=True)
-                    last = np.concatenate([k[1:] for k in parts])[at]
-                    yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(last.view(np.int64)), pa.array((c if goal else -c).astype(np.int32))], names=["key", "last", "c"])
-                    parts.clear()
-
-        for batch in batches:
-            for text, goal in zip(batch.column(0), batch.column(1)):
-                kinds = _kinds(text.as_py())
-                held[goal.as_py()].append(kinds)
-                n += len(kinds)
-                if n >= HELD_PAIRS:
-                    yield from summed()
-                    n = 0
-        yield from summed()
-
-    rows = texts.mapInArrow(run, "key long, last long, c int")
-    pairs = cut(rows.groupBy("key", "last").agg(F.sum(F.greatest("c", F.lit(0))).alias("t"), F.sum(F.greatest(-F.col("c"), F.lit(0))).alias("b")), free=True)
-    words = cut(pairs.groupBy(F.col("last").alias("key")).agg(F.sum("t").alias("t"), F.sum("b").alias("b")), free=True)
-    sums = words.agg(F.sum("t").alias("t"), F.sum("b").alias("b"), F.count("*").alias("kinds")).first()
-    return Counts(pairs, words, {m: sums[m] or 0 for m in "tb"}, sums["kinds"] + 1)
-
-
 def matched_models(docs: DataFrame, target: DataFrame, text: str = "text", key: str = "doc_id") -> tuple[Model, Model]:
     """(target model, background model): target has the keys of the target texts."""
     goal = cut(target.select(F.col(key).alias("__key")).filter("__key is not null").distinct().withColumn("__goal", F.lit(True)))
     goal = F.broadcast(goal) if goal.count() <= BROADCAST_KEYS else goal
     marked = docs.select(F.col(key), F.col(text)).join(goal, F.col(key) == F.col("__key"), "left").select(F.coalesce(F.col(text), F.lit("")).alias("text"), F.coalesce(F.col("__goal"), F.lit(False)).alias("goal"), F.shiftrightunsigned(F.xxhash64(F.col(key), F.lit(5)), 64 - CHOICE_BITS).alias("h"))
-    sums = marked.select("text", "goal").mapInArrow(_word_sums, "t long, b long").agg(F.sum("t").alias("t"), F.sum("b").alias("b")).first()
-    share = min(1.0, (sums["t"] or 0) / max(1, sums["b"] or 0))
-    counts = count_pairs(marked.filter(F.col("goal") | (F.col("h") < int(share * 2**CHOICE_BITS))).select("text", "goal"))
+    sums = cut(marked.select("text", "goal").mapInArrow(_sums, "key long, t long, b long, c long").groupBy("key").agg(*(F.sum(x).alias(x) for x in "tbc")))
+    whole = sums.filter("key is null").first() or {"t": 0, "b": 0, "c": 0}
+    chosen = F.col("goal") | (F.col("h") < int(min(1.0, whole["t"] / max(1, whole["b"])) * 2**CHOICE_BITS))
+    often = sums.filter(F.col("key").isNotNull() & (F.col("c") * min(HEAD_PAIRS, HEAD_KEYS) >= whole["c"])).select("key").toArrow().column(0).to_numpy()  # HEAD_PAIRS at most
+    sides = marked.select("text", F.when(F.col("goal"), 1).when(chosen, -1).otherwise(0).alias("side"))
+    counted = sides.mapInArrow(partial(_counted, np.sort(often.view(np.uint64))), "key long, last long, t long, b long, n long")
+    counted = cut(counted.groupBy("key", "last").agg(*(F.sum(x).alias(x) for x in "tbn")), free=True)
+    words = counted.filter("last is null and t + b > 0").select("key", "t", "b")
+    totals = words.agg(F.sum("t").alias("t"), F.sum("b").alias("b"), F.count("*").alias("kinds")).first()
+
+    def ordered(rows: DataFrame) -> list[np.ndarray]:
+        got = rows.toArrow()
+        keys, t, b, last = (got.column(c).to_numpy() for c in ("key", "t", "b", "last"))
+        order = np.argsort(keys.view(np.uint64))
+        return [keys.view(np.uint64)[order], np.array([t[order], b[order]], float), last[order]]
+
+    head = ordered(counted.filter(F.col("last").isNull() & (F.col("n") * HEAD_KEYS >= whole["c"])).withColumn("last", F.lit(0).cast("long")))[:2]
+    pairs = ordered(counted.filter("last is not null"))
+    texts = marked.filter(chosen).select("text", "goal")
+    counts = Counts(texts, words, {m: totals[m] or 0 for m in "tb"}, totals["kinds"] + 1, whole["c"], (tuple(head), (*pairs[:2], pairs[2].view(np.uint64))))
     return Model(counts, "t"), Model(counts, "b")
 
 
-def _head(counts: Counts, shares: DataFrame) -> tuple[int, list[np.ndarray]]:
-    """(level, [keys in order, t, b]): the keys of this level and above, HEAD_KEYS at most."""
-    level, n = 1 << 30, 0
-    keys = counts.words.select(_level().alias("level")).unionByName(counts.pairs.select(_level().alias("level")))
-    for r in sorted(keys.groupBy("level").agg(F.count("*").alias("n")).collect(), reverse=True):  # some hundred levels
-        n += r["n"]
-        if n > HEAD_KEYS:
-            break
-        level = r["level"]
-    got = shares.filter(F.col("level") >= level).select("key", "t", "b").toArrow()
-    keys, t, b = (got.column(c).to_numpy() for c in ("key", "t", "b"))
-    order = np.argsort(keys.view(np.uint64))
-    return level, [keys.view(np.uint64)[order], t[order], b[order]]
+def _packed(buckets: int, kind: int, by_word: np.ndarray, last: np.ndarray, pairs: np.ndarray, c: np.ndarray | None = None, tags: np.ndarray | None = None, at: np.ndarray | None = None) -> Iterator[dict]:
+    """A row of PACKED for each bucket. by_word: tokens that go by their last word; c: counts; tags and at: texts and the tokens' places among them."""
+    bucket = np.where(by_word, (last >> np.uint64(20)) % np.uint64(buckets), buckets + (pairs >> np.uint64(20)) % np.uint64(buckets)).astype(np.uint16 if buckets < 1 << 15 else np.uint32)
+    order = np.argsort(last)
+    order = order[np.argsort(bucket[order], kind="stable")]
+    numbers, starts = np.unique(bucket[order], return_index=True)
+    for number, part in zip(numbers.tolist(), np.split(order, starts[1:])):
+        words, n = np.unique(last[part], return_counts=True)
+        row = {"bucket": number, "kind": kind, "last": words.tobytes(), "n": n.astype(np.uint32).tobytes(), "pair": pairs[part].tobytes()}
+        if c is not None:
+            row["c"] = c[part].astype(np.int32).tobytes()
+        if tags is not None:
+            met, place = np.unique(at[part], return_inverse=True)
+            row |= {"h": tags[met].tobytes(), "at": place.astype(np.uint16 if len(met) < 1 << 16 else np.uint32).tobytes()}
+        yield row
 
 
 def score(docs: DataFrame, models: tuple[Model, Model], text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """The columns of keep, n_tokens long, target_loss, background_loss and score double (per token)."""
     counts = models[0].counts
-    shares = counts.shares()  # worked out turn by turn, never written
-    level, head = _head(counts, shares)
-    shared = docs.sparkSession.sparkContext.broadcast(head)
-    flat = [float(-np.log(PRIOR / counts.mass(m.side))) for m in models]  # the loss of a word never seen after another
-    texts = docs.select(*keep, F.coalesce(F.col(text), F.lit("")).alias("__text")).withColumn("__h", F.xxhash64("__text")).select(*keep, "__h", "__text")
-    kept = ", ".join(f"`{k}` {docs.schema[k].dataType.simpleString()}" for k in keep)
+    mass = np.array([[counts.mass("t")], [counts.mass("b")]])
+    shared = docs.sparkSession.sparkContext.broadcast(counts.head)
+    buckets = max(LEAST_BUCKETS, -(-counts.tokens // BUCKET_TOKENS))
+    packed = pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), *((c, pa.binary()) for c in ("h", "at", "last", "n", "pair", "c"))])
+
+    def of_words(c: np.ndarray) -> np.ndarray:
+        return np.log1p(c / SMOOTH) - np.log1p(c / PRIOR)
+
+    def of_pairs(c: np.ndarray, words: np.ndarray) -> np.ndarray:
+        return -np.log1p(c * mass / (SMOOTH * (words + PRIOR)))
+
+    def head_counts(keys: np.ndarray) -> np.ndarray:
+        place, there = _find(shared.value[0][0], keys)
+        return np.where(there, shared.value[0][1][:, place] if there.any() else 0.0, 0.0)
+
+    def of_model(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for pairs, last, c in _signed(batches):
+            left = ~_find(shared.value[1][0], pairs)[1]
+            pairs, last, c = pairs[left], last[left], c[left]
+            for row in _packed(buckets, COUNTS, ~_find(shared.value[0][0], last)[1], last, pairs, c):
+                yield pa.RecordBatch.from_pylist([row], packed)
+
+    def of_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        (words, word_counts), (heads, pair_counts, ends) = shared.value
+        word_shares, pair_shares = of_words(word_counts), of_pairs(pair_counts, head_counts(ends))
+        for tags, size, at, last, pairs in _held(batches, once=True):
+            place, known = _find(words, last)
+            spot, done = _find(heads, pairs)
+            sums = [np.bincount(at[known], word_shares[m][place[known]], len(tags)) + np.bincount(at[done], pair_shares[m][spot[done]], len(tags)) for m in (0, 1)]
+            row = {"bucket": int(tags[0]) % buckets, "kind": SUMS, "h": tags.tobytes(), "n": (size - 1).astype(np.int64).tobytes(), "pair": sums[0].tobytes(), "c": sums[1].tobytes()}
+            yield pa.RecordBatch.from_pylist([row], packed)
+            left = ~done
+            for row in _packed(buckets, TEXTS, ~known[left], last[left], pairs[left], None, tags, at[left]):
+                yield pa.RecordBatch.from_pylist([row], packed)
+
+    def met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """(h, t, b, n, copies): sums of shares of texts, bucket after bucket."""
+        bucket, held, table = None, [], None
+
+        def summed(parts: list) -> list:
+            """[(pairs, last words, target counts, background counts)] in one, pairs in order."""
+            pairs, last, t, b = (np.concatenate(x) for x in zip(*parts))
+            pairs, at, t, b = _added(pairs, t, b)
+            return [(pairs, last[at], t, b)]
+
+        def shares() -> tuple:
+            """(words in order, shares of them, pairs in order, shares of them) of the bucket's counts."""
+            empty = np.empty(0, np.uint64)
+            pairs, last, t, b = summed(held)[0] if held else (empty, empty, np.empty(0), np.empty(0))
+            c = np.array([t, b], float).reshape(2, -1)
+            if bucket >= buckets:
+                return empty, np.empty((2, 0)), pairs, of_pairs(c, head_counts(last))
+            words, _, t, b = _added(last, *c)
+            w = np.array([t, b]).reshape(2, -1)
+            return words, of_words(w), pairs, of_pairs(c, w[:, _find(words, last)[0]] if len(words) else c)
 
-    def slices(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
-        """(rows, number of words of each, number of keys of each, all keys)."""
         for batch in batches:
-            for at in range(0, batch.num_rows, SLICE_ROWS):
-                part = batch.slice(at, SLICE_ROWS)
-                each = [_kinds(t) for t in part.column(part.num_columns - 1).to_pylist()]
-                n = np.array([len(k) - 2 for k in each])
-                yield part, n, 2 * (n + 1), np.concatenate([x for k in each for x in (k[1:], _pairs(k))])
-
-    def in_head(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        top = shared.value[0]
-        place = np.minimum(np.searchsorted(top, keys), max(0, len(top) - 1))
-        return place, top[place] == keys if len(top) else np.zeros(len(keys), bool)
-
-    def near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part, n, size, keys in slices(batches):
-            place, there = in_head(keys)
-            sums = [np.add.reduceat(np.where(there, x[place], 0.0).astype(float) if len(x) else np.zeros(len(there)), np.cumsum(size) - size) for x in shared.value[1:]]
-            yield pa.RecordBatch.from_arrays([*(part.column(i) for i in range(part.num_columns - 1)), pa.array(n), *(pa.array(x) for x in sums)], names=[*keep, "__h", "n_tokens", "__t", "__b"])
-
-    def far(turn: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part, n, size, keys in slices(batches):
-            left = np.flatnonzero((keys >> np.uint64(64 - TURN_BITS)) == turn)
-            left = left[~in_head(keys[left])[1]]
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(part.column(0).to_numpy(), size)[left]), pa.array(keys[left].view(np.int64))], names=["__h", "key"])
-
-    rows = cut(texts.mapInArrow(near, f"{kept}, __h long, n_tokens long, __t double, __b double"))
-    parts = []
-    for turn in range(1 << TURN_BITS):
-        others = shares.filter((F.col("level") < level) & (F.shiftrightunsigned("key", 64 - TURN_BITS) == turn)).select("key", "t", "b")
-        met = texts.select("__h", "__text").filter("__text != ''").mapInArrow(partial(far, turn), "__h long, key long").join(others, "key")
-        parts.append(cut(met.groupBy("__h").agg(F.sum("t").alias("__rt"), F.sum("b").alias("__rb")), free=True))
-    sums = reduce(DataFrame.unionByName, parts).groupBy("__h").agg(F.sum("__rt").alias("__rt"), F.sum("__rb").alias("__rb"))
-    copies = rows.groupBy("__h").agg(F.count("*").alias("__n"))  # each copy of a text has brought its keys
-    sums = cut(sums.join(copies, "__h").select(F.col("__h").alias("__k"), F.col("__rt") / F.col("__n"), F.col("__rb") / F.col("__n")).toDF("__k", "__rt", "__rb"), free=True)
-    loss = [F.when(F.col("n_tokens") > 0, F.lit(x) + (F.col(f"__{m}") + F.coalesce(F.col(f"__r{m}"), F.lit(0.0))) / (F.col("n_tokens") + 1)).otherwise(0.0) for m, x in zip("tb", flat)]
-    out = rows.join(sums, F.col("__h") == F.col("__k"), "left").select(*keep, "n_tokens", loss[0].alias("target_loss"), loss[1].alias("background_loss"))
+            for row in range(batch.num_rows):
+                get = lambda name, kind: np.frombuffer(batch.column(name)[row].as_buffer(), kind)  # noqa: E731, B023
+                number, kind = batch.column("bucket")[row].as_py(), batch.column("kind")[row].as_py()
+                if number != bucket:
+                    bucket, held, table = number, [], None
+                if kind == SUMS:
+                    h, n = get("h", np.int64), get("n", np.int64)
+                    yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(get("pair", float)), pa.array(get("c", float)), pa.array(n), pa.array(np.ones(len(h), np.int64))], names=["h", "t", "b", "n", "copies"])
+                    continue
+                pairs, last = get("pair", np.uint64), np.repeat(get("last", np.uint64), get("n", np.uint32))
+                if kind == COUNTS:
+                    c = get("c", np.int32).astype(np.int64)
+                    held.append((pairs, last, np.maximum(c, 0), np.maximum(-c, 0)))
+                    if sum(len(x[0]) for x in held[1:]) > max(BUCKET_TOKENS, len(held[0][0])):
+                        held = summed(held)
+                    continue
+                if table is None:
+                    table, held = shares(), []
+                words, word_shares, keys, pair_shares = table
+                h = get("h", np.int64)
+                at = get("at", np.uint16 if len(h) < 1 << 16 else np.uint32)
+                sums = [np.zeros(len(h)), np.zeros(len(h))]
+                for ordered, share, sought in ((words, word_shares, last), (keys, pair_shares, pairs)):
+                    place, there = _find(ordered, sought)
+                    for m in (0, 1):
+                        sums[m] += np.bincount(at[there], share[m][place[there]], len(h))
+                none = pa.array(np.zeros(len(h), np.int64))
+                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(sums[0]), pa.array(sums[1]), none, none], names=["h", "t", "b", "n", "copies"])
+
+    hashed = docs.select(*keep, F.coalesce(F.col(text), F.lit("")).alias("__text")).withColumn("__h", F.xxhash64("__text"))
+    rows = counts.texts.mapInArrow(of_model, PACKED).unionByName(hashed.filter("__text != ''").select("__text", "__h").mapInArrow(of_texts, PACKED))
+    rows = rows.repartition(2 * buckets, "bucket").sortWithinPartitions("bucket", "kind")
+    sums = rows.mapInArrow(met, "h long, t double, b double, n long, copies long").groupBy("h").agg(*(F.sum(c).alias(c) for c in ("t", "b", "n", "copies")))
+    # Copies of a text in several tasks have each brought its keys.
+    sums = cut(sums.select(F.col("h").alias("__k"), *((F.col(c) / F.col("copies")).alias(f"__{c}") for c in "tb"), (F.col("n") / F.col("copies")).cast("long").alias("__n")), free=True)
+    flat = [float(-np.log(PRIOR / counts.mass(m.side))) for m in models]  # the loss of a word never seen after another
+    loss = [F.when(F.col("n_tokens") > 0, F.lit(x) + F.col(f"__{m}") / (F.col("n_tokens") + 1)).otherwise(0.0) for m, x in zip("tb", flat)]
+    out = hashed.drop("__text").join(sums, F.col("__h") == F.col("__k"), "left").withColumn("n_tokens", F.coalesce("__n", F.lit(0).cast("long")))
+    out = out.select(*keep, "n_tokens", loss[0].alias("target_loss"), loss[1].alias("background_loss"))
     return out.withColumn("score", F.col("background_loss") - F.col("target_loss"))
