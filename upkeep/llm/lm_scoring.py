@@ -23,7 +23,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import partial
+from functools import partial, reduce
 from itertools import chain
 
 import numpy as np
@@ -49,7 +49,9 @@ HEAD_PAIRS = 1 << 15
 HELD_TOKENS = 1 << 20
 #: Buckets are as many that each has about this many tokens, and never fewer than LEAST_BUCKETS.
 BUCKET_TOKENS, LEAST_BUCKETS = 1 << 22, 32
-PACKED = "bucket int, kind int, h binary, at binary, last binary, n binary, pair binary, c binary"
+PACKED = "bucket int, kind int, h binary, at binary, last binary, n binary, pair binary, m binary, c binary"
+#: Buckets are dealt with in so many turns, so that a turn's rows are few on disk.
+TURNS = 2
 #: Kinds of packed rows, in the order a bucket is read.
 COUNTS, TEXTS, SUMS = range(3)
 
@@ -216,20 +218,31 @@ def matched_models(docs: DataFrame, target: DataFrame, text: str = "text", key:
     return Model(counts, "t"), Model(counts, "b")
 
 
-def _packed(buckets: int, kind: int, by_word: np.ndarray, last: np.ndarray, pairs: np.ndarray, c: np.ndarray | None = None, tags: np.ndarray | None = None, at: np.ndarray | None = None) -> Iterator[dict]:
-    """A row of PACKED for each bucket. by_word: tokens that go by their last word; c: counts; tags and at: texts and the tokens' places among them."""
+def _packed(buckets: int, turn: int, kind: int, by_word: np.ndarray, last: np.ndarray, pairs: np.ndarray, c: np.ndarray | None = None, tags: np.ndarray | None = None, at: np.ndarray | None = None) -> Iterator[dict]:
+    """A row of PACKED for each bucket of the turn. by_word: tokens that go by their last word; c: counts of distinct pairs; tags and
+    at: texts and the tokens' places among them. Each pair is written once, m times in a row, and so is each last word, for n pairs;
+    texts' pairs that don't go by their last word are written without it."""
     bucket = np.where(by_word, (last >> np.uint64(20)) % np.uint64(buckets), buckets + (pairs >> np.uint64(20)) % np.uint64(buckets)).astype(np.uint16 if buckets < 1 << 15 else np.uint32)
-    order = np.argsort(last)
+    order = np.flatnonzero(bucket % TURNS == turn)
+    order = order[np.argsort(pairs[order])]
+    if c is not None or by_word.any():
+        order = order[np.argsort(last[order], kind="stable")]
     order = order[np.argsort(bucket[order], kind="stable")]
     numbers, starts = np.unique(bucket[order], return_index=True)
     for number, part in zip(numbers.tolist(), np.split(order, starts[1:])):
-        words, n = np.unique(last[part], return_counts=True)
-        row = {"bucket": number, "kind": kind, "last": words.tobytes(), "n": n.astype(np.uint32).tobytes(), "pair": pairs[part].tobytes()}
+        if c is None and number >= buckets:
+            part = part[np.argsort(pairs[part], kind="stable")]
+        keys = pairs[part]
+        first = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
+        row = {"bucket": number, "kind": kind, "pair": keys[first].tobytes()}
         if c is not None:
             row["c"] = c[part].astype(np.int32).tobytes()
+        if c is not None or number < buckets:
+            words, n = np.unique(last[part[first]], return_counts=True)
+            row |= {"last": words.tobytes(), "n": n.astype(np.uint32).tobytes()}
         if tags is not None:
             met, place = np.unique(at[part], return_inverse=True)
-            row |= {"h": tags[met].tobytes(), "at": place.astype(np.uint16 if len(met) < 1 << 16 else np.uint32).tobytes()}
+            row |= {"h": tags[met].tobytes(), "at": place.astype(np.uint16 if len(met) < 1 << 16 else np.uint32).tobytes(), "m": np.diff(np.r_[first, len(part)]).astype(np.uint32).tobytes()}
         yield row
 
 
@@ -239,7 +252,7 @@ def score(docs: DataFrame, models: tuple[Model, Model], text: str = "text", keep
     mass = np.array([[counts.mass("t")], [counts.mass("b")]])
     shared = docs.sparkSession.sparkContext.broadcast(counts.head)
     buckets = max(LEAST_BUCKETS, -(-counts.tokens // BUCKET_TOKENS))
-    packed = pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), *((c, pa.binary()) for c in ("h", "at", "last", "n", "pair", "c"))])
+    packed = pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), *((c, pa.binary()) for c in ("h", "at", "last", "n", "pair", "m", "c"))])
 
     def of_words(c: np.ndarray) -> np.ndarray:
         return np.log1p(c / SMOOTH) - np.log1p(c / PRIOR)
@@ -251,24 +264,24 @@ def score(docs: DataFrame, models: tuple[Model, Model], text: str = "text", keep
         place, there = _find(shared.value[0][0], keys)
         return np.where(there, shared.value[0][1][:, place] if there.any() else 0.0, 0.0)
 
-    def of_model(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def of_model(turn: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for pairs, last, c in _signed(batches):
             left = ~_find(shared.value[1][0], pairs)[1]
             pairs, last, c = pairs[left], last[left], c[left]
-            for row in _packed(buckets, COUNTS, ~_find(shared.value[0][0], last)[1], last, pairs, c):
+            for row in _packed(buckets, turn, COUNTS, ~_find(shared.value[0][0], last)[1], last, pairs, c):
                 yield pa.RecordBatch.from_pylist([row], packed)
 
-    def of_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def of_texts(turn: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         (words, word_counts), (heads, pair_counts, ends) = shared.value
         word_shares, pair_shares = of_words(word_counts), of_pairs(pair_counts, head_counts(ends))
         for tags, size, at, last, pairs in _held(batches, once=True):
             place, known = _find(words, last)
             spot, done = _find(heads, pairs)
             sums = [np.bincount(at[known], word_shares[m][place[known]], len(tags)) + np.bincount(at[done], pair_shares[m][spot[done]], len(tags)) for m in (0, 1)]
-            row = {"bucket": int(tags[0]) % buckets, "kind": SUMS, "h": tags.tobytes(), "n": (size - 1).astype(np.int64).tobytes(), "pair": sums[0].tobytes(), "c": sums[1].tobytes()}
+            row = {"bucket": int(tags[0]) % buckets, "kind": SUMS, "h": tags.tobytes(), "n": (size - 1).astype(np.int64).tobytes(), "pair": (sums[0] / TURNS).tobytes(), "c": (sums[1] / TURNS).tobytes()}
             yield pa.RecordBatch.from_pylist([row], packed)
             left = ~done
-            for row in _packed(buckets, TEXTS, ~known[left], last[left], pairs[left], None, tags, at[left]):
+            for row in _packed(buckets, turn, TEXTS, ~known[left], last[left], pairs[left], None, tags, at[left]):
                 yield pa.RecordBatch.from_pylist([row], packed)
 
     def met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -302,7 +315,8 @@ def score(docs: DataFrame, models: tuple[Model, Model], text: str = "text", keep
                     h, n = get("h", np.int64), get("n", np.int64)
                     yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(get("pair", float)), pa.array(get("c", float)), pa.array(n), pa.array(np.ones(len(h), np.int64))], names=["h", "t", "b", "n", "copies"])
                     continue
-                pairs, last = get("pair", np.uint64), np.repeat(get("last", np.uint64), get("n", np.uint32))
+                pairs = get("pair", np.uint64)
+                last = np.repeat(get("last", np.uint64), get("n", np.uint32)) if kind == COUNTS or bucket < buckets else np.empty(0, np.uint64)
                 if kind == COUNTS:
                     c = get("c", np.int32).astype(np.int64)
                     held.append((pairs, last, np.maximum(c, 0), np.maximum(-c, 0)))
@@ -313,21 +327,25 @@ def score(docs: DataFrame, models: tuple[Model, Model], text: str = "text", keep
                     table, held = shares(), []
                 words, word_shares, keys, pair_shares = table
                 h = get("h", np.int64)
-                at = get("at", np.uint16 if len(h) < 1 << 16 else np.uint32)
-                sums = [np.zeros(len(h)), np.zeros(len(h))]
+                at, often = get("at", np.uint16 if len(h) < 1 << 16 else np.uint32), get("m", np.uint32)
+                added = np.zeros((2, len(pairs)))
                 for ordered, share, sought in ((words, word_shares, last), (keys, pair_shares, pairs)):
-                    place, there = _find(ordered, sought)
-                    for m in (0, 1):
-                        sums[m] += np.bincount(at[there], share[m][place[there]], len(h))
+                    if len(sought):
+                        place, there = _find(ordered, sought)
+                        added[:, there] += share[:, place[there]]
+                sums = [np.bincount(at, np.repeat(x, often), len(h)) for x in added]
                 none = pa.array(np.zeros(len(h), np.int64))
                 yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(sums[0]), pa.array(sums[1]), none, none], names=["h", "t", "b", "n", "copies"])
 
     hashed = docs.select(*keep, F.coalesce(F.col(text), F.lit("")).alias("__text")).withColumn("__h", F.xxhash64("__text"))
-    rows = counts.texts.mapInArrow(of_model, PACKED).unionByName(hashed.filter("__text != ''").select("__text", "__h").mapInArrow(of_texts, PACKED))
-    rows = rows.repartition(2 * buckets, "bucket").sortWithinPartitions("bucket", "kind")
-    sums = rows.mapInArrow(met, "h long, t double, b double, n long, copies long").groupBy("h").agg(*(F.sum(c).alias(c) for c in ("t", "b", "n", "copies")))
-    # Copies of a text in several tasks have each brought its keys.
-    sums = cut(sums.select(F.col("h").alias("__k"), *((F.col(c) / F.col("copies")).alias(f"__{c}") for c in "tb"), (F.col("n") / F.col("copies")).cast("long").alias("__n")), free=True)
+    texts, parts = hashed.filter("__text != ''").select("__text", "__h"), []
+    for turn in range(TURNS):
+        rows = counts.texts.mapInArrow(partial(of_model, turn), PACKED).unionByName(texts.mapInArrow(partial(of_texts, turn), PACKED))
+        rows = rows.repartition(2 * buckets, "bucket").sortWithinPartitions("bucket", "kind")
+        sums = rows.mapInArrow(met, "h long, t double, b double, n long, copies long").groupBy("h").agg(*(F.sum(c).alias(c) for c in ("t", "b", "n", "copies")))
+        # Copies of a text in several tasks have each brought its keys.
+        parts.append(cut(sums.select("h", *(F.col(c) / F.col("copies") for c in "tb"), (F.col("n") / F.col("copies")).cast("long")).toDF("h", "t", "b", "n"), free=True))
+    sums = reduce(DataFrame.unionByName, parts).groupBy("h").agg(F.sum("t"), F.sum("b"), F.max("n")).toDF("__k", "__t", "__b", "__n")
     flat = [float(-np.log(PRIOR / counts.mass(m.side))) for m in models]  # the loss of a word never seen after another
     loss = [F.when(F.col("n_tokens") > 0, F.lit(x) + F.col(f"__{m}") / (F.col("n_tokens") + 1)).otherwise(0.0) for m, x in zip("tb", flat)]
     out = hashed.drop("__text").join(sums, F.col("__h") == F.col("__k"), "left").withColumn("n_tokens", F.coalesce("__n", F.lit(0).cast("long")))
