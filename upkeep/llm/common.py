@@ -15,6 +15,9 @@ BLANK_RUN = r"[\x20\x09-\x0D]+"
 #: A table joined by broadcast has at most so many rows (each a key and a few numbers); above it, a shuffle join.
 BROADCAST_ROWS = 50_000
 
+#: Spark's setting, read when a query starts, by which it removes a query's shuffle files at its end.
+FREED_AT_END = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -34,12 +37,15 @@ def scratch_dir(spark: SparkSession) -> str:
 def cut(df: DataFrame, free: bool = False) -> DataFrame:
     """Write df as Parquet into the shared folder and read it back: computed once, and lost executors lose nothing.
 
-    free: let the driver's JVM collect its garbage, upon which Spark removes the shuffle files that led to df."""
+    free: Spark removes the shuffle files that led to df when the write ends, not when the driver's JVM next collects garbage."""
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/cut-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    if free:
-        spark.sparkContext._jvm.System.gc()
+    before = spark.conf.get(FREED_AT_END, "false")
+    spark.conf.set(FREED_AT_END, str(free or before == "true").lower())
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(FREED_AT_END, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
