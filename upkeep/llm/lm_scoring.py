@@ -10,7 +10,7 @@ the target. Words are lower-cased; a text starts and ends with a mark of its own
 
 Each text's loss is that of as many words no model has seen, and a share for each seen word and each seen pair in it: for a word
 log(1 + c(w) / K) - log(1 + c(w) / A), as it is read once after another and once before; for a pair -log(1 + c(v, w) / (K p(w))).
-Counts and texts meet in one shuffle of packed keys, many to a row, dealt to buckets: pairs that end in a rare word go by that word,
+Counts and texts meet in a shuffle of packed keys, many to a row, dealt to buckets: pairs that end in a rare word go by that word,
 so that its count is found in its bucket too; those that end in a head word go by the pair. A bucket's counts are summed first,
 then texts stream past them. Head words and the most frequent pairs have known counts, which are broadcast, so no key is hot.
 
@@ -50,7 +50,7 @@ HELD_TOKENS = 1 << 20
 #: Buckets are as many that each has about this many tokens, and never fewer than LEAST_BUCKETS.
 BUCKET_TOKENS, LEAST_BUCKETS = 1 << 22, 32
 PACKED = "bucket int, kind int, h binary, at binary, last binary, n binary, pair binary, m binary, c binary"
-#: Buckets are dealt with in so many turns, so that a turn's rows are few on disk.
+#: Tokens are dealt with in so many turns, by their last word, so that a turn's rows are few on disk.
 TURNS = 2
 #: Kinds of packed rows, in the order a bucket is read.
 COUNTS, TEXTS, SUMS = range(3)
@@ -134,10 +134,17 @@ def _counted(often: np.ndarray, batches: Iterator[pa.RecordBatch]) -> Iterator[p
             yield pa.RecordBatch.from_arrays([pa.array(kinds.view(np.int64)), of, pa.array(t), pa.array(b), pa.array(n)], names=["key", "last", "t", "b", "n"])
 
 
-def _signed(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """(pairs, last words, counts) of (text, goal): counts of other texts than the target's are negative."""
+def _in_turn(turn: int, last: np.ndarray) -> np.ndarray:
+    return (last >> np.uint64(10)) % np.uint64(TURNS) == turn
+
+
+def _signed(batches: Iterator[pa.RecordBatch], turn: int | None = None) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(pairs, last words, counts) of (text, goal), of all tokens or a turn's: counts of other texts than the target's are negative."""
     for goal, size, _, last, pairs in _held(batches):
         goal = np.repeat(goal, size)
+        if turn is not None:
+            mine = _in_turn(turn, last)
+            goal, last, pairs = goal[mine], last[mine], pairs[mine]
         for side, sign in ((goal, 1), (~goal, -1)):
             keys, at, c = _added(pairs[side], np.full(int(side.sum()), sign, np.int32))
             yield keys, last[side][at], c
@@ -218,13 +225,12 @@ def matched_models(docs: DataFrame, target: DataFrame, text: str = "text", key:
     return Model(counts, "t"), Model(counts, "b")
 
 
-def _packed(buckets: int, turn: int, kind: int, by_word: np.ndarray, last: np.ndarray, pairs: np.ndarray, c: np.ndarray | None = None, tags: np.ndarray | None = None, at: np.ndarray | None = None) -> Iterator[dict]:
-    """A row of PACKED for each bucket of the turn. by_word: tokens that go by their last word; c: counts of distinct pairs; tags and
+def _packed(buckets: int, kind: int, by_word: np.ndarray, last: np.ndarray, pairs: np.ndarray, c: np.ndarray | None = None, tags: np.ndarray | None = None, at: np.ndarray | None = None) -> Iterator[dict]:
+    """A row of PACKED for each bucket. by_word: tokens that go by their last word; c: counts of distinct pairs; tags and
     at: texts and the tokens' places among them. Each pair is written once, m times in a row, and so is each last word, for n pairs;
     texts' pairs that don't go by their last word are written without it."""
     bucket = np.where(by_word, (last >> np.uint64(20)) % np.uint64(buckets), buckets + (pairs >> np.uint64(20)) % np.uint64(buckets)).astype(np.uint16 if buckets < 1 << 15 else np.uint32)
-    order = np.flatnonzero(bucket % TURNS == turn)
-    order = order[np.argsort(pairs[order])]
+    order = np.argsort(pairs)
     if c is not None or by_word.any():
         order = order[np.argsort(last[order], kind="stable")]
     order = order[np.argsort(bucket[order], kind="stable")]
@@ -265,23 +271,25 @@ def score(docs: DataFrame, models: tuple[Model, Model], text: str = "text", keep
         return np.where(there, shared.value[0][1][:, place] if there.any() else 0.0, 0.0)
 
     def of_model(turn: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for pairs, last, c in _signed(batches):
+        for pairs, last, c in _signed(batches, turn):
             left = ~_find(shared.value[1][0], pairs)[1]
             pairs, last, c = pairs[left], last[left], c[left]
-            for row in _packed(buckets, turn, COUNTS, ~_find(shared.value[0][0], last)[1], last, pairs, c):
+            for row in _packed(buckets, COUNTS, ~_find(shared.value[0][0], last)[1], last, pairs, c):
                 yield pa.RecordBatch.from_pylist([row], packed)
 
     def of_texts(turn: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         (words, word_counts), (heads, pair_counts, ends) = shared.value
         word_shares, pair_shares = of_words(word_counts), of_pairs(pair_counts, head_counts(ends))
         for tags, size, at, last, pairs in _held(batches, once=True):
+            mine = _in_turn(turn, last)
+            at, last, pairs = at[mine], last[mine], pairs[mine]
             place, known = _find(words, last)
             spot, done = _find(heads, pairs)
             sums = [np.bincount(at[known], word_shares[m][place[known]], len(tags)) + np.bincount(at[done], pair_shares[m][spot[done]], len(tags)) for m in (0, 1)]
-            row = {"bucket": int(tags[0]) % buckets, "kind": SUMS, "h": tags.tobytes(), "n": (size - 1).astype(np.int64).tobytes(), "pair": (sums[0] / TURNS).tobytes(), "c": (sums[1] / TURNS).tobytes()}
+            row = {"bucket": int(tags[0]) % buckets, "kind": SUMS, "h": tags.tobytes(), "n": (size - 1).astype(np.int64).tobytes(), "pair": sums[0].tobytes(), "c": sums[1].tobytes()}
             yield pa.RecordBatch.from_pylist([row], packed)
             left = ~done
-            for row in _packed(buckets, turn, TEXTS, ~known[left], last[left], pairs[left], None, tags, at[left]):
+            for row in _packed(buckets, TEXTS, ~known[left], last[left], pairs[left], None, tags, at[left]):
                 yield pa.RecordBatch.from_pylist([row], packed)
 
     def met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
