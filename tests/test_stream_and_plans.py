@@ -1,3 +1,5 @@
+import weakref
+
 from pyspark.sql import functions as F
 
 from upkeep import catalog
@@ -123,3 +125,22 @@ def test_subsets_of_all_baskets(spark, sf_dir):
     want = {r["l_orderkey"]: 2 ** r["n"] - 2 for r in f.groupBy("l_orderkey").agg(F.count_distinct("p_brand").alias("n")).collect()}
     got = {r["tid"]: r["n_subsets"] for r in catalog.QUERIES["arr_subsets"](spark, sf_dir).collect()}
     assert got == want and min(got.values()) == 0 and max(got.values()) > 62
+
+
+def records_by_stage(spark):
+    """Input records of the tasks of each stage, by its number."""
+    sc = spark.sparkContext
+    found = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), sc._jvm.java.util.ArrayList())
+    stages = [found.apply(i) for i in range(found.size())]
+    return {x.stageId(): x.inputRecords() for x in stages}
+
+
+def test_scale_up_seconds_reads_the_tables_after_scale_up(spark, sf_dir, monkeypatch):
+    monkeypatch.setattr(w, "_made", weakref.WeakKeyDictionary())  # what other tests have made is left alone
+    monkeypatch.setattr(w, "SHARES", (1,))
+    assert w.scale_up(spark, sf_dir).count() == 4
+    rows = sum(load(spark, sf_dir, t).count() for t in ("part", "orders", "lineitem"))
+    last = max(records_by_stage(spark))
+    got = w.scale_up_seconds(spark, sf_dir).collect()
+    assert sum(n for k, n in records_by_stage(spark).items() if k > last) >= rows
+    assert [(x["share"], x["method"]) for x in got] == [(1, m) for m in w.METHODS] and all(x["seconds"] > 0 for x in got)

@@ -260,23 +260,18 @@ def prune_power_by_step(spark: SparkSession, sf_dir: str) -> DataFrame:
 SHARES = (1, 2, 3, 4)
 
 
-def _scaled(spark: SparkSession, sf_dir: str) -> list[tuple[int, list[tuple[State, Ledger]]]]:
+def _scaled(baskets: DataFrame, items: DataFrame) -> list[tuple[int, list[tuple[State, Ledger]]]]:
     """The four methods on a quarter, a half, three quarters and all of the orders' brands, a tenth out and a tenth in."""
-
-    def run():
-        baskets, items = view(spark, sf_dir, BRANDS[0])
-        out = []
-        for q in SHARES:
-            delta = dl.residue_split(keep(baskets.filter(F.pmod(F.floor(F.col("tid") / 110), F.lit(4)) < q)), 10, 10)
-            out.append((q, run_methods(mine(delta.before, items, BRANDS[1], 4096)[0], delta, items)))
-        return out
-
-    return once(spark, (sf_dir, "scaled"), run)
+    out = []
+    for q in SHARES:
+        delta = dl.residue_split(keep(baskets.filter(F.pmod(F.floor(F.col("tid") / 110), F.lit(4)) < q)), 10, 10)
+        out.append((q, run_methods(mine(delta.before, items, BRANDS[1], 4096)[0], delta, items)))
+    return out
 
 
 def scale_up(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
-    for q, runs in _scaled(spark, sf_dir):
+    for q, runs in once(spark, (sf_dir, "scaled"), lambda: _scaled(*view(spark, sf_dir, BRANDS[0]))):
         for state, ledger in runs:
             row = state.itemsets.agg(F.count("*").alias("n_itemsets"), F.sum("sup").alias("total_sup")).select(F.lit(q).alias("share"), F.lit(ledger.method).alias("method"), "n_itemsets", "total_sup")
             out = row if out is None else out.unionByName(row)
@@ -284,7 +279,9 @@ def scale_up(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def scale_up_seconds(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.createDataFrame([(q, x.method, x.seconds) for q, runs in _scaled(spark, sf_dir) for _, x in runs], "share int, method string, seconds double")
+    """Seconds of the call's own runs, from the tables on: none are taken from an earlier query of the session."""
+    runs = _scaled(*bk.load_view(spark, sf_dir, BRANDS[0]))
+    return spark.createDataFrame([(q, x.method, x.seconds) for q, four in runs for _, x in four], "share int, method string, seconds double")
 
 
 def scale_up_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
